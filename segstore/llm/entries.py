@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import token_counts, url_filters
+from . import near_dups, token_counts, url_filters
 from .common import table
 
 
@@ -14,15 +14,14 @@ def op3_url_filters(spark, sf_dir):
     return url_filters.judge_urls(table(spark, sf_dir, "pages")).drop("n_tried")
 
 
-def _pipeline(spark, sf_dir):
-    import corpus_pipeline
-
-    return corpus_pipeline.run(spark, sf_dir)
+def op4_minhash_near_dups(spark, sf_dir):
+    return near_dups.near_duplicates(table(spark, sf_dir, "documents"))
 
 
 QUERIES = {
     "op1_token_counts": op1_token_counts,
     "op3_url_filters": op3_url_filters,
+    "op4_minhash_near_dups": op4_minhash_near_dups,
 }
 
 ORACLE = {
@@ -54,5 +53,22 @@ SELECT page_id, host, path, rule,
             WHEN pattern IS NOT NULL THEN 'block' ELSE 'allow' END AS verdict,
        pattern
 FROM r
+""",
+    "op4_minhash_near_dups": r"""
+WITH RECURSIVE w AS (
+  SELECT doc_id, list_filter(regexp_split_to_array(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[\x20\x09-\x0D]+'), lambda x: x <> '') AS ws
+  FROM documents
+), sh AS (
+  SELECT DISTINCT doc_id, s FROM (
+    SELECT doc_id, unnest(CASE WHEN len(ws) = 0 THEN [] WHEN len(ws) < 5 THEN [array_to_string(ws, ' ')]
+                               ELSE list_transform(range(1, len(ws) - 3), lambda i: array_to_string(ws[i:i + 4], ' ')) END) AS s
+    FROM w)
+), n AS (SELECT doc_id, count(*) AS n FROM sh GROUP BY 1),
+p AS (SELECT a.doc_id AS a, b.doc_id AS b, count(*) AS c FROM sh a JOIN sh b ON a.s = b.s AND a.doc_id < b.doc_id GROUP BY 1, 2),
+l AS (SELECT a, b FROM p JOIN n x ON x.doc_id = a JOIN n y ON y.doc_id = b WHERE 100 * c >= 75 * (x.n + y.n - c)),
+e AS (SELECT a, b FROM l UNION ALL SELECT b, a FROM l),
+r(id, c) AS (SELECT doc_id, doc_id FROM documents UNION SELECT e.b, r.c FROM r JOIN e ON e.a = r.id WHERE r.c < e.b)
+SELECT d.doc_id, coalesce(n.n, 0)::BIGINT AS n_shingles, m.c AS component_id, m.c = d.doc_id AS kept
+FROM documents d JOIN (SELECT id, min(c) AS c FROM r GROUP BY 1) m ON m.id = d.doc_id LEFT JOIN n ON n.doc_id = d.doc_id
 """,
 }
