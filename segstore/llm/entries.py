@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import near_dups, token_counts, url_filters
+from . import decontaminate, near_dups, secrets, sharding, token_counts, url_filters
 from .common import table
 
 
@@ -18,10 +18,25 @@ def op4_minhash_near_dups(spark, sf_dir):
     return near_dups.near_duplicates(table(spark, sf_dir, "documents"))
 
 
+def op2_decontamination(spark, sf_dir):
+    return decontaminate.find_leaks(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
+def op7_secret_scans(spark, sf_dir):
+    return secrets.masked(secrets.scan(table(spark, sf_dir, "documents")))
+
+
+def op8_sharding(spark, sf_dir):
+    return sharding.shard_documents(table(spark, sf_dir, "documents"))
+
+
 QUERIES = {
     "op1_token_counts": op1_token_counts,
     "op3_url_filters": op3_url_filters,
+    "op2_decontamination": op2_decontamination,
     "op4_minhash_near_dups": op4_minhash_near_dups,
+    "op7_secret_scans": op7_secret_scans,
+    "op8_sharding": op8_sharding,
 }
 
 ORACLE = {
