@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import decontaminate, near_dups, secrets, sharding, token_counts, url_filters
+from . import decontaminate, embedding_dups, near_dups, secrets, sharding, token_counts, url_filters
 from .common import table
 
 
@@ -30,6 +30,10 @@ def op8_sharding(spark, sf_dir):
     return sharding.shard_documents(table(spark, sf_dir, "documents"))
 
 
+def op9_nn_descent(spark, sf_dir):
+    return embedding_dups.near_duplicate_vectors(table(spark, sf_dir, "embeddings"))
+
+
 QUERIES = {
     "op1_token_counts": op1_token_counts,
     "op3_url_filters": op3_url_filters,
@@ -37,6 +41,7 @@ QUERIES = {
     "op4_minhash_near_dups": op4_minhash_near_dups,
     "op7_secret_scans": op7_secret_scans,
     "op8_sharding": op8_sharding,
+    "op9_nn_descent": op9_nn_descent,
 }
 
 ORACLE = {
@@ -85,5 +90,18 @@ e AS (SELECT a, b FROM l UNION ALL SELECT b, a FROM l),
 r(id, c) AS (SELECT doc_id, doc_id FROM documents UNION SELECT e.b, r.c FROM r JOIN e ON e.a = r.id WHERE r.c < e.b)
 SELECT d.doc_id, coalesce(n.n, 0)::BIGINT AS n_shingles, m.c AS component_id, m.c = d.doc_id AS kept
 FROM documents d JOIN (SELECT id, min(c) AS c FROM r GROUP BY 1) m ON m.id = d.doc_id LEFT JOIN n ON n.doc_id = d.doc_id
+""",
+    "op9_nn_descent": """
+WITH RECURSIVE v AS (
+  SELECT vec_id, list_transform(embedding, lambda x: x::DOUBLE) AS e FROM embeddings
+  WHERE embedding IS NOT NULL AND len(embedding) > 0
+    AND len(list_filter(embedding, lambda x: x IS NULL OR isnan(x) OR isinf(x))) = 0 AND len(list_filter(embedding, lambda x: x <> 0)) > 0
+), l AS (
+  SELECT a.vec_id AS a, b.vec_id AS b FROM v a JOIN v b ON a.vec_id <> b.vec_id AND len(a.e) = len(b.e)
+  WHERE list_cosine_similarity(a.e, b.e) >= 0.95
+), r(id, c) AS (SELECT vec_id, vec_id FROM embeddings UNION SELECT l.b, r.c FROM r JOIN l ON l.a = r.id WHERE r.c < l.b),
+n AS (SELECT a, count(*) AS n FROM l GROUP BY 1)
+SELECT x.vec_id, coalesce(n.n, 0)::BIGINT AS n_links, m.c AS component_id, m.c = x.vec_id AS kept
+FROM embeddings x JOIN (SELECT id, min(c) AS c FROM r GROUP BY 1) m ON m.id = x.vec_id LEFT JOIN n ON n.a = x.vec_id
 """,
 }
