@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import decontaminate, embedding_dups, near_dups, secrets, sharding, token_counts, url_filters
+from . import decontaminate, embedding_dups, html_text, language_id, near_dups, secrets, sharding, token_counts, url_filters
 from .common import table
 
 
@@ -22,6 +22,14 @@ def op2_decontamination(spark, sf_dir):
     return decontaminate.find_leaks(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
 
+def op5_html_extraction(spark, sf_dir):
+    return html_text.extract(table(spark, sf_dir, "pages"))
+
+
+def op6_language_id(spark, sf_dir):
+    return language_id.identify(table(spark, sf_dir, "documents"))
+
+
 def op7_secret_scans(spark, sf_dir):
     return secrets.masked(secrets.scan(table(spark, sf_dir, "documents")))
 
@@ -39,6 +47,8 @@ QUERIES = {
     "op3_url_filters": op3_url_filters,
     "op2_decontamination": op2_decontamination,
     "op4_minhash_near_dups": op4_minhash_near_dups,
+    "op5_html_extraction": op5_html_extraction,
+    "op6_language_id": op6_language_id,
     "op7_secret_scans": op7_secret_scans,
     "op8_sharding": op8_sharding,
     "op9_nn_descent": op9_nn_descent,
