@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
-from . import decontaminate, embedding_dups, html_text, language_id, near_dups, secrets, sharding, token_counts, url_filters
+from . import decontaminate, embedding_dups, html_text, language_id, near_dups, sampled_pieces, secrets, sharding, token_counts, url_filters
+from pyspark.sql import functions as F
+
 from .common import table
 
 
@@ -42,6 +44,15 @@ def op9_nn_descent(spark, sf_dir):
     return embedding_dups.near_duplicate_vectors(table(spark, sf_dir, "embeddings"))
 
 
+def op10_sentencepiece_sampling(spark, sf_dir):
+    made = sampled_pieces.segment(table(spark, sf_dir, "documents"), emit_ids=False)
+    one = lambda i, f: F.get("samples", F.lit(i))[f]
+    return made.select(
+        "doc_id", "n_pieces", "round_trip", F.size("samples").alias("n_samples"),
+        *[one(i, f).alias(f"{f}_{i + 1}") for i in range(sampled_pieces.SAMPLES) for f in ("n_pieces", "log_prob", "inclusion", "digest")],
+    )
+
+
 QUERIES = {
     "op1_token_counts": op1_token_counts,
     "op3_url_filters": op3_url_filters,
@@ -52,6 +63,7 @@ QUERIES = {
     "op7_secret_scans": op7_secret_scans,
     "op8_sharding": op8_sharding,
     "op9_nn_descent": op9_nn_descent,
+    "op10_sentencepiece_sampling": op10_sentencepiece_sampling,
 }
 
 ORACLE = {
