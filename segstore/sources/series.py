@@ -50,6 +50,7 @@ FROM lineitem GROUP BY l_returnflag, l_linestatus, cast(@us(l_shipdate) div_op 8
 SELECT r_name, n_name, cast(@us(o_orderdate) div_op 86400000000 AS bigint) AS pos, cast(cast(sum(cast(round(o_totalprice * 100) AS bigint)) AS bigint) AS double) / 100 AS v
 FROM orders JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey
 GROUP BY r_name, n_name, cast(@us(o_orderdate) div_op 86400000000 AS bigint)""",
+    "user_value": "SELECT user_id, cast(row_number() OVER (PARTITION BY user_id ORDER BY @us(ts), event_id) - 1 AS bigint) AS pos, value AS v FROM events",
     "user_gap": """
 SELECT user_id, cast(row_number() OVER w - 1 AS bigint) AS pos, ts_us, v,
   ts_us - lag(ts_us) OVER w AS gap
@@ -79,6 +80,7 @@ SPECS = {
     "raw_noise": SeriesSpec("raw_noise", (), ("v",)),
     "geo_orders": SeriesSpec("geo_orders", ("r_name", "n_name"), ("v",)),
     "vec": SeriesSpec("vec", ("label", "vec_id"), ("v",), "abs", 0.02),
+    "user_value": SeriesSpec("user_value", ("user_id",), ("v",), "rel", 0.02),
     "wave": SeriesSpec("wave", ("series",), ("v",), "abs", 1.0),
 }
 
