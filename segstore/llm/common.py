@@ -5,6 +5,8 @@ from __future__ import annotations
 import tempfile
 import uuid
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -72,15 +74,36 @@ def salt_of(col: Column, n: int) -> Column:
     return F.pmod(F.xxhash64(col, F.lit(17)), F.lit(n)).cast("int")
 
 
-def numbered(df: DataFrame, by: list[str], order: list[str], out: str, parts: int = 64) -> DataFrame:
+def sorted_groups(batches, keys: int):
+    """Lists of rows of equal first ``keys`` columns from sorted Arrow batches, as column lists."""
+    rest = None
+    for batch in batches:
+        if rest is not None:
+            batch = pa.Table.from_batches([rest, batch]).combine_chunks().to_batches()[0]
+        n = batch.num_rows
+        if n == 0:
+            continue
+        change = np.zeros(n - 1, bool)
+        for c in range(keys):
+            v = batch.column(c).to_numpy(zero_copy_only=False)
+            change |= v[1:] != v[:-1]
+        cuts = np.concatenate([[0], np.flatnonzero(change) + 1])
+        for a, b in zip(cuts[:-1], cuts[1:], strict=True):
+            yield batch.slice(a, b - a)
+        rest = batch.slice(cuts[-1])
+    if rest is not None and rest.num_rows:
+        yield rest
+
+
+def numbered(df: DataFrame, by: list[str], order: list[str], out: str, parts: int = 64, tie: tuple[str, ...] = ()) -> DataFrame:
     """0-based gapless number inside each ``by`` group in a fixed pseudo-random order, without a window over
     a whole group: rows go to ``parts`` buckets by hash of ``order``; a window numbers each (group, bucket)
-    and a prefix sum over the bucket counts adds the offset."""
+    and a prefix sum over the bucket counts adds the offset.  Rows of equal ``order`` get numbers in a row, by ``tie``."""
     b = df.withColumn("_b", F.pmod(F.xxhash64(*order), F.lit(parts)).cast("int"))
     counts = b.groupBy(*by, "_b").agg(F.count(F.lit(1)).alias("_n"))
     before = Window.partitionBy(*by).orderBy("_b").rowsBetween(Window.unboundedPreceding, -1)
     offsets = counts.select(*by, "_b", F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_o"))
-    local = Window.partitionBy(*by, "_b").orderBy(*order)
+    local = Window.partitionBy(*by, "_b").orderBy(*order, *tie)
     ranked = b.withColumn("_r", F.row_number().over(local) - 1)
     cond = [ranked[c].eqNullSafe(offsets[c]) for c in by] + [ranked["_b"] == offsets["_b"]]
     joined = ranked.join(offsets, cond)

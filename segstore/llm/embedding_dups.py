@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import Stages, arrow_rows, components
+from .common import Stages, arrow_rows, components, sorted_groups
 
 THRESHOLD = 0.95
 K, TABLES, ROUNDS, BLOCK = 10, 6, 4, 96
@@ -34,27 +34,6 @@ def _matrix(column) -> np.ndarray:
     return x / np.sqrt(np.einsum("ij,ij->i", x, x))[:, None]
 
 
-def _groups(batches, keys: int):
-    """Lists of rows of equal first ``keys`` columns from sorted Arrow batches, as column lists."""
-    rest = None
-    for batch in batches:
-        if rest is not None:
-            batch = pa.Table.from_batches([rest, batch]).combine_chunks().to_batches()[0]
-        n = batch.num_rows
-        if n == 0:
-            continue
-        change = np.zeros(n - 1, bool)
-        for c in range(keys):
-            v = batch.column(c).to_numpy(zero_copy_only=False)
-            change |= v[1:] != v[:-1]
-        cuts = np.concatenate([[0], np.flatnonzero(change) + 1])
-        for a, b in zip(cuts[:-1], cuts[1:], strict=True):
-            yield batch.slice(a, b - a)
-        rest = batch.slice(cuts[-1])
-    if rest is not None and rest.num_rows:
-        yield rest
-
-
 def _spread(df: DataFrame, key: str, member: str, block: int = BLOCK) -> DataFrame:
     """``df`` with a block number: keys of more than ``block`` rows are dealt to several blocks by the member's hash."""
     large = df.groupBy(key).agg(F.count(F.lit(1)).alias("_n")).where(F.col("_n") > block)
@@ -70,7 +49,7 @@ def _compare(df: DataFrame, key: str, k: int) -> DataFrame:
     def run(batches):
         vs, us, sims, held = [], [], [], 0
         out = lambda: pa.RecordBatch.from_arrays([pa.array(np.concatenate(vs)), pa.array(np.concatenate(us)), pa.array(np.concatenate(sims))], names=["v", "u", "sim"])
-        for g in _groups(batches, 2):
+        for g in sorted_groups(batches, 2):
             n = g.num_rows
             if n < 2:
                 continue
@@ -191,7 +170,7 @@ def complete(links: DataFrame, label: DataFrame, vecs: DataFrame, threshold: flo
 
     def run(batches):
         ids, counts = [], []
-        for g in _groups(batches, 3):
+        for g in sorted_groups(batches, 3):
             side = g.column(3).to_numpy()
             lo, hi = g.column(1)[0].as_py(), g.column(2)[0].as_py()
             x, w, who = _matrix(g.column(6).to_pylist()), g.column(5).to_numpy(), g.column(4).to_numpy()

@@ -46,7 +46,7 @@ def shard_documents(docs: DataFrame, text: str = "text", key: str = "doc_id", sh
     # parts of at most half a quota; most groups are one part and need no numbering
     large = numbered(linked.where(F.col("m") > part), ["g"], ["row"], "at", parts)
     split = linked.where(F.col("m") <= part).select("row", "g", F.lit(0).cast("long").alias("p")).unionByName(large.select("row", "g", F.expr(f"at div {part}").alias("p")))
-    start = F.pmod(F.xxhash64("row"), F.lit(shards)).cast("int")
+    start = F.pmod(F.xxhash64("g", "p"), F.lit(shards)).cast("int")  # a part starts together; quotas then push rows out
     now = stages.put(split.withColumn("shard", start))
     now = _fit(stages, now, quota, shards, parts)
     for _ in range(rounds):
@@ -84,8 +84,8 @@ def shard_documents(docs: DataFrame, text: str = "text", key: str = "doc_id", sh
 
 
 def _fit(stages: Stages, now: DataFrame, quota: list[int], shards: int, parts: int) -> DataFrame:
-    """Rows over a shard's quota go to shards with room, so that every later round starts within the quotas."""
-    ranked = numbered(now, ["shard"], ["row"], "n", parts)
+    """Rows over a shard's quota go to shards with room, group by group, so that every later round starts within the quotas."""
+    ranked = numbered(now, ["shard"], ["g", "p"], "n", parts, ("row",))
     over = ranked.where(F.col("n") >= _case(F.col("shard"), quota))
     if over.limit(1).count() == 0:
         return now
@@ -93,6 +93,6 @@ def _fit(stages: Stages, now: DataFrame, quota: list[int], shards: int, parts: i
     held = {r["shard"]: r["n"] for r in kept.groupBy("shard").agg(F.count(F.lit(1)).alias("n")).collect()}
     room = [quota[s] - held.get(s, 0) for s in range(shards)]
     bounds = [sum(room[: s + 1]) for s in range(shards)]
-    moved = numbered(over.drop("n"), [], ["row"], "n", parts)
+    moved = numbered(over.drop("n"), [], ["g", "p"], "n", parts, ("row",))
     target = F.size(F.filter(F.array(*[F.lit(int(b)).cast("long") for b in bounds]), lambda b: b <= F.col("n")))
     return stages.put(kept.unionByName(moved.select("row", "g", "p", target.alias("shard"))))
