@@ -1,17 +1,19 @@
 """Near duplicates by a multi-index join on signatures of b-bit minima.
 
-Every text becomes the set of its five-word shingles (64-bit hashes) and a signature of 64 minima, of which 8 bits
-each are kept for the distance.  The signature is split into 16 chunks of 4 minima.  Two signatures that differ in at
-most 31 minima differ in at most one minimum of some chunk (pigeonhole), so each chunk is filed four times, each
-time without one of its minima: all pairs within distance 31 meet under a key.  At a similarity of 0.75 the expected
-distance is 16, and the chance that a pair meets under no key at all is 0.262^16, about 5e-10.  Pairs that meet are
-confirmed on their full sets, so no link is wrong.
-
-Large keys.  Texts with equal sets are one class from the start.  Under each key the classes are compared with the
-key's least class only (its pivot); confirmed links are joined to components, keys whose classes are all in one
-component are done, and what is left is compared in two more pivot rounds, then, without a limit, all classes of
-different components under a key.  A pair under one key is skipped only if both are already in one component, so the
-components are those of all confirmed links.
+Every text becomes the set of its five-word shingles (64-bit hashes) and a signature of 64 minima of 16 bits each.  The
+signature is split into 16 chunks of 4 minima.  Two signatures that differ in at most 31 minima differ in at most one
+minimum of some chunk (pigeonhole), so each chunk is filed four times, each time without one of its minima: all pairs within
+distance 31 meet under a key.  Pairs that meet are confirmed if their distance is at most 31, and then on their full sets, so no
+link is wrong.  At a similarity of 0.75 the expected distance is 16; a larger one than 31 has a chance of about 2e-5 there, and
+below 1e-8 from 0.8 on.
+
+Large keys.  Texts with equal sets are one class from the start.  Under each key the classes are compared with the key's
+pivot only: at first the class that meets the most others under all keys (copies meet their original more often than each
+other), later one that is not yet in another's component, by a hash that differs from key to key.  Confirmed links are joined to
+components, and keys whose classes are all in one component are done.  What is left after the pivot rounds is compared without
+a limit: the signatures of all classes of different components under a key, block against block; a pair that meets under
+several keys is looked at under the first only.  A pair is skipped only if both are already in one component, so the components
+are those of all links within the distance.
 
 Null and empty texts, and texts without words, have an empty set, link with nothing and are kept.  Texts under five
 words are one shingle.  Repeated rows form one class.  The order of rows never matters: the least id stands for a
@@ -28,12 +30,12 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Stages, arrow_rows, components
+from .common import Stages, arrow_rows, components, sorted_groups
 
 WORDS, MINIMA, CHUNK = 5, 64, 4
 PERCENT = 75
-#: Distance (of 64 minima) above which a pair is not confirmed: at a similarity of 0.75 the chance of it is below 1e-19.
-FAR_APART = 47
+#: Greatest distance (of 64 minima) of a pair that is confirmed; the pigeonhole argument covers it.
+DISTANCE = 31
 _MEMORY = 400_000
 
 
@@ -85,72 +87,113 @@ def minima(shingles: np.ndarray, n: int = MINIMA) -> np.ndarray:
     return low
 
 
-def chunk_keys(low: np.ndarray, chunk: int = CHUNK) -> np.ndarray:
-    """For each chunk and each of its minima left out, one 64-bit key of the others."""
-    rows = low.astype(np.uint64).reshape(-1, chunk)
-    keys = []
-    for out in range(chunk):
-        k = np.arange(len(rows), dtype=np.uint64) * np.uint64(chunk) + np.uint64(out + 1)
-        for j in range(chunk):
-            if j != out:
-                k ^= k >> np.uint64(31)
-                k *= np.uint64(0x9E3779B97F4A7C15)
-                k += rows[:, j]
-        k ^= k >> np.uint64(30)
-        k *= np.uint64(0x94D049BB133111EB)
-        k ^= k >> np.uint64(31)
-        keys.append(k)
-    return np.concatenate(keys).view(np.int64)
+def signature(low: np.ndarray) -> np.ndarray:
+    """The low 16 bits of each minimum, four to a 64-bit number: one number is one chunk."""
+    return (low & np.uint32(0xFFFF)).astype("<u2").view("<i8")
 
 
 def sketch(docs: DataFrame, text: str = "text", key: str = "doc_id", words: int = WORDS) -> DataFrame:
-    """(id, n_shingles, set_hash, sig, keys); the last three null for an empty set."""
+    """(id, n_shingles, set_hash, sig); the last two null for an empty set."""
     arrow_rows(docs.sparkSession)
     picked = docs.select(F.col(f"`{key}`").cast("long").alias("id"), F.col(f"`{text}`").cast("binary").alias("t"))
 
     def run(batches):
         known = _Hashes()
         for batch in batches:
-            n, sets, sigs, keys = [], [], [], []
+            n, sets, sigs = [], [], []
             for t in batch.column(1):
                 s = shingle_set(t.as_py(), known, words)
                 n.append(len(s))
-                if len(s):
-                    low = minima(s)
-                    sets.append(xxhash.xxh3_128_digest(s.tobytes()))
-                    sigs.append((low & np.uint32(255)).astype(np.uint8).tobytes())
-                    keys.append(chunk_keys(low))
-                else:
-                    sets.append(None), sigs.append(None), keys.append(None)
-            yield pa.RecordBatch.from_arrays(
-                [batch.column(0), pa.array(n, pa.int64()), pa.array(sets, pa.binary()), pa.array(sigs, pa.binary()), pa.array(keys, pa.list_(pa.int64()))],
-                names=["id", "n_shingles", "set_hash", "sig", "keys"],
-            )
+                sets.append(xxhash.xxh3_128_digest(s.tobytes()) if len(s) else None)
+                sigs.append(signature(minima(s)) if len(s) else None)
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(sets, pa.binary()), pa.array(sigs, pa.list_(pa.int64()))], names=["id", "n_shingles", "set_hash", "sig"])
 
-    return picked.mapInArrow(run, "id bigint, n_shingles bigint, set_hash binary, sig binary, keys array<bigint>")
+    return picked.mapInArrow(run, "id bigint, n_shingles bigint, set_hash binary, sig array<bigint>")
 
 
-def confirm(pairs: DataFrame, texts: DataFrame, words: int = WORDS, percent: int = PERCENT) -> DataFrame:
-    """Of ``pairs`` (a, b) those whose shingle sets have ``100 * common >= percent * union``.
+def filed_under(classes: DataFrame) -> DataFrame:
+    """(k, ij, rep): every chunk i without its minimum j."""
+    keys = []
+    for i in range(MINIMA // CHUNK):
+        for j in range(CHUNK):
+            rest = ((1 << 64) - 1) ^ (0xFFFF << 16 * j)
+            keys.append(F.xxhash64(F.lit(i * CHUNK + j), F.get("sig", F.lit(i)).bitwiseAND(F.lit(rest - (1 << 64) if rest >> 63 else rest))))
+    return classes.select("rep", F.posexplode(F.array(*keys)).alias("ij", "k"))
+
+
+def _lanes(column) -> np.ndarray:
+    flat = column.flatten().to_numpy().astype("<i8")
+    return flat.view("<u2").reshape(len(column), -1)
+
+
+def near_pairs(rows: DataFrame, block: int = 1024) -> DataFrame:
+    """(a, b), once each: classes of different components that meet under a key, with sizes that allow the similarity and a
+    distance of at most ``DISTANCE``.  ``rows`` is (k, ij, rep, c, n, sig).  A key of more than ``block`` rows is dealt to several
+    blocks, and every two blocks meet in a task of their own."""
+    size = rows.groupBy("k").agg(F.count(F.lit(1)).alias("m"))
+    dealt = rows.join(size, "k").withColumn("b", F.expr(f"m div {block} + 1").cast("int"))
+    dealt = dealt.withColumn("mine", F.pmod(F.xxhash64("rep", F.lit(3)), F.col("b")).cast("int"))
+    each = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("b") - 1)))
+    each = each.select("k", F.least("mine", "other").alias("lo"), F.greatest("mine", "other").alias("hi"), "mine", "ij", "rep", "c", "n", "sig")
+    each = each.repartition("k", "lo", "hi").sortWithinPartitions("k", "lo", "hi")
+
+    def run(batches):
+        out_a, out_b = [], []
+        for g in sorted_groups(batches, 3):
+            lo, hi, ij = g.column(1)[0].as_py(), g.column(2)[0].as_py(), g.column(4)[0].as_py()
+            mine, rep, c, n = (g.column(i).to_numpy() for i in (3, 5, 6, 7))
+            sig = _lanes(g.column(8))
+            left, right = np.flatnonzero(mine == lo), np.flatnonzero(mine == hi)
+            for at in range(0, len(left), 64):
+                x = left[at : at + 64]
+                far = sig[x][:, None, :] != sig[right][None, :, :]
+                ok = (c[x][:, None] != c[right][None, :]) & (far.sum(axis=2) <= DISTANCE)
+                ok &= 100 * np.minimum(n[x][:, None], n[right][None, :]) >= PERCENT * np.maximum(n[x][:, None], n[right][None, :])
+                ok &= rep[x][:, None] < rep[right][None, :] if lo == hi else rep[x][:, None] != rep[right][None, :]
+                i, j = np.nonzero(ok)
+                if len(i):
+                    parts = far[i, j].reshape(len(i), -1, CHUNK)
+                    first = (parts.sum(axis=2) <= 1).argmax(axis=1)
+                    where = first * CHUNK + parts[np.arange(len(i)), first].argmax(axis=1)
+                    good = where == ij
+                    a, b = rep[x][i[good]], rep[right][j[good]]
+                    out_a.append(np.minimum(a, b)), out_b.append(np.maximum(a, b))
+            if len(out_a) > 1000:
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(out_a)), pa.array(np.concatenate(out_b))], names=["a", "b"])
+                out_a, out_b = [], []
+        if out_a:
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(out_a)), pa.array(np.concatenate(out_b))], names=["a", "b"])
+
+    return each.mapInArrow(run, "a bigint, b bigint")
 
-    ``texts`` is (id, t, sig).  Rows come sorted by ``a`` within a task, so a set that many pairs share is made once.
-    """
-    one = texts.select(F.col("id").alias("b"), F.col("t").alias("tb"), F.col("sig").alias("sb"))
-    two = texts.select(F.col("id").alias("a"), F.col("t").alias("ta"), F.col("sig").alias("sa"))
-    joined = pairs.join(one, "b").join(two, "a").select("a", "b", "sa", "sb", "ta", "tb")
+
+def within_distance(pairs: DataFrame, about: DataFrame) -> DataFrame:
+    """Of ``pairs`` (a, b) those whose sizes and signatures allow the similarity; ``about`` is (rep, n, sig)."""
+    x = about.select(F.col("rep").alias("a"), F.col("n").alias("na"), F.col("sig").alias("sa"))
+    y = about.select(F.col("rep").alias("b"), F.col("n").alias("nb"), F.col("sig").alias("sb"))
+    both = pairs.join(x, "a").join(y, "b").where(F.lit(100) * F.least("na", "nb") >= F.lit(PERCENT) * F.greatest("na", "nb")).select("a", "b", "sa", "sb")
+
+    def run(batches):
+        for batch in batches:
+            near = (_lanes(batch.column(2)) != _lanes(batch.column(3))).sum(axis=1) <= DISTANCE if batch.num_rows else np.zeros(0, bool)
+            mask = pa.array(near)
+            yield pa.RecordBatch.from_arrays([batch.column(0).filter(mask), batch.column(1).filter(mask)], names=["a", "b"])
+
+    return both.mapInArrow(run, "a bigint, b bigint")
+
+
+def confirm(pairs: DataFrame, texts: DataFrame, words: int = WORDS, percent: int = PERCENT) -> DataFrame:
+    """Of ``pairs`` (a, b) those whose shingle sets have ``100 * common >= percent * union``; ``texts`` is (id, t)."""
+    joined = pairs.join(texts.select(F.col("id").alias("b"), F.col("t").alias("tb")), "b").join(texts.select(F.col("id").alias("a"), F.col("t").alias("ta")), "a").select("a", "b", "ta", "tb")
 
     def run(batches):
         known, last, sa = _Hashes(), None, None
         for batch in batches:
             ok_a, ok_b = [], []
-            ids_a, ids_b = batch.column(0).to_pylist(), batch.column(1).to_pylist()
-            for i, (a, b) in enumerate(zip(ids_a, ids_b, strict=True)):
-                x, y = np.frombuffer(batch.column(2)[i].as_py(), np.uint8), np.frombuffer(batch.column(3)[i].as_py(), np.uint8)
-                if np.count_nonzero(x != y) > FAR_APART:
-                    continue
-                if a != last:
-                    last, sa = a, shingle_set(batch.column(4)[i].as_py(), known, words)
-                sb = shingle_set(batch.column(5)[i].as_py(), known, words)
+            for i, (a, b) in enumerate(zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True)):
+                if a != last:  # rows come sorted by ``a`` from the join, so a set that many pairs share is made once
+                    last, sa = a, shingle_set(batch.column(2)[i].as_py(), known, words)
+                sb = shingle_set(batch.column(3)[i].as_py(), known, words)
                 common = len(np.intersect1d(sa, sb, assume_unique=True))
                 if 100 * common >= percent * (len(sa) + len(sb) - common):
                     ok_a.append(a), ok_b.append(b)
@@ -159,28 +202,40 @@ def confirm(pairs: DataFrame, texts: DataFrame, words: int = WORDS, percent: int
     return joined.mapInArrow(run, "a bigint, b bigint")
 
 
+def _with_pivot(rows: DataFrame, first: bool) -> DataFrame:
+    """(k, ij, rep, d, c) with p and cp, the pivot of the key and its component; keys of one component are left out."""
+    rank = F.struct(F.col("d"), -F.col("rep")) if first else F.struct((F.col("c") == F.col("rep")).cast("int"), F.xxhash64("k", "rep"))
+    best = F.max_by(F.struct("rep", "c"), rank)
+    top = rows.groupBy("k").agg(F.min("c").alias("lo"), F.max("c").alias("hi"), best.alias("b")).where("lo < hi").select("k", F.col("b.rep").alias("p"), F.col("b.c").alias("cp"))
+    return rows.join(top, "k").select("k", "ij", "rep", "d", "p", "c", "cp")
+
+
 def near_duplicates(docs: DataFrame, text: str = "text", key: str = "doc_id", words: int = WORDS, percent: int = PERCENT, pivot_rounds: int = 3) -> DataFrame:
     """(key, n_shingles long, component_id, kept) for every row of ``docs``; see the module's text."""
     spark = docs.sparkSession
     stages = Stages(spark, "near-dups")
     made = stages.put(sketch(docs, text, key, words))
-    classes = made.where("set_hash is not null").groupBy("set_hash").agg(F.min("id").alias("rep"), F.min_by("keys", "id").alias("keys"), F.min_by("sig", "id").alias("sig"))
-    filed = classes.select(F.explode("keys").alias("k"), "rep")
+    classes = made.where("set_hash is not null").groupBy("set_hash").agg(F.min("id").alias("rep"), F.min_by(F.struct("sig", "n_shingles"), "id").alias("m"))
+    classes = stages.put(classes.select("set_hash", "rep", F.col("m.n_shingles").alias("n"), F.col("m.sig").alias("sig")))
+    filed = filed_under(classes)
     # keys of two classes or more; the others can pair with nothing
-    pivots = filed.groupBy("k").agg(F.min("rep").alias("p"), F.max("rep").alias("last")).where("p < last").select("k", "p")
-    rows = stages.put(filed.join(pivots, "k").select("k", "rep", "p", F.col("rep").alias("c"), F.col("p").alias("cp")))
-    involved = rows.select(F.col("rep").alias("id")).distinct()
+    shared = filed.groupBy("k").agg(F.count(F.lit(1)).alias("m")).where("m > 1")
+    met_under = rows = stages.put(filed.join(shared, "k"))
+    # how many classes each class meets: what others were copied from meets more than its copies do
+    meets = stages.put(rows.groupBy("rep").agg(F.sum(F.col("m") - 1).alias("d")))
+    ranked = rows.select("k", "ij", "rep").join(meets, "rep")
+    rows = stages.put(_with_pivot(ranked.withColumn("c", F.col("rep")), True))
+    stages.drop(met_under)
+    about = stages.put(meets.select("rep").join(classes.select("rep", "n", "sig"), "rep"))
     own = docs.select(F.col(f"`{key}`").cast("long").alias("id"), F.col(f"`{text}`").cast("binary").alias("t"))
-    texts = stages.put(involved.join(own, "id").join(made.select("id", "sig"), "id").dropDuplicates(["id"]))
+    texts = stages.put(meets.select(F.col("rep").alias("id")).join(own, "id").dropDuplicates(["id"]))
     links, tested, label = [], [], None
     for turn in range(pivot_rounds + 1):
         if turn < pivot_rounds:
-            pairs = rows.where("rep <> p and c <> cp").select(F.least("p", "rep").alias("a"), F.greatest("p", "rep").alias("b"))
-        else:  # whatever is left: all classes of different components under a key
-            x = rows.select("k", F.col("rep").alias("a"), F.col("c").alias("ca"))
-            y = rows.select("k", F.col("rep").alias("b"), F.col("c").alias("cb"))
-            pairs = x.join(y, "k").where("a < b and ca <> cb").select("a", "b")
-        pairs = pairs.distinct()
+            met = rows.where("rep <> p and c <> cp").select(F.least("p", "rep").alias("a"), F.greatest("p", "rep").alias("b")).distinct()
+            pairs = within_distance(met, about)
+        else:
+            pairs = near_pairs(rows.join(about, "rep").select("k", "ij", "rep", "c", "n", "sig"))
         for before in tested:
             pairs = pairs.join(before, ["a", "b"], "left_anti")
         pairs = stages.put(pairs)
@@ -191,13 +246,12 @@ def near_duplicates(docs: DataFrame, text: str = "text", key: str = "doc_id", wo
         if turn == pivot_rounds:
             break
         # the pivot leaves; a class linked to it stays, for it may link others to the component
-        cur = rows.where("rep <> p").select("k", "rep")
+        cur = rows.where("rep <> p").select("k", "ij", "rep", "d")
         if label is not None:
-            cur = cur.join(label.withColumnRenamed("id", "rep"), "rep", "left").select("k", "rep", F.coalesce("component", "rep").alias("c"))
+            cur = cur.join(label.withColumnRenamed("id", "rep"), "rep", "left").select("k", "ij", "rep", "d", F.coalesce("component", "rep").alias("c"))
         else:
             cur = cur.withColumn("c", F.col("rep"))
-        top = cur.groupBy("k").agg(F.min("c").alias("lo"), F.max("c").alias("hi"), F.min("rep").alias("p"), F.min_by("c", "rep").alias("cp")).where("lo < hi")
-        nxt = stages.put(cur.join(top, "k").select("k", "rep", "p", "c", "cp"))
+        nxt = stages.put(_with_pivot(cur, False))
         stages.drop(rows)
         rows = nxt
         if rows.limit(1).count() == 0:
