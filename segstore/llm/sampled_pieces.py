@@ -1,6 +1,6 @@
 """Piece encoding and decoding, and sampled segmentations without replacement by Gumbel top-k.
 
-Encoding is the library's own (best merges), decoding joins pieces and byte pieces back to text.
+Encoding is by best merges (the library's, unit by unit), decoding joins pieces and byte pieces back to text.
 
 Sampling.  A text's lattice has every split into vocabulary pieces (characters that the vocabulary lacks are spelled in
 byte pieces); a split's probability is the normalized product of its pieces' weights, ``(2 + rank) ** -alpha`` for a piece of
@@ -22,6 +22,7 @@ from __future__ import annotations
 
 import math
 from functools import lru_cache
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -30,11 +31,11 @@ from pyspark.sql import functions as F
 
 from .common import arrow_rows
 from .pieces import SPACE, default_model, vocabulary
-from .token_counts import UNITS
+from .token_counts import UNITS, Counter, merged
 
 ALPHA, SAMPLES = 1.0, 2
 #: Characters that one round of the search handles together.
-TOGETHER = 2_500_000
+TOGETHER = 3_300_000
 #: Log-probability of a way's beginning down to which branches are looked at first; see ``Way``.
 NEAR = -80.0
 _GOLD, _M1, _M2 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
@@ -69,6 +70,20 @@ def decode(ids: list[int], path: str | None = None) -> str:
     return text[1:] if text.startswith(" ") else text
 
 
+def units_of(text: str) -> list[str]:
+    """The units of a text's marked form: those of ``UNITS``, found by splitting where the spacing is plain."""
+    if not text:
+        return []
+    if "  " in text or SPACE in text or "\0" in text or " \n" in text or "\n " in text or text[0] == " " or text[-1] == " ":
+        return UNITS.findall(SPACE + text.replace(" ", SPACE))
+    marked = SPACE + text.replace(" ", "\0" + SPACE)
+    if "\n" in marked:
+        if marked[1] == "\n":  # the leading mark stands alone
+            return UNITS.findall(marked.replace("\0", ""))
+        return list(filter(None, marked.replace("\n", "\0\n\0").split("\0")))
+    return marked.split("\0")
+
+
 class Units:
     """What lattices are built from: piece weights, found by the hash of a piece's characters."""
 
@@ -143,10 +158,7 @@ class Units:
             mass[:, end] = total
             if n > 30 and total.min() < 1e-200:  # only ratios matter
                 mass[:, end - k : end + 1] /= total[:, None]
-        rise = weight.copy()
-        rise[:, :, 1:] -= weight[:, :, :-1]
-        # an edge is where the cumulated probability rises or a piece exists with a share too small to raise it
-        there = rise > 0
+        there = piece != 0
         counts = np.zeros((m, n + 1), np.int64)
         counts[:, 1:] = there.sum(axis=2)
         who, end, j = np.nonzero(there)
@@ -156,20 +168,44 @@ class Units:
         return counts.ravel(), cum, (end + 1 - (span - j)).astype(np.int32), piece[who, end, j]
 
 
+class Encoder:
+    """Best-merge identifiers of units, each distinct unit of a batch once: the library encodes words behind one mark (it adds the
+    mark itself), our own merges the rest (words after line ends, runs of marks)."""
+
+    def __init__(self, path: str):
+        self.lib, self.rank, self.vocab = library(path), Counter(path).rank, vocabulary(path)
+
+    def _own(self, unit: str) -> list[int]:
+        ids, byte = self.vocab.id, self.vocab.byte_id
+        return [i for s in merged(unit, self.rank) for i in ([ids[s]] if s in ids else [byte[b] for b in s.encode("utf-8")])]
+
+    def encode(self, units: list[str]) -> list[list[int]]:
+        words = [u for u in units if len(u) > 1 and u[0] == SPACE and u[1] != SPACE]
+        made = iter(self.lib.encode([w[1:] for w in words], num_threads=1))
+        return [next(made) if len(u) > 1 and u[0] == SPACE and u[1] != SPACE else self._own(u) for u in units]
+
+    def measure(self, units: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """(number of pieces, whether they decode to the unit again) of every unit.  A text's pieces are those of its units, and
+        its decoding is theirs in a row, so it comes back if all of them do and no mark stood in it."""
+        ids = self.encode(units)
+        back = self.lib.decode(ids)
+        # decoding drops one leading mark and shows the others as spaces
+        ok = [b == (u[1:] if u[0] == SPACE else u).replace(SPACE, " ") for b, u in zip(back, units, strict=True)]
+        return np.fromiter(map(len, ids), np.int64, len(ids)), np.array(ok, bool)
+
+
 class Batch:
     """The lattices of several texts laid end to end: units of texts, nodes of units, edges of nodes."""
 
     def __init__(self, units: Units, texts: list[str]):
-        normal = [SPACE + t.replace(" ", SPACE) if t else "" for t in texts]
-        split = [UNITS.findall(t) for t in normal]
-        flat = [u for us in split for u in us]
+        split = [units_of(t) for t in texts]
+        flat = list(chain.from_iterable(split))
         by_size: dict[int, list[str]] = {}
         for u in set(flat):
             by_size.setdefault(len(u), []).append(u)
         types: dict[str, int] = {}
         nodes, parts = [], []
         for size, us in sorted(by_size.items()):
-            us.sort()
             some = max(1, 400_000 // (size * min(size, units.longest)))
             for a in range(0, len(us), some):
                 parts.append(units.build(us[a : a + some]))
@@ -178,7 +214,10 @@ class Batch:
             nodes += [size + 1] * len(us)
         z = [np.empty(0, np.int64), np.empty(0), np.empty(0, np.int32), np.empty(0, np.int32)]
         counts, self.cum, self.start, self.piece = (np.concatenate(x) for x in zip(*(parts or [z]), strict=True))
-        self.row = np.repeat(np.arange(len(texts)), [len(us) for us in split])  # text of each unit
+        sizes = np.array([len(us) for us in split], np.int64)
+        self.row = np.repeat(np.arange(len(texts)), sizes)  # text of each unit
+        self.types = list(types)
+        self.own = np.arange(len(flat)) - np.repeat(np.cumsum(sizes) - sizes, sizes)  # number of each unit in its text
         self.type = np.fromiter(map(types.__getitem__, flat), np.int64, len(flat))
         self.base = np.concatenate([[0], np.cumsum(np.array(nodes, np.int64))]).astype(np.int64)  # first node of each type
         self.first = np.concatenate([[0], np.cumsum(counts)]).astype(np.int64)  # first edge of each node
@@ -192,11 +231,11 @@ class Batch:
         (unit, step)."""
         steps = []
         live, at, step = np.arange(len(unit)), node, 0
-        base, seeds = self.base[self.type[unit]], seed[self.row[unit]]
+        base, seeds, own = self.base[self.type[unit]], seed[self.row[unit]], self.own[unit]
         counts = np.zeros(len(unit) + 1, np.int64)
         while len(live):
             where = base[live] + at
-            u = uniforms(seeds[live], (unit[live] * 64 + step) * 8 + salt)
+            u = uniforms(seeds[live], (own[live] << 24) + (step << 8) + salt)
             edge = self.first[where]
             miss = np.flatnonzero(self.cum[edge] < u)
             while len(miss):  # long pieces come first and mostly take it
@@ -248,7 +287,7 @@ class Way:
         if fixed is not None:  # steps shared with the way this one left: their branches are open there
             many &= at >= fixed[row]
         at, row, q = at[many], row[many], q[many]
-        e = -np.log(uniforms(seed[row], at - self.begin[:-1][row] + (1 << 40) + (salt << 44)))
+        e = -np.log(uniforms(seed[row], at - self.begin[:-1][row] + (1 << 60) + (salt << 50)))
         with np.errstate(divide="ignore"):
             rest = np.log1p(-np.minimum(q, 1.0))
         self.side[at] = -np.logaddexp(-bound[row], np.log(e) - (self.lead[at] + rest))
@@ -271,7 +310,7 @@ def sample(batch: Batch, seeds: np.ndarray, k: int) -> tuple[list[Way], np.ndarr
     texts = len(seeds)
     with np.errstate(over="ignore"):
         seed = _mix(seeds * _GOLD + np.uint64(k))
-    root = -np.log(-np.log(uniforms(seed, np.full(texts, 1 << 50))))
+    root = -np.log(-np.log(uniforms(seed, np.full(texts, 1 << 61))))
     all_units = np.arange(len(batch.type))
     ways = [Way(batch, *batch.draw(all_units, batch.ends(all_units), seed, 0), root, seed, 0)]
     valid = [np.ones(texts, bool)]
@@ -296,7 +335,7 @@ def sample(batch: Batch, seeds: np.ndarray, k: int) -> tuple[list[Way], np.ndarr
             p = batch.prob[lo:hi].copy()
             p[[t - lo for t in taken]] = 0.0
             c = np.cumsum(p)
-            u = float(uniforms(seed[r : r + 1], np.array([(1 << 41) + turn]))[0]) * c[-1]
+            u = float(uniforms(seed[r : r + 1], np.array([(1 << 61) + 2 * turn]))[0]) * c[-1]
             new = lo + min(int(np.searchsorted(c, u, side="left")), hi - lo - 1)
             while p[new - lo] == 0.0:
                 new -= 1
@@ -304,7 +343,7 @@ def sample(batch: Batch, seeds: np.ndarray, k: int) -> tuple[list[Way], np.ndarr
             left = float(c[-1] - p[new - lo])
             w.side[i] = -np.inf
             if left > 0 and len(taken) < int((batch.prob[lo:hi] > 0).sum()):  # the branch stays open for what is left of it
-                e = -math.log(float(uniforms(seed[r : r + 1], np.array([(1 << 42) + turn]))[0]))
+                e = -math.log(float(uniforms(seed[r : r + 1], np.array([(1 << 61) + 2 * turn + 1]))[0]))
                 w.side[i] = -np.logaddexp(-top[r], math.log(e) - (w.lead[i] + math.log(left)))
             a, b = int(w.begin[r]), int(w.begin[r + 1])
             parts_u.append(np.append(w.unit[a:i], unit)), parts_n.append(np.append(w.node[a:i], node)), parts_e.append(np.append(w.edge[a:i], new))
@@ -364,7 +403,7 @@ def segment(docs: DataFrame, text: str = "text", key: str = "doc_id", k: int = S
     rows = docs.select(F.col(f"`{key}`"), F.xxhash64(F.col(f"`{key}`")).alias("_s"), F.coalesce(F.col(f"`{text}`"), F.lit("")).alias("_t"))
     kind = pa.struct([("n_pieces", pa.int32()), ("log_prob", pa.float64()), ("inclusion", pa.float64()), ("digest", pa.int64()), ("ids", pa.list_(pa.int32()))])
 
-    def some(units, lib, keys, seeds, texts):
+    def some(units, coder, keys, seeds, texts):
         batch = Batch(units, texts)
         ways, valid, kappa = sample(batch, seeds, k)
         flat = None
@@ -386,12 +425,14 @@ def segment(docs: DataFrame, text: str = "text", key: str = "doc_id", k: int = S
                         flat = [u for t in texts for u in UNITS.findall(SPACE + t.replace(" ", SPACE) if t else "")]
                     ids = ids_of(batch, w, int(r), byte=units.byte, unit_text=flat)
                 made[r].append({"n_pieces": int(n[r]), "log_prob": float(w.logp[r]), "inclusion": float(score[r]), "digest": int(digest[r]), "ids": ids})
-        encoded = lib.encode(texts, num_threads=1)
-        same = [a == b for a, b in zip(lib.decode(encoded), texts, strict=True)]
-        return pa.RecordBatch.from_arrays([keys, pa.array(list(map(len, encoded)), pa.int64()), pa.array(same), pa.array(made, pa.list_(kind))], names=[key, "n_pieces", "round_trip", "samples"])
+        count, fine = coder.measure(batch.types)
+        n_pieces = np.bincount(batch.row, weights=count[batch.type], minlength=len(texts)).astype(np.int64)
+        bad = np.bincount(batch.row, weights=~fine[batch.type], minlength=len(texts))
+        same = [not x and SPACE not in t for x, t in zip(bad.tolist(), texts, strict=True)]
+        return pa.RecordBatch.from_arrays([keys, pa.array(n_pieces), pa.array(same), pa.array(made, pa.list_(kind))], names=[key, "n_pieces", "round_trip", "samples"])
 
     def run(batches):
-        units, lib = Units(path, alpha), library(path)
+        units, coder = Units(path, alpha), Encoder(path)
         for batch in batches:
             texts, seeds = batch.column(2).to_pylist(), batch.column(1).to_numpy().view(np.uint64)
             a = 0
@@ -400,7 +441,7 @@ def segment(docs: DataFrame, text: str = "text", key: str = "doc_id", k: int = S
                 while b < len(texts) and (b == a or size + len(texts[b]) <= TOGETHER):
                     size += len(texts[b])
                     b += 1
-                yield some(units, lib, batch.column(0).slice(a, b - a), seeds[a:b], texts[a:b])
+                yield some(units, coder, batch.column(0).slice(a, b - a), seeds[a:b], texts[a:b])
                 a = b
 
     kind_sql = rows.schema[0].dataType.simpleString()

@@ -1,0 +1,196 @@
+"""Pipeline operators on small tables with nulls, empty and long texts, ties, repeated rows and clashing columns."""
+
+import itertools
+import math
+import zlib
+
+import numpy as np
+import pytest
+
+from segstore.llm import decontaminate, embedding_dups, entries, language_id, near_dups, sampled_pieces, secrets, sharding, token_counts, url_filters
+
+SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, c string, k string, id long"
+
+
+def docs(spark, texts, langs=None):
+    rows = [(i, t, (langs or ["en"] * len(texts))[i], "src0", len(t or ""), "x", "y", 7) for i, t in enumerate(texts)]
+    return spark.createDataFrame(rows, SCHEMA)
+
+
+ODD = [None, "", " \n ", "12 !!", "one", "one two three", "word " * 30_000, "same text here", "same text here"]
+
+
+@pytest.mark.parametrize("name", ["op3_url_filters", "op4_minhash_near_dups", "op9_nn_descent"])
+def test_against_sql(name, check):
+    check(name, entries.QUERIES[name], entries.ORACLE[name])
+
+
+def test_near_duplicates_by_brute_force(spark):
+    rng = np.random.default_rng(1)
+    words = np.array([f"w{i}" for i in range(60)])
+    base = rng.choice(words, 120)
+    texts = list(ODD)
+    for _ in range(60):
+        t = base.copy()
+        at = rng.choice(120, rng.integers(0, 14), replace=False)
+        t[at] = rng.choice(words, len(at))
+        texts.append(" ".join(t))
+
+    def shingles(t):
+        w = (t or "").encode().lower().split()
+        return {tuple(w[i : i + 5]) for i in range(len(w) - 4)} if len(w) >= 5 else {tuple(w)} if w else set()
+
+    sets = [shingles(t) for t in texts]
+    top = list(range(len(texts)))
+
+    def find(i):
+        while top[i] != i:
+            i = top[i]
+        return i
+
+    for i, j in itertools.combinations(range(len(texts)), 2):
+        c = len(sets[i] & sets[j])
+        if sets[i] and sets[j] and 100 * c >= 75 * (len(sets[i]) + len(sets[j]) - c):
+            a, b = sorted((find(i), find(j)))
+            top[b] = a
+    got = {r["doc_id"]: r for r in near_dups.near_duplicates(docs(spark, texts), pivot_rounds=1).collect()}
+    for i in range(len(texts)):
+        assert got[i]["component_id"] == find(i) and got[i]["n_shingles"] == len(sets[i]) and got[i]["kept"] == (find(i) == i)
+
+
+def test_empty_tables(spark):
+    none = docs(spark, []).limit(0)
+    assert token_counts.count_tokens(none).count() == 0
+    assert near_dups.near_duplicates(none).count() == 0
+    assert language_id.identify(none).count() == 0
+    assert sharding.shard_documents(none).count() == 0
+    assert secrets.redacted(none).count() == 0
+    assert sampled_pieces.segment(none).count() == 0
+    assert url_filters.judge_urls(spark.createDataFrame([], "page_id long, url string")).count() == 0
+    assert embedding_dups.near_duplicate_vectors(spark.createDataFrame([], "vec_id long, embedding array<float>")).count() == 0
+    bench = spark.createDataFrame([], "item_id long, text string")
+    assert decontaminate.find_leaks(docs(spark, ODD), bench).count() == 0 and decontaminate.decontaminated(docs(spark, ODD), bench).count() == len(ODD)
+
+
+def test_leaks_survive_single_changes(spark):
+    item = [f"t{i}" for i in range(24)]
+    texts = [None, "", "clean words only", "a b " + " ".join(item) + " z"]
+    for at in range(24):  # any one token changed
+        t = list(item)
+        t[at] = "zzz"
+        texts.append("lead in " + " ".join(t))
+    texts.append("x " + " ".join(item[:12]) + " inserted words " + " ".join(item[12:]))
+    bench = spark.createDataFrame([(1, " ".join(item)), (2, "two words"), (3, None), (4, "")], "item_id long, text string")
+    d = docs(spark, texts + ["here are two words in it"])
+    got = {(r["doc_id"], r["item_id"]) for r in decontaminate.find_leaks(d, bench).collect()}
+    assert got == {(i, 1) for i in range(3, len(texts))} | {(len(texts), 2)}
+    # the way past the broadcast bound gives the same
+    assert {(r["doc_id"], r["item_id"]) for r in decontaminate.find_leaks(d, bench, seed_limit=11).collect()} == got
+    assert {r["doc_id"] for r in decontaminate.decontaminated(d, bench).collect()} == {0, 1, 2}
+
+
+def test_urls(spark):
+    urls = [None, "", "no scheme", "http://X.COM", "http://x.com/", "http://m.net/es/a", "http://net/fr/", "https://www.example.com/en/1?x=://y", "http://a.example.com/en/", "http://spam-farm.org/", "http://a.casino.org/x", "http://example.org/#/es/"]
+    d = spark.createDataFrame([(i, u) for i, u in enumerate(urls)], "page_id long, url string")
+    got = {r["page_id"]: (r["host"], r["path"], r["rule"], r["verdict"]) for r in url_filters.judge_urls(d).collect()}
+    assert [got[i] for i in range(3)] == [("", "", None, "allow")] * 3
+    assert got[3] == ("x.com", "", None, "allow") and got[4][2:] == ("com/", "allow") and got[5][2:] == ("net/es/", "block") and got[6][2:] == ("net/fr/", "block")
+    assert got[7][2:] == ("www.example.com/en/", "allow") and got[8][2:] == ("example.com/en/", "block") and got[9][2:] == (None, "block") and got[10][2:] == (None, "block") and got[11][2:] == (None, "allow")
+    keep, url_filters.INLINE_RULES = url_filters.INLINE_RULES, 0
+    try:  # the way for many rules gives the same
+        assert {r["page_id"]: (r["host"], r["path"], r["rule"], r["verdict"]) for r in url_filters.judge_urls(d).collect()} == got
+    finally:
+        url_filters.INLINE_RULES = keep
+
+
+def test_secrets(spark):
+    key = "9f86d081884c7d659a2feaa0c55ad015a3bf4f1b"
+    d = docs(spark, [*ODD, f'x token = "{key}" y', "call 4111111111111111 now", f'token = "{key}" and again token = "{key}"', "commit 1234567890abcdef1234567890abcdef12345678"])
+    found = {(r["doc_id"], r["n"]) for r in secrets.scan(d).collect()}
+    assert found == {(9, 1), (11, 2)}
+    clean = {r["doc_id"]: r for r in secrets.redacted(d).collect()}
+    assert clean[9]["text"] == 'x token = "<secret>" y' and key not in clean[11]["text"] and clean[10]["text"] == "call 4111111111111111 now" and len(clean) == 13 and clean[0]["text"] is None
+    assert secrets.redacted(d).columns == d.columns
+
+
+def test_forest_on_findings_it_has_not_seen(spark):
+    from pyspark.ml.feature import VectorAssembler
+    from pyspark.sql import functions as F
+
+    rows = secrets.training_findings(spark, 6000)
+    model = secrets.train(rows.limit(4000))
+    rest = spark.range(0).sparkSession and rows.exceptAll(rows.limit(4000)).where("path NOT LIKE '%/%' OR path IN ('app/main', 'conf/prod')")
+    f = secrets.features(F.col("candidate"), F.col("before"), F.col("path"))
+    x = VectorAssembler(inputCols=list(secrets.FEATURES), outputCol="features").transform(rest.select("label", *[c.alias(k) for k, c in f.items()]))
+    right = model.transform(x).agg(F.avg((F.col("prediction") == F.col("label")).cast("double"))).first()[0]
+    assert right > 0.95
+
+
+def test_shards_follow_the_law(spark):
+    texts = [*ODD, *["hot"] * 200, *[f"pair {i // 2}" for i in range(120)], *[f"single {i}" for i in range(80)]]
+    got = sharding.shard_documents(docs(spark, texts), shards=8).collect()
+    assert len(got) == len(texts)
+    by = {}
+    for r in got:
+        by.setdefault(r["shard"], []).append(r)
+        t = texts[r["doc_id"]]
+        assert r["size"] == len((t or "").encode()) + 8 and r["text_crc32"] == zlib.crc32((t or "").encode()) and r["law"] == "rows"
+    counts = [len(v) for v in by.values()]
+    assert len(by) == 8 and max(counts) - min(counts) <= 1
+    assert all(sorted(r["slot"] for r in v) == list(range(len(v))) for v in by.values())
+    where = {}
+    for r in got:
+        where.setdefault(texts[r["doc_id"]], set()).add(r["shard"])
+    pairs = [len(s) for t, s in where.items() if t and t.startswith("pair")]
+    assert sum(n == 1 for n in pairs) >= 0.8 * len(pairs)
+
+
+def test_vectors(spark):
+    rng = np.random.default_rng(2)
+    base = rng.normal(size=(40, 16)).astype(np.float32)
+    rows = [base[0], base[0], *[b + rng.normal(size=16).astype(np.float32) * 0.02 for b in base for _ in range(3)]]
+    odd = [None, [], [0.0] * 16, [float("nan")] * 16, [float("inf")] + [1.0] * 15, [None] + [1.0] * 15, [1.0, 2.0]]
+    data = [(i, [float(x) for x in v]) for i, v in enumerate(rows)] + [(1000 + i, v) for i, v in enumerate(odd)]
+    got = {r["vec_id"]: r for r in embedding_dups.near_duplicate_vectors(spark.createDataFrame(data, "vec_id long, embedding array<float>")).collect()}
+    x = np.array(rows, np.float64)
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    near = x @ x.T >= 0.95
+    np.fill_diagonal(near, False)
+    assert [got[i]["n_links"] for i in range(len(rows))] == near.sum(axis=1).tolist()
+    assert all(got[1000 + i]["n_links"] == 0 and got[1000 + i]["kept"] for i in range(len(odd)))
+
+
+def test_counts_and_samples_of_odd_texts(spark):
+    d = docs(spark, ODD)
+    counts = {r["doc_id"]: r for r in token_counts.count_tokens(d).collect()}
+    assert counts[0]["n_tokens"] == counts[1]["n_tokens"] == 0 and counts[6]["over_limit"] and counts[6]["n_bytes"] == 150_000
+    made = {r["doc_id"]: r for r in sampled_pieces.segment(d).collect()}
+    assert made[0]["samples"][0]["n_pieces"] == 0 and made[7]["samples"] != made[8]["samples"]
+    for i in (4, 5, 7):
+        assert made[i]["round_trip"] and all(sampled_pieces.decode(s["ids"]) == ODD[i] for s in made[i]["samples"])
+        assert all(0 <= s["inclusion"] <= 1 and s["log_prob"] <= 1e-9 and not math.isnan(s["log_prob"]) for s in made[i]["samples"])
+    assert made[6]["n_pieces"] == counts[6]["n_tokens"]
+
+
+def test_language_held_out(spark, sf):
+    d = spark.read.parquet(f"{sf}/documents.parquet")
+    got = {r["doc_id"]: r for r in language_id.identify(d).collect()}
+    truth = {r["doc_id"]: r["lang"] for r in d.select("doc_id", "lang").collect()}
+    held = [i for i in got if zlib.crc32(str(i).encode()) % 3 == 1]
+    assert {i for i in got if got[i]["held_out"]} == set(held)
+    assert np.mean([got[i]["lang_pred"] == truth[i] for i in held]) > 0.95
+
+
+def test_pipeline(spark, sf):
+    import corpus_pipeline
+
+    d = spark.read.parquet(f"{sf}/documents.parquet")
+    for number, (_, stage) in enumerate(corpus_pipeline.STAGES[:-1]):
+        out = stage(spark, d, sf)
+        assert out.columns == d.columns, number
+    got = corpus_pipeline.run(spark, sf)
+    rows = {r["doc_id"]: r for r in got.collect()}
+    comp = near_dups.near_duplicates(d).where("NOT kept").select("doc_id").collect()
+    leaks = decontaminate.find_leaks(d, spark.read.parquet(f"{sf}/benchmark.parquet")).select("doc_id").distinct().collect()
+    gone = {r[0] for r in comp} | {r[0] for r in leaks}
+    assert not gone & set(rows) and len(rows) >= d.count() - len(gone) - 2 and all(r["round_trip"] for r in rows.values())
