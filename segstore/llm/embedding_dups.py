@@ -6,8 +6,12 @@ those that list it are compared with each other, and what beats the end of a lis
 entry that is new since the last round are compared.  Lists whose last entry still reaches the threshold are
 saturated: they are doubled (``grow`` times) and refined again.  Entries at or above the threshold are the links; their components
 are then completed exactly (all pairs inside a component are compared, block against block, and only counted), so a list
-that was too short loses no link.  A sample of vectors is compared with all vectors to audit recall; while it is below
-``recall`` further tables with other hyperplanes are joined in (up to ``tries``).
+that was too short loses no link.
+
+The links found are audited.  Sampled classes are compared with all classes until ``LINKED`` of them have a link or the table
+is through; links count once whatever the copies behind them, and so does every linked class.  While less than ``recall`` of
+either is found, more tables with other hyperplanes are joined in and saturated lists grow further (``tries`` times).  If
+that is not enough, or the sample met too few links to tell, all pairs are compared block by block.
 
 Vectors that are null, empty, zero or hold null or non-finite components link with nothing (n_links 0, kept).  Vectors
 of different length never link.  Repeated rows are copies of each other.  Cosines are computed in double precision.
@@ -24,8 +28,8 @@ from .common import Stages, arrow_rows, components, sorted_groups
 
 THRESHOLD = 0.95
 K, TABLES, ROUNDS, BLOCK = 10, 6, 4, 96
-#: Vectors whose links the audit compares with those of a scan of all vectors.
-AUDIT = 256
+#: Classes that the audit compares with all classes at first; how many of them must have a link; and how many it tries for that.
+AUDIT, LINKED, AUDIT_MOST = 256, 300, 65_536
 
 
 def _matrix(column) -> np.ndarray:
@@ -101,6 +105,16 @@ def _leaves(vecs: DataFrame, bits: int, tables: int, seed: int) -> DataFrame:
     return vecs.select("x", "vec").mapInArrow(run, "leaf bigint, x bigint, vec binary")
 
 
+def leaf_bits(total: int) -> int:
+    return min(24, max(2, int(np.ceil(np.log2(max(2.0, total / 24))))))
+
+
+def tables_for(total: int, threshold: float, recall: float) -> int:
+    """Tables after which a pair at ``threshold`` without common neighbours has met in a leaf with a chance of ``recall``."""
+    meet = (1 - np.arccos(min(1.0, max(-1.0, threshold))) / np.pi) ** leaf_bits(total)
+    return 1 if meet >= 1 else max(1, int(np.ceil(np.log(max(1e-9, 1 - recall)) / np.log(1 - meet))))
+
+
 def _best(edges: DataFrame, size: DataFrame | None, k: int) -> DataFrame:
     """The best ``k`` entries of every list (or the list's own size), with low: what a newcomer must beat."""
     one = edges.groupBy("v", "u").agg(F.max("sim").alias("sim"), F.min("fresh").alias("fresh"))
@@ -130,13 +144,16 @@ def _round(stages: Stages, vecs: DataFrame, graph: DataFrame, size: DataFrame |
 
 def neighbour_graph(stages: Stages, vecs: DataFrame, total: int, k: int = K, tables: int = TABLES, rounds: int = ROUNDS, grow: int = 2, threshold: float = THRESHOLD, seed: int = 1, start: DataFrame | None = None) -> DataFrame:
     """(v, u, sim, fresh) lists of ``vecs`` (x, vec), refined from random tables and, if given, from ``start``."""
-    bits = min(24, max(2, int(np.ceil(np.log2(max(2.0, total / 24))))))
+    bits = leaf_bits(total)
     leaf = _spread(_leaves(vecs, bits, tables, seed), "leaf", "x").withColumn("fresh", F.lit(True)).withColumn("low", F.lit(-2.0))
     first = _compare(leaf, "leaf", k).withColumn("fresh", F.lit(True))
     if start is not None:
         first = first.unionByName(start.withColumn("fresh", F.lit(False)))
-    graph = stages.put(_best(first, None, k))
     size = None
+    if start is not None:
+        size = stages.put(start.groupBy("v").agg(F.count(F.lit(1)).alias("k")).where(F.col("k") > k))  # lists that grew stay long
+        size = size if size.limit(1).count() else None
+    graph = stages.put(_best(first, size, k))
     for turn in range(rounds + grow):
         if turn >= rounds:
             full = graph.groupBy("v").agg(F.min("sim").alias("low"), F.count(F.lit(1)).alias("n")).where((F.col("low") >= threshold) & (F.col("n") >= k))
@@ -158,7 +175,7 @@ def neighbour_graph(stages: Stages, vecs: DataFrame, total: int, k: int = K, tab
 
 
 def complete(links: DataFrame, label: DataFrame, vecs: DataFrame, threshold: float = THRESHOLD, block: int = 256) -> DataFrame:
-    """(x, n): the weight of all classes of x's component at or above the threshold, x left out; exact."""
+    """(x, n, links): weight and number of all classes of x's component at or above the threshold, x left out; exact."""
     del links
     member = label.select(F.col("id").alias("x"), "component").join(vecs, "x")
     size = label.groupBy("component").agg(F.count(F.lit(1)).alias("m"))
@@ -169,7 +186,8 @@ def complete(links: DataFrame, label: DataFrame, vecs: DataFrame, threshold: flo
     rows = rows.repartition("component", "lo", "hi").sortWithinPartitions("component", "lo", "hi")
 
     def run(batches):
-        ids, counts = [], []
+        ids, counts, links = [], [], []
+        out = lambda: pa.RecordBatch.from_arrays([pa.array(np.concatenate(c)) for c in (ids, counts, links)], names=["x", "n", "links"])
         for g in sorted_groups(batches, 3):
             side = g.column(3).to_numpy()
             lo, hi = g.column(1)[0].as_py(), g.column(2)[0].as_py()
@@ -178,44 +196,105 @@ def complete(links: DataFrame, label: DataFrame, vecs: DataFrame, threshold: flo
             near = (x[a] @ x[b].T) >= threshold
             if lo == hi:
                 np.fill_diagonal(near, False)
-                ids.append(who[a]), counts.append(near @ w[b])
             else:
-                ids.append(who[a]), counts.append(near @ w[b])
-                ids.append(who[b]), counts.append(near.T @ w[a])
+                ids.append(who[b]), counts.append(near.T @ w[a]), links.append(near.sum(axis=0))
+            ids.append(who[a]), counts.append(near @ w[b]), links.append(near.sum(axis=1))
             if len(ids) > 2_000:
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(ids)), pa.array(np.concatenate(counts))], names=["x", "n"])
-                ids, counts = [], []
+                yield out()
+                ids, counts, links = [], [], []
         if ids:
-            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(ids)), pa.array(np.concatenate(counts))], names=["x", "n"])
+            yield out()
 
-    return rows.mapInArrow(run, "x bigint, n bigint").groupBy("x").agg(F.sum("n").alias("n"))
+    return rows.mapInArrow(run, "x bigint, n bigint, links bigint").groupBy("x").agg(F.sum("n").alias("n"), F.sum("links").alias("links"))
+
+
+def _forest(near: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Pairs (row, column) of ``near`` that connect what all its pairs connect: at most one for every row and column."""
+    rows, columns = [], []
+    new_row, new_column = near.any(axis=1), near.any(axis=0)
+    for first in np.flatnonzero(new_row):
+        if not new_row[first]:
+            continue
+        new_row[first], ahead = False, [first]
+        while ahead:
+            i = ahead.pop()
+            for j in np.flatnonzero(near[i] & new_column):
+                rows.append(i), columns.append(j)
+                new_column[j] = False
+                more = np.flatnonzero(near[:, j] & new_row)
+                rows.extend(more), columns.extend([j] * len(more))
+                new_row[more] = False
+                ahead.extend(more)
+    return np.array(rows, np.int64), np.array(columns, np.int64)
+
+
+def exact_links(vecs: DataFrame, total: int, threshold: float = THRESHOLD, block: int = 4096) -> DataFrame:
+    """(a, b): links that connect what all links of ``vecs`` connect.  All pairs are compared, block against block."""
+    m = total // block + 1
+    dealt = vecs.select("x", "vec", F.octet_length("vec").alias("size"), F.pmod(F.xxhash64("x", F.lit(7)), F.lit(m)).cast("int").alias("mine"))
+    each = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.lit(m - 1))))
+    rows = each.select("size", F.least("mine", "other").alias("lo"), F.greatest("mine", "other").alias("hi"), "mine", "x", "vec")
+    rows = rows.repartition("size", "lo", "hi").sortWithinPartitions("size", "lo", "hi")
 
+    def run(batches):
+        for g in sorted_groups(batches, 3):
+            side, who = g.column(3).to_numpy(), g.column(4).to_numpy()
+            lo, hi = g.column(1)[0].as_py(), g.column(2)[0].as_py()
+            x = _matrix(g.column(5).to_pylist())
+            a, b = np.flatnonzero(side == lo), np.flatnonzero(side == hi)
+            near = np.zeros((len(a), len(b)), bool)
+            for at in range(0, len(a), 512):
+                near[at : at + 512] = x[a[at : at + 512]] @ x[b].T >= threshold
+            if lo == hi:
+                np.fill_diagonal(near, False)
+            i, j = _forest(near)
+            if len(i):
+                yield pa.RecordBatch.from_arrays([pa.array(who[a[i]]), pa.array(who[b[j]])], names=["a", "b"])
 
-def audit(vecs: DataFrame, counted: DataFrame, threshold: float = THRESHOLD, sample: int = AUDIT) -> float:
-    """Share of the links of ``sample`` classes, found by comparing them with all, that ``counted`` (x, n) has."""
-    picked = vecs.orderBy(F.xxhash64("x", F.lit(99)), "x").limit(sample).join(counted, "x", "left").select("x", "vec", F.coalesce("n", F.lit(0)).alias("n")).collect()
-    if not picked:
-        return 1.0
-    blobs, who = [bytes(r["vec"]) for r in picked], np.array([r["x"] for r in picked])
+    return rows.mapInArrow(run, "a bigint, b bigint")
 
-    def run(batches):
-        total = np.zeros(len(blobs), np.int64)
-        sizes = np.array([len(b) for b in blobs])
-        of = {int(s): _matrix([blobs[i] for i in np.flatnonzero(sizes == s)]) for s in np.unique(sizes)}
-        for batch in batches:
-            column = batch.column(2).to_pylist()
-            have = np.array([len(b) for b in column])
-            for s, q in of.items():
-                at, mine = np.flatnonzero(have == s), np.flatnonzero(sizes == s)
-                if len(at):
-                    near = q @ _matrix([column[i] for i in at]).T >= threshold
-                    near &= who[mine][:, None] != batch.column(0).to_numpy()[at][None, :]
-                    total[mine] += near @ batch.column(1).to_numpy()[at]
-        yield pa.RecordBatch.from_arrays([pa.array(np.arange(len(blobs))), pa.array(total)], names=["i", "n"])
 
-    true = {r["i"]: r["n"] for r in vecs.select("x", "w", "vec").mapInArrow(run, "i bigint, n bigint").groupBy("i").agg(F.sum("n").alias("n")).collect()}
-    all_links = sum(true.values())
-    return 1.0 if not all_links else sum(min(r["n"], true[i]) for i, r in enumerate(picked)) / all_links
+def sample_links(vecs: DataFrame, total: int, threshold: float = THRESHOLD, sample: int = AUDIT, enough: int = LINKED, most: int = AUDIT_MOST) -> tuple[dict[int, int], bool]:
+    """Number of links of each sampled class that has one, by comparing it with all classes, and whether that can be relied on:
+    ``enough`` classes with a link were met, or there are no more classes."""
+    true: dict[int, int] = {}
+    order = vecs.select("x", "vec").orderBy(F.xxhash64("x", F.lit(99)), "x")
+    done, take = 0, sample
+    while done < min(total, most) and len(true) < enough:
+        picked = order.offset(done).limit(take).collect()
+        blobs, who = [bytes(r["vec"]) for r in picked], np.array([r["x"] for r in picked])
+
+        def run(batches, blobs=blobs, who=who):
+            links = np.zeros(len(blobs), np.int64)
+            sizes = np.array([len(b) for b in blobs])
+            of = {int(s): _matrix([blobs[i] for i in np.flatnonzero(sizes == s)]) for s in np.unique(sizes)}
+            for batch in batches:
+                column, ids = batch.column(1).to_pylist(), batch.column(0).to_numpy()
+                have = np.array([len(b) for b in column])
+                for s, q in of.items():
+                    at, mine = np.flatnonzero(have == s), np.flatnonzero(sizes == s)
+                    for a in range(0, len(at), 1024):
+                        some = at[a : a + 1024]
+                        near = q @ _matrix([column[i] for i in some]).T >= threshold
+                        near &= who[mine][:, None] != ids[some][None, :]
+                        links[mine] += near.sum(axis=1)
+            hit = np.flatnonzero(links)
+            yield pa.RecordBatch.from_arrays([pa.array(who[hit]), pa.array(links[hit])], names=["x", "n"])
+
+        for r in vecs.select("x", "vec").mapInArrow(run, "x bigint, n bigint").groupBy("x").agg(F.sum("n").alias("n")).collect():
+            true[r["x"]] = r["n"]
+        done, take = done + take, min(4 * take, 4096)
+    return true, len(true) >= enough or done >= total
+
+
+def audit(counted: DataFrame, true: dict[int, int]) -> float:
+    """Share of the ``true`` links that ``counted`` (x, links) has, or their mean share by class if that is less."""
+    if not true:
+        return 1.0
+    some = counted.sparkSession.createDataFrame([(int(x),) for x in true], "x bigint")
+    got = {r["x"]: r["links"] for r in counted.join(F.broadcast(some), "x").select("x", "links").collect()}
+    found = [(min(got.get(x, 0), n), n) for x, n in true.items()]
+    return min(sum(f for f, _ in found) / sum(n for _, n in found), sum(f / n for f, n in found) / len(found))
 
 
 def near_duplicate_vectors(rows: DataFrame, vector: str = "embedding", key: str = "vec_id", threshold: float = THRESHOLD, k: int = K, recall: float = 0.99, tries: int = 3) -> DataFrame:
@@ -239,13 +318,20 @@ def near_duplicate_vectors(rows: DataFrame, vector: str = "embedding", key: str
     classes = stages.put(packed.groupBy("vec").agg(F.min("id").alias("x"), F.count(F.lit(1)).alias("w")).select("x", "w", "vec"))
     total = classes.count()
     graph, label, counted = None, None, None
-    for turn in range(tries if total > 1 else 0):
-        graph = neighbour_graph(stages, classes.select("x", "vec"), total, k=k, threshold=threshold, seed=turn + 1, start=graph)
+    true, known = sample_links(classes, total, threshold) if total > 1 else ({}, True)
+    tables, met = max(TABLES, tables_for(total, threshold, recall)), total <= 1
+    for turn in range(tries if known and not met else 0):
+        graph = neighbour_graph(stages, classes.select("x", "vec"), total, k=k, tables=tables << turn, grow=2 * (turn + 1), threshold=threshold, seed=turn + 1, start=graph)
         links = stages.put(graph.where(F.col("sim") >= threshold).select(F.col("v").alias("a"), F.col("u").alias("b")))
         label = components(stages, links)
         counted = stages.put(complete(links, label, classes, threshold))
-        if audit(classes, counted, threshold) >= recall:
+        met = audit(counted, true) >= recall
+        if met:
             break
+    if not met:
+        links = stages.put(exact_links(classes, total, threshold))
+        label = components(stages, links)
+        counted = stages.put(complete(links, label, classes, threshold))
     of = classes.select("x", "w", "vec")
     if counted is not None:
         of = of.join(label.withColumnRenamed("id", "x"), "x", "left").join(counted, "x", "left")

@@ -160,6 +160,25 @@ def test_vectors(spark):
     assert all(got[1000 + i]["n_links"] == 0 and got[1000 + i]["kept"] for i in range(len(odd)))
 
 
+def test_vector_pairs_lost_beside_a_hot_group(spark, monkeypatch):
+    rng = np.random.default_rng(3)
+    hot, base = rng.normal(size=24), rng.normal(size=(200, 24))
+    rows = [hot] * 50 + [hot + rng.normal(size=24) * 0.01] * 50 + [b + rng.normal(size=24) * 0.02 for b in base for _ in range(2)]
+    data = spark.createDataFrame([(i, [float(c) for c in v]) for i, v in enumerate(rows)], "vec_id long, embedding array<float>")
+    # a search that only finds the hot group: lists of classes 0 and 50
+    monkeypatch.setattr(embedding_dups, "neighbour_graph", lambda *a, **k: spark.createDataFrame([(0, 50, 1.0, True), (50, 0, 1.0, True)], "v long, u long, sim double, fresh boolean"))
+    x = np.array(rows, np.float32).astype(np.float64)
+    x /= np.linalg.norm(x, axis=1, keepdims=True)
+    near = x @ x.T >= 0.95
+    np.fill_diagonal(near, False)
+    got = {r["vec_id"]: r for r in embedding_dups.near_duplicate_vectors(data).collect()}
+    assert [got[i]["n_links"] for i in range(len(rows))] == near.sum(axis=1).tolist()
+    assert all(got[i]["component_id"] == got[i + 1]["component_id"] == i for i in range(100, 500, 2))
+    # too few links met to tell: all pairs are compared
+    monkeypatch.setattr(embedding_dups, "sample_links", lambda *a, **k: ({}, False))
+    assert {r["vec_id"]: r["n_links"] for r in embedding_dups.near_duplicate_vectors(data).collect()} == {i: r["n_links"] for i, r in got.items()}
+
+
 def test_counts_and_samples_of_odd_texts(spark):
     d = docs(spark, ODD)
     counts = {r["doc_id"]: r for r in token_counts.count_tokens(d).collect()}
