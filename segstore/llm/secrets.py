@@ -5,8 +5,9 @@ character classes, share covered by dictionary words, the path of the text and t
 forest trained on labelled findings gives the probability of a real secret; ``training_findings`` makes such a
 labelled table by rule (any table with the columns candidate, before, path, label can be passed instead).
 
-DataFrame functions and the JVM's own random forest only.  Null and empty texts have no candidates.  A candidate that occurs
-several times in a text is one row with its count and first place.  Any length is scanned whole.
+DataFrame functions and the JVM's own random forest only.  Null and empty texts have no candidates.  Every occurrence is
+judged on the words before it; a candidate is kept if any of its occurrences is, as one row of the text with the count of all
+occurrences and the place of the first one kept.  Any length is scanned whole.
 """
 
 from __future__ import annotations
@@ -94,17 +95,24 @@ def train(findings: DataFrame, trees: int = 20, depth: int = 7, seed: int = 11)
     return RandomForestClassifier(numTrees=trees, maxDepth=depth, seed=seed, minInstancesPerNode=3).fit(rows)
 
 
+def _places(text: str, pattern: str) -> Column:
+    """array of (candidate, at) of every match of ``pattern``, ``at`` being its 1-based place in the text."""
+    found = F.regexp_extract_all(text, F.lit(pattern), F.lit(0))
+    gaps = F.split(text, pattern)  # gap i stands before match i
+    steps = F.zip_with(found, F.slice(gaps, F.lit(1), F.size(found)), lambda m, g: F.length(g) + F.length(m))
+    ends = F.aggregate(steps, F.array(F.lit(0)), lambda all_, n: F.concat(all_, F.array(F.element_at(all_, -1) + n)))
+    return F.transform(found, lambda m, i: F.struct(m.alias("candidate"), (F.get(ends, i + 1) - F.length(m) + 1).alias("at")))
+
+
 def candidates(docs: DataFrame, text: str = "text", key: str = "doc_id", path: str | None = "source") -> DataFrame:
-    """(key, candidate, at (1-based place of its first occurrence), n (occurrences), before, path)."""
+    """(row (number of the text's row), key, candidate, at (1-based place), before, path) of every occurrence."""
     source = F.col(f"`{path}`").cast("string") if path else F.lit(None).cast("string")
-    some = docs.select(F.col(f"`{key}`").alias(key), F.col(f"`{text}`").alias("_t"), source.alias("path"))
-    found = F.filter(F.regexp_extract_all("_t", F.lit(CANDIDATE), F.lit(0)), lambda c: c.rlike("[0-9]"))
-    listed = some.withColumn("_c", found).where(F.size("_c") > 0)
-    each = listed.withColumn("candidate", F.explode(F.array_distinct("_c")))
-    each = each.withColumn("at", F.expr("locate(candidate, _t)"))
-    n = F.size(F.filter("_c", lambda c: c == F.col("candidate")))
+    some = docs.select(F.monotonically_increasing_id().alias("row"), F.col(f"`{key}`").alias(key), F.col(f"`{text}`").alias("_t"), source.alias("path"))
+    some = some.where(F.col("_t").rlike(CANDIDATE))
+    listed = some.withColumn("_c", F.filter(_places("_t", CANDIDATE), lambda c: c["candidate"].rlike("[0-9]")))
+    each = listed.withColumn("_c", F.explode("_c")).select("row", key, "_t", "path", F.col("_c.candidate").alias("candidate"), F.col("_c.at").alias("at"))
     start = F.greatest(F.lit(1), F.col("at") - 40)
-    return each.select(key, "candidate", F.col("at").cast("long").alias("at"), n.alias("n"), F.substring(F.col("_t"), start, F.col("at") - start).alias("before"), "path")
+    return each.select("row", key, "candidate", F.col("at").cast("long").alias("at"), F.substring(F.col("_t"), start, F.col("at") - start).alias("before"), "path")
 
 
 def scan(docs: DataFrame, text: str = "text", key: str = "doc_id", path: str | None = "source", findings: DataFrame | None = None, threshold: float = 0.5) -> DataFrame:
@@ -112,9 +120,11 @@ def scan(docs: DataFrame, text: str = "text", key: str = "doc_id", path: str | N
     model = train(findings if findings is not None else training_findings(docs.sparkSession))
     c = candidates(docs, text, key, path)
     f = features(F.col("candidate"), F.col("before"), F.col("path"))
-    rows = VectorAssembler(inputCols=list(FEATURES), outputCol="features").transform(c.select(key, "candidate", "at", "n", *[x.alias(k) for k, x in f.items()]))
-    scored = model.transform(rows).withColumn("probability", F.get(vector_to_array("probability"), F.lit(1)))
-    return scored.where(F.col("probability") >= threshold).select(key, "candidate", "at", "n", "probability")
+    rows = VectorAssembler(inputCols=list(FEATURES), outputCol="features").transform(c.select("row", F.col(key).alias("_k"), "candidate", "at", *[x.alias(k) for k, x in f.items()]))
+    scored = model.transform(rows).withColumn("p", F.get(vector_to_array("probability"), F.lit(1)))
+    kept = F.col("p") >= threshold
+    each = scored.groupBy("row", "_k", "candidate").agg(F.min(F.when(kept, F.col("at"))).alias("at"), F.count(F.lit(1)).cast("int").alias("n"), F.max("p").alias("probability"))
+    return each.where("at is not null").select(F.col("_k").alias(key), "candidate", "at", "n", "probability")
 
 
 def masked(found: DataFrame, key: str = "doc_id") -> DataFrame:

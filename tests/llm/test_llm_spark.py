@@ -113,6 +113,17 @@ def test_secrets(spark):
     assert secrets.redacted(d).columns == d.columns
 
 
+def test_every_occurrence_of_a_secret_is_judged(spark):
+    key = "9f86d081884c7d659a2feaa0c55ad015a3bf4f1b"
+    longer = f"{key}00ff"
+    texts = [f'commit {key} and then api_key = "{key}"', f'commit {longer} token = "{key}"', f"\u00e9\U0001d400 see {key}"]
+    d = docs(spark, texts)
+    found = {(r["doc_id"], r["candidate"], r["at"], r["n"]) for r in secrets.scan(d).collect()}
+    assert found == {(0, key, texts[0].rindex(key) + 1, 2), (1, key, texts[1].rindex(key) + 1, 1)}
+    assert key not in next(r["text"] for r in secrets.redacted(d).collect() if r["doc_id"] == 0)
+    assert {(r["candidate"], r["at"]) for r in secrets.candidates(d.where("doc_id = 2")).collect()} == {(key, 8)}
+
+
 def test_forest_on_findings_it_has_not_seen(spark):
     from pyspark.ml.feature import VectorAssembler
     from pyspark.sql import functions as F
