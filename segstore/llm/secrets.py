@@ -1,6 +1,7 @@
 """Secret scans: wide candidate patterns, then a random forest that removes false findings.
 
-Candidates are runs of 16 or more key-like characters with a digit.  Each is described by its length, changes between
+Candidates are runs of 16 or more key-like characters with a digit, values of 6 or more non-space characters assigned after a
+telling word (``FOR``), and the passwords of addresses such as user:password@host.  Each is described by its length, changes between
 character classes, share covered by dictionary words, the path of the text and the words next to it.  A random
 forest trained on labelled findings gives the probability of a real secret; ``training_findings`` makes such a
 labelled table by rule (any table with the columns candidate, before, path, label can be passed instead).
@@ -33,7 +34,12 @@ WORDS = (
 FOR = "token|secret|passw|passwd|pwd|api[ _-]?key|apikey|access[ _-]?key|auth|bearer|credential|private"
 AGAINST = "sha[0-9]*|commit|hash|checksum|uuid|guid|md5|digest|revision|integrity|etag|order|invoice|phone|tel|isbn|build|trace"
 TEST_PATH = "test|example|sample|fixture|mock|docs?/|demo|spec"
-FEATURES = ("length", "transitions", "digits", "uppers", "distinct", "dictionary", "hex", "word_for", "word_against", "assigned", "quoted", "test_path", "slashes")
+#: A value of 6 or more characters, quoted or bare, assigned after a name that holds a telling word; it ends the match.
+NAMED = rf"(?i)(?:{FOR.replace('auth|', 'auth(?!or)|')})[a-z0-9_-]{{0,20}}[\"']?\s{{0,8}}(?:=>|:=|=|:|\bis\b)\s{{0,8}}"
+ASSIGNED = NAMED + r"[\"']?((?<=\")[^\s\"]{6,}|(?<=')[^\s']{6,}|(?<![\"'])[^\s\"'][^\s\"']{4,}[^\s\"',;:.)\]}>])"
+#: The password of an address with a user: user:password@host, with or without a scheme.
+USERINFO = r"[A-Za-z0-9._%+\-]{1,64}:([^\s/:@\"'<>]{4,})(?=@[A-Za-z0-9\[])"
+FEATURES = ("length", "transitions", "digits", "uppers", "distinct", "dictionary", "hex", "word_for", "word_against", "assigned", "quoted", "test_path", "slashes", "named", "userinfo", "signs")
 
 
 def features(candidate: Column, before: Column, path: Column) -> dict[str, Column]:
@@ -56,12 +62,16 @@ def features(candidate: Column, before: Column, path: Column) -> dict[str, Colum
         "quoted": flag(near.rlike("[\"']$")),
         "test_path": flag(F.lower(F.coalesce(path, F.lit(""))).rlike(TEST_PATH)),
         "slashes": (n - left("/")) / n,
+        "named": flag(near.rlike(NAMED + "[\"']?$")),
+        "userinfo": F.when(near.rlike("://[^/\\s:@]*:$"), 2.0).when(near.rlike("(?:mail|mailto|contact|from|to|cc|sip|xmpp|author):$"), -1.0).when(near.rlike("[a-z0-9._%+-]:$"), 1.0).otherwise(0.0),
+        "signs": (n - left("[^A-Za-z0-9+/_=-]")) / n,
     }
 
 
 def training_findings(spark: SparkSession, n: int = 4_000) -> DataFrame:
     """A labelled table by rule: keys of several kinds behind telling words (1); digests, numbers, names, addresses
-    of files and placeholders in other places (0)."""
+    of files and placeholders in other places (0).  Short passwords, letters alone and values with other signs behind telling words or a user (1); words, code and
+placeholders behind telling words, and mail addresses (0)."""
     h = lambda k: F.abs(F.xxhash64(F.col("id"), F.lit(k)))
     pick = lambda k, *xs: F.element_at(F.array(*map(F.lit, xs)), (h(k) % len(xs) + 1).cast("int"))
     hexes = F.sha2(F.concat(F.lit("x"), F.col("id")), 256)
@@ -69,22 +79,32 @@ def training_findings(spark: SparkSession, n: int = 4_000) -> DataFrame:
     size = (20 + h(1) % 30).cast("int")
     name = F.concat(pick(2, *WORDS), F.lit("_"), pick(3, *WORDS), F.lit("-"), pick(4, *WORDS), F.lit("/"), (h(5) % 1000).cast("string"), pick(14, *WORDS))
     digits = F.substring(F.regexp_replace(F.concat(h(6).cast("string"), h(7).cast("string")), "-", ""), 1, 16)
-    kind = F.col("id") % 10
+    kind = F.col("id") % 17
+    letters = F.regexp_replace(b64, "[0-9]", "")
+    year = (h(20) % 9990 + 10).cast("string")
     secret = (
         F.when(kind == 0, F.substring(hexes, 1, 40)).when(kind == 1, F.substring(hexes, 1, 32)).when(kind == 2, F.expr("substring(b, 1, s)"))
+        .when(kind == 10, F.concat(pick(21, *WORDS), year, pick(22, "", "!", "#", "$"))).when(kind == 11, F.substring(letters, 1, 8)).when(kind == 12, F.concat(F.initcap(F.translate(pick(23, *WORDS), "aeos", "@3o$")), pick(24, ".", "-", "_", "!"), year))
+        .when(kind == 13, F.expr("substring(b, 1, 8 + s % 8)")).when(kind == 14, F.concat(F.expr("substring(b, 1, 4 + s % 5)"), pick(25, "", "!", year)))
         .when(kind == 3, F.concat(F.lit("AKIA"), F.upper(F.substring(b64, 1, 16)))).when(kind == 4, F.concat(F.lit("ghp_"), F.substring(b64, 1, 36)))
     )
     plain = (
         F.when(kind == 5, F.substring(hexes, 1, 40)).when(kind == 6, digits).when(kind == 7, name)
         .when(kind == 8, F.concat(F.substring(hexes, 1, 8), F.lit("-"), F.substring(hexes, 9, 4), F.lit("-"), F.substring(hexes, 13, 4), F.lit("-"), F.substring(hexes, 17, 4), F.lit("-"), F.substring(hexes, 21, 12)))
+        .when(kind == 15, F.when(h(26) % 3 == 0, pick(27, *WORDS)).when(h(26) % 3 == 1, F.concat(pick(27, *WORDS), pick(28, ".", "_", ""), pick(29, *WORDS), pick(30, "", "()", ",")))
+              .otherwise(pick(31, "required", "optional", "changeme", "<password>", "${PASSWORD}", "********", "xxxxxxxx", "undefined", "os.environ", "string,", "process.env.TOKEN", "get_token()", "null,", "important", "needed", "redacted", "<secret>")))
+        .when(kind == 16, F.concat(pick(32, *WORDS), pick(33, "", ".", "_"), pick(34, *WORDS, "12", "7")))
         .when(kind == 9, F.concat(F.lit("your_"), pick(8, *WORDS), F.lit("_"), pick(9, "token", "key", "secret", "password"), F.lit("_"), (h(10) % 100).cast("string"), F.lit("_here")))
     )
     telling = F.concat(pick(11, "token", "secret", "api_key", "password", "access key", "auth", "client_secret", "private"), pick(12, " = \"", "=", ": ", ": \"", " = '", " "))
     other = F.concat(pick(13, "commit", "sha256", "uuid", "order", "the", "and", "path", "file", "checksum", "see", "phone", "id"), pick(12, " = \"", "=", ": ", " ", " ", " "))
     made = spark.range(n).withColumns({"b": b64, "s": size})
-    before = F.when(kind < 5, telling).when(kind == 9, telling).otherwise(other)
+    assigned = F.concat(pick(11, "token", "secret", "api_key", "password", "pwd", "auth", "client_secret", "db_password"), pick(35, " = \"", "=", ": ", ": \"", " = '", " := ", " is "))
+    user = F.concat(pick(36, "://", "https://", "postgres://", " ", ""), pick(37, *WORDS), F.lit(":"))
+    before = F.when(kind < 5, telling).when(kind == 9, telling).when(kind.between(10, 13) | (kind == 15), assigned).when(kind == 14, user)
+    before = before.when(kind == 16, F.concat(pick(38, "mailto", "email", "e-mail", "contact", "from", "cc"), F.lit(":"))).otherwise(other)
     path = F.when(h(15) % 7 == 0, pick(16, "tests/data", "docs/example", "spec/mock")).otherwise(pick(17, "src0", "app/main", "conf/prod", "web"))
-    label = ((kind < 5) & ~((h(15) % 7 == 0) & (h(18) % 3 == 0))).cast("double")  # some findings under test paths were labelled harmless
+    label = (((kind < 5) | kind.between(10, 14)) & ~((h(15) % 7 == 0) & (h(18) % 3 == 0))).cast("double")  # some findings under test paths were labelled harmless
     return made.select(F.coalesce(secret, plain).alias("candidate"), before.alias("before"), path.alias("path"), label.alias("label"))
 
 
@@ -95,21 +115,25 @@ def train(findings: DataFrame, trees: int = 20, depth: int = 7, seed: int = 11)
     return RandomForestClassifier(numTrees=trees, maxDepth=depth, seed=seed, minInstancesPerNode=3).fit(rows)
 
 
-def _places(text: str, pattern: str) -> Column:
-    """array of (candidate, at) of every match of ``pattern``, ``at`` being its 1-based place in the text."""
+def _places(text: str, pattern: str, group: int = 0) -> Column:
+    """array of (candidate, at) of every match of ``pattern``, ``at`` being its 1-based place in the text.  A ``group`` stands at the
+    end of its match."""
     found = F.regexp_extract_all(text, F.lit(pattern), F.lit(0))
     gaps = F.split(text, pattern)  # gap i stands before match i
     steps = F.zip_with(found, F.slice(gaps, F.lit(1), F.size(found)), lambda m, g: F.length(g) + F.length(m))
     ends = F.aggregate(steps, F.array(F.lit(0)), lambda all_, n: F.concat(all_, F.array(F.element_at(all_, -1) + n)))
-    return F.transform(found, lambda m, i: F.struct(m.alias("candidate"), (F.get(ends, i + 1) - F.length(m) + 1).alias("at")))
+    values = F.regexp_extract_all(text, F.lit(pattern), F.lit(group))
+    return F.transform(values, lambda m, i: F.struct(m.alias("candidate"), (F.get(ends, i + 1) - F.length(m) + 1).alias("at")))
 
 
 def candidates(docs: DataFrame, text: str = "text", key: str = "doc_id", path: str | None = "source") -> DataFrame:
     """(row (number of the text's row), key, candidate, at (1-based place), before, path) of every occurrence."""
     source = F.col(f"`{path}`").cast("string") if path else F.lit(None).cast("string")
     some = docs.select(F.monotonically_increasing_id().alias("row"), F.col(f"`{key}`").alias(key), F.col(f"`{text}`").alias("_t"), source.alias("path"))
-    some = some.where(F.col("_t").rlike(CANDIDATE))
-    listed = some.withColumn("_c", F.filter(_places("_t", CANDIDATE), lambda c: c["candidate"].rlike("[0-9]")))
+    none = F.array().cast("array<struct<candidate:string,at:int>>")
+    of = lambda pattern, group: F.when(F.col("_t").rlike(pattern), _places("_t", pattern, group)).otherwise(none)
+    wide = F.filter(of(CANDIDATE, 0), lambda c: c["candidate"].rlike("[0-9]"))
+    listed = some.withColumn("_c", F.array_distinct(F.concat(wide, of(ASSIGNED, 1), of(USERINFO, 1))))
     each = listed.withColumn("_c", F.explode("_c")).select("row", key, "_t", "path", F.col("_c.candidate").alias("candidate"), F.col("_c.at").alias("at"))
     start = F.greatest(F.lit(1), F.col("at") - 40)
     return each.select("row", key, "candidate", F.col("at").cast("long").alias("at"), F.substring(F.col("_t"), start, F.col("at") - start).alias("before"), "path")
@@ -136,5 +160,8 @@ def redacted(docs: DataFrame, text: str = "text", key: str = "doc_id", path: str
     """``docs`` with every kept finding in ``text`` replaced by ``mark``; other columns and rows stay."""
     found = scan(docs, text, key, path).groupBy(F.col(key).alias("_k")).agg(F.array_sort(F.collect_set("candidate"), lambda a, b: F.length(b) - F.length(a)).alias("_found"))
     joined = docs.join(found, docs[f"`{key}`"] == found["_k"], "left")
-    clean = F.aggregate(F.coalesce("_found", F.array().cast("array<string>")), F.col(f"`{text}`"), lambda t, c: F.replace(t, c, F.lit(mark)))
+    # a short value is replaced where it stands alone, not inside other words
+    alone = lambda c: F.concat(F.lit(r"(?<![\p{L}\p{N}])\Q"), F.replace(c, F.lit("\\E"), F.lit("\\E\\\\E\\Q")), F.lit(r"\E(?![\p{L}\p{N}])"))
+    put = lambda t, c: F.when(F.length(c) >= 16, F.replace(t, c, F.lit(mark))).otherwise(F.regexp_replace(t, alone(c), F.lit(mark)))
+    clean = F.aggregate(F.coalesce("_found", F.array().cast("array<string>")), F.col(f"`{text}`"), put)
     return joined.select(*[clean.alias(text) if c == text else docs[f"`{c}`"] for c in docs.columns])

@@ -124,6 +124,14 @@ def test_every_occurrence_of_a_secret_is_judged(spark):
     assert {(r["candidate"], r["at"]) for r in secrets.candidates(d.where("doc_id = 2")).collect()} == {(key, 8)}
 
 
+def test_short_and_odd_secrets(spark):
+    texts = ['password = "hunter2024!" x', "pwd=P@ssw0rd.2024, next", "see postgres://bob:kX9p2Lq@db.host/x", "secret: qWzRtPlKm end", "password: required", "the token is important here", "mailto:some.name@example.com", "author: Johnson", "banana bread"]
+    d = docs(spark, texts)
+    assert {(r["doc_id"], r["candidate"]) for r in secrets.scan(d).collect()} == {(0, "hunter2024!"), (1, "P@ssw0rd.2024"), (2, "kX9p2Lq"), (3, "qWzRtPlKm")}
+    clean = {r["doc_id"]: r["text"] for r in secrets.redacted(d).collect()}
+    assert clean[0] == 'password = "<secret>" x' and clean[1] == "pwd=<secret>, next" and clean[2] == "see postgres://bob:<secret>@db.host/x" and [clean[i] for i in range(4, 9)] == texts[4:]
+
+
 def test_forest_on_findings_it_has_not_seen(spark):
     from pyspark.ml.feature import VectorAssembler
     from pyspark.sql import functions as F
