@@ -5,9 +5,10 @@ position the tokens at these offsets are hashed and the others ignored, so a cha
 hide a passage.  Test items give a table of seeds; the hashes of every position of every training text are joined to
 it.  Each hit names a diagonal (text position less item position), and along it the item is compared token by token.
 A text is contaminated by an item if the tokens found, over all its diagonals, are at least ``min_overlap`` of the
-item, or one diagonal alone holds ``max(long_run, 0.3 * item)`` of them.
+item, or one diagonal alone holds ``max(long_run, 0.3 * item)`` of them or a run of ``RUN`` without a gap, however long the item.
 
-Items shorter than the longest mask are also seeded whole, so that any item of one token or more can be found.
+Items shorter than the longest mask are also seeded whole, each by the mask of its own length only, so that any item of one
+token or more can be found.
 Null and empty texts and items without tokens match nothing.  Repeated rows of a text or item count once each way.
 DataFrame functions only.  The seeds are broadcast after their number was checked; past the bound they are joined
 by a shuffle of (id, position, seed) and the arrays are fetched again for the hits.
@@ -23,6 +24,8 @@ from .common import bounded
 #: Offsets of the tokens each mask looks at.
 MASKS = ((0, 1, 2, 4, 7, 9, 10), (0, 1, 3, 6, 8, 9, 10), (0, 1, 2, 6, 7, 8, 9))
 SPAN = 11
+#: Tokens in a row that are a copied passage of an item of any length.
+RUN = 13
 
 
 def token_hashes(text: Column) -> Column:
@@ -50,7 +53,10 @@ def find_leaks(docs: DataFrame, bench: DataFrame, text: str = "text", key: str =
     items = bench.select(F.col(f"`{item_key}`").alias("_i"), token_hashes(F.col(f"`{item_text}`")).alias("g")).where(F.size("g") > 0).distinct()
     short = sorted(r[0] for r in items.where(F.size("g") < SPAN).select(F.size("g")).distinct().collect())  # at most SPAN - 1 lengths
     masks = [*MASKS, *[tuple(range(n)) for n in short]]
-    seeds = _windows(items, "g", masks).select("seed", "_i", "g", F.col("pos").alias("at"))
+    long_, whole = items.where(F.size("g") >= SPAN - 1), items.where(F.size("g") < SPAN)
+    made = F.array(*[F.when(F.size("g") == n, F.xxhash64(F.lit(len(MASKS) + i), *[F.get("g", F.lit(o)) for o in range(n)])) for i, n in enumerate(short)])
+    own = whole.withColumn("pos", F.lit(0)).withColumn("seed", F.explode(made.cast("array<bigint>"))).where("seed is not null")
+    seeds = _windows(long_, "g", list(MASKS)).unionByName(own).select("seed", "_i", "g", F.col("pos").alias("at"))
     side, few = bounded(seeds, seed_limit // SPAN)
     if few:
         hits = _windows(d, "h", masks).join(side, "seed").select("_d", "_i", "h", "g", (F.col("pos") - F.col("at")).alias("diag"))
@@ -60,11 +66,18 @@ def find_leaks(docs: DataFrame, bench: DataFrame, text: str = "text", key: str =
         hits = lines.join(d, "_d").join(items, "_i").select("_d", "_i", "h", "g", "diag")
     same = F.filter(F.sequence(F.lit(0), F.size("g") - 1), lambda j: F.get("h", F.col("diag") + j) == F.get("g", j))
     lines = hits.select("_d", "_i", "diag", F.size("g").alias("n"), same.alias("same")).groupBy("_d", "_i", "diag").agg(F.count(F.lit(1)).alias("hits"), F.first("n").alias("n"), F.first("same").alias("same"))
+    blank = F.struct(F.lit(-2).alias("last"), F.lit(0).alias("run"), F.lit(0).alias("best"))
+
+    def longer(a, j):
+        run = F.when(j == a["last"] + 1, a["run"] + 1).otherwise(F.lit(1))
+        return F.struct(j.alias("last"), run.alias("run"), F.greatest(a["best"], run).alias("best"))
+
+    lines = lines.withColumn("run", F.aggregate("same", blank, longer, lambda a: a["best"]))
     pairs = lines.groupBy("_d", "_i").agg(
-        F.sum("hits").alias("n_hits"), F.max("n").alias("item_tokens"), F.max(F.size("same")).alias("best"), F.size(F.array_distinct(F.flatten(F.collect_list("same")))).alias("n_matched")
+        F.sum("hits").alias("n_hits"), F.max("n").alias("item_tokens"), F.max(F.size("same")).alias("best"), F.max("run").alias("run"), F.size(F.array_distinct(F.flatten(F.collect_list("same")))).alias("n_matched")
     )
     out = pairs.withColumn("overlap", F.col("n_matched") / F.col("item_tokens"))
-    out = out.where((F.col("overlap") >= min_overlap) | (F.col("best") >= F.greatest(F.lit(float(long_run)), 0.3 * F.col("item_tokens"))))
+    out = out.where((F.col("overlap") >= min_overlap) | (F.col("run") >= RUN) | (F.col("best") >= F.greatest(F.lit(float(long_run)), 0.3 * F.col("item_tokens"))))
     return out.select(F.col("_d").alias(key), F.col("_i").alias(item_key), "n_hits", "n_matched", "item_tokens", "overlap")
 
 

@@ -89,6 +89,19 @@ def test_leaks_survive_single_changes(spark):
     assert {r["doc_id"] for r in decontaminate.decontaminated(d, bench).collect()} == {0, 1, 2}
 
 
+def test_excerpts_of_long_items(spark):
+    long_ = [f"u{i}" for i in range(1000)]
+    item = [f"v{i}" for i in range(40)]
+    common = [f"w{i}" for i in range(20)]
+    texts = ["a " + " ".join(long_[400:459]) + " b", "a " + " ".join(item[5:24]) + " b", "a " + " ".join(item[5:15]) + " b"]
+    texts.append(" x ".join(f"y{i} {w} z{i}" for i, w in enumerate(common[:14])))  # 14 of 20 tokens, none beside another
+    bench = spark.createDataFrame([(1, " ".join(long_)), (2, " ".join(item)), (3, "single"), (4, " ".join(common))], "item_id long, text string")
+    d = docs(spark, [*texts, "a single word"])
+    want = {(0, 1), (1, 2), (4, 3)}
+    assert {(r["doc_id"], r["item_id"]) for r in decontaminate.find_leaks(d, bench).collect()} == want
+    assert {(r["doc_id"], r["item_id"]) for r in decontaminate.find_leaks(d, bench, seed_limit=11).collect()} == want
+
+
 def test_urls(spark):
     urls = [None, "", "no scheme", "http://X.COM", "http://x.com/", "http://m.net/es/a", "http://net/fr/", "https://www.example.com/en/1?x=://y", "http://a.example.com/en/", "http://spam-farm.org/", "http://a.casino.org/x", "http://example.org/#/es/"]
     d = spark.createDataFrame([(i, u) for i, u in enumerate(urls)], "page_id long, url string")
