@@ -156,8 +156,9 @@ class Units:
             total = w[:, -1].copy()
             w /= total[:, None]
             mass[:, end] = total
-            if n > 30 and total.min() < 1e-200:  # only ratios matter
-                mass[:, end - k : end + 1] /= total[:, None]
+            if total.min() < 1e-200:  # only ratios matter; other units stay as they are
+                small = np.flatnonzero(total < 1e-200)
+                mass[small, end - k : end + 1] /= total[small, None]
         there = piece != 0
         counts = np.zeros((m, n + 1), np.int64)
         counts[:, 1:] = there.sum(axis=2)
@@ -266,9 +267,12 @@ class Way:
         row = batch.row[unit]
         texts = len(bound)
         self.begin = np.searchsorted(row, np.arange(texts + 1))
-        total = np.concatenate([[0.0], np.cumsum(batch.log[edge])])
-        self.logp = total[self.begin[1:]] - total[self.begin[:-1]]
-        lead = total[:-1] - total[self.begin[:-1]][row]  # log-probability of the steps before
+        log = batch.log[edge]
+        self.logp, lead = np.zeros(texts), np.zeros(len(row))  # lead: log-probability of the steps before
+        for t in np.flatnonzero(self.begin[1:] > self.begin[:-1]):  # sums by text, so that no text reaches another
+            a, b = self.begin[t], self.begin[t + 1]
+            total = np.cumsum(log[a:b])
+            self.logp[t], lead[a + 1 : b] = total[-1], total[:-1]
         self.lead, self.row = lead, row
         self.side = np.full(len(row), -np.inf)
         # a Gumbel number made from 52 bits is below 37: after NEAR no branch can beat one that reaches NEAR + 37

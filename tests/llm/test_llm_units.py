@@ -195,6 +195,17 @@ def test_samples_do_not_depend_on_the_batch():
     assert drawn((0, 1, 2)) == alone == drawn((2, 0, 1))
 
 
+def test_rare_characters_do_not_underflow_or_reach_other_texts():
+    units = sampled_pieces.Units(MODEL, 1.0)
+    texts = ["\U0001d400" * 20 + "hello", "plain words after it"]
+    batch = sampled_pieces.Batch(units, texts)
+    assert np.isfinite(batch.cum).all()
+    ways, valid, kappa = sampled_pieces.sample(batch, np.array([3, 4], np.uint64), 2)
+    assert all(np.isfinite(w.logp).all() for w in ways) and np.array(valid)[1].all() and np.isfinite(kappa).all()
+    alone, _, one = sampled_pieces.sample(sampled_pieces.Batch(units, texts[1:]), np.array([4], np.uint64), 2)
+    assert [w.logp[1] for w in ways] == [w.logp[0] for w in alone] and kappa[1] == one[0]
+
+
 def test_encoding_equals_the_library_on_whole_texts():
     rnd, coder = random.Random(8), sampled_pieces.Encoder(MODEL)
     texts = ["", " ", "\n", "a\n\nb", "  x", *["".join(rnd.choice("ab de\n\t▁é日🎉<>0") for _ in range(rnd.randint(0, 30))) for _ in range(800)]]
