@@ -5,8 +5,8 @@ inside links, the same for the block before and the block after, whether it is a
 (article or main part; menu, header, footer, sidebar, notice, advert, form, comments).  A decision tree trained on a
 small labelled table (``labelled_blocks``: pages made by rule, block by block with labels) says which blocks are kept.
 
-Null and empty pages give an empty text.  Scripts, styles, comments of the markup and the head are no text.  Unclosed
-elements, stray ends and quotes are tolerated.  A page of any length is read whole; each repeated row is judged on its own.
+Null and empty pages give an empty text.  Scripts, styles, titles and comments of the markup are no text; the head needs no
+end, since nothing else in it has text.  Unclosed elements, stray ends and quotes are tolerated.  A page of any length is read whole; each repeated row is judged on its own.
 """
 
 from __future__ import annotations
@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 from .common import arrow_rows
 
 MARKUP = re.compile(
-    r"<!--.*?(?:-->|\Z)|<(script|style|noscript|template|title|svg|textarea|select|iframe|object|head)\b[^>]*+>.*?(?:</\1\s*>|\Z)"
+    r"<!--.*?(?:-->|\Z)|<svg\b(?:[^>\"'/]++|\"[^\"]*+\"|'[^']*+'|/(?!>))*+/>|<(script|style|noscript|template|title|svg|textarea|select|iframe|object)\b[^>]*+>.*?(?:</\1\s*>|\Z)"
     r"|<(/?)([a-zA-Z][a-zA-Z0-9:-]*+)((?:[^>\"']++|\"[^\"]*+\"|'[^']*+')*+)>|<(/?)([a-zA-Z][a-zA-Z0-9:-]*+)([^>]*+)>|<[!?][^>]*+>",
     re.S | re.I,
 )
@@ -45,7 +45,10 @@ BY_WORD = {
 }
 BAD = (MENU, EDGE, SIDE, AD, FORM, TALK)
 ATTRIBUTE = re.compile(r"(?:class|id|role)\s*=\s*(\"[^\"]*\"|'[^']*'|[^\s>]+)", re.I)
-HIDDEN = re.compile(r"\bhidden\b|display\s*:\s*none|aria-hidden\s*=\s*[\"']?true", re.I)
+HIDDEN = re.compile(r"display\s*:\s*none|aria-hidden\s*=\s*[\"']?\s*true\b", re.I)
+VALUE = re.compile(r"=\s*(?:\"[^\"]*\"|'[^']*'|[^\s>]+)")
+#: The bare attribute, looked for after all values were taken out.
+HIDDEN_NAME = re.compile(r"(?:^|[\s/])hidden(?=[\s/]|$)", re.I)
 FEATURES = 15
 
 
@@ -56,7 +59,7 @@ def kinds_of(tag: str, attributes: str) -> frozenset:
     for value in ATTRIBUTE.findall(attributes):
         named = {BY_WORD[w] for w in re.findall("[a-z]+", value.lower()) if w in BY_WORD}
         kinds |= named - {GOOD} if len(named) > 1 else named  # the navigation of the main part is no main part
-    if attributes and HIDDEN.search(attributes):
+    if attributes and (HIDDEN.search(attributes) or HIDDEN_NAME.search(VALUE.sub(" ", attributes))):
         kinds.add(SIDE)
     if tag in ("html", "body"):
         kinds.clear()

@@ -77,6 +77,17 @@ def test_html_keeps_the_article_only():
     assert html_text.main_text("<p>" + "word " * 60 + "</p><ul><li><a href=x>a link</a></li></ul>") == ("word " * 60).strip()
 
 
+def test_html_keeps_text_that_only_looks_hidden():
+    words = "These are several words of the main text of this page, and more of them."
+    for attributes in ('style="overflow:hidden"', 'class="overflow-hidden"', 'aria-hidden="false"', "data-hidden=hidden"):
+        assert html_text.SIDE not in html_text.kinds_of("div", f" {attributes}"), attributes
+    for attributes in ("hidden", 'hidden=""', 'class="x" hidden', "aria-hidden=true", 'style="display: none"'):
+        assert html_text.SIDE in html_text.kinds_of("div", f" {attributes}"), attributes
+    page = f"<html><head><title>T</title><script>'<p>no</p>'</script><body><article><p>{words}</p></article></body></html>"
+    assert html_text.main_text(page) == words
+    assert html_text.main_text(f'<article><p><svg width="1/2" x=">"/>{words}</p><p><svg><path d="x"/><text>no</text></svg>{words}</p></article>') == f"{words}\n{words}"
+
+
 def test_html_tree_on_pages_it_has_not_seen():
     x, y = html_text.labelled_blocks(html_text.labelled_pages(60, 99))
     tree = html_text.default_tree()
