@@ -304,13 +304,33 @@ for _name in workloads.BENCH_QUERIES:
 _BENCH_GROUPS = {
     "host_max_8": ("user_id < 8 AND pos BETWEEN 0 AND 39", "user_id, pos // 5"), "host_avg_all": ("pos BETWEEN 0 AND 59", "user_id, pos // 10"), "stationary": ("pos BETWEEN 40 AND 200", "user_id"),
 }
+def _high_reading_right(got, rows, eps=0.02) -> bool:
+    """Every row is a raw reading within the bound that can be above 150, once, and no reading surely above 150 is missing."""
+    low, high = F.col("t") - F.abs("t") * eps * (1 + 1e-6), F.col("t") + F.abs("t") * eps * (1 + 1e-6)
+    truth = rows.where("user_id = 8").select("pos", F.col("v").alias("t"), F.lit(True).alias("there"))
+    counted = got.groupBy("pos").agg(F.count(F.lit(1)).alias("k"), F.first("v").alias("v"))
+    right = F.when(F.col("k").isNull(), low <= 150).otherwise(F.col("there") & (F.col("k") == 1) & _within(F.col("v"), F.col("t"), eps) & (F.col("v") > 150) & (high > 150))
+    return counted.join(truth, "pos", "full").where(~F.coalesce(right, F.lit(False))).limit(1).count() == 0
+
+
+def _active_right(got, rows, eps=0.02) -> bool:
+    """Every user's and bucket's count is between the readings surely above 20 and those that can be above 20."""
+    wide = F.abs("v") * eps * (1 + 1e-6)
+    truth = rows.groupBy("user_id", F.expr("pos div 10").alias("bucket")).agg(F.sum((F.col("v") - wide > 20).cast("long")).alias("lo"), F.sum((F.col("v") + wide > 20).cast("long")).alias("hi"))
+    counted = got.groupBy("user_id", "bucket").agg(F.count(F.lit(1)).alias("k"), F.first("count_v").alias("n"))
+    n = F.coalesce("n", F.lit(0.0))
+    right = (F.coalesce("k", F.lit(1)) == 1) & (n >= F.col("lo") - 1e-6) & (n <= F.col("hi") + 1e-6)
+    return counted.join(truth, ["user_id", "bucket"], "full").where(~F.coalesce(right, F.lit(False))).limit(1).count() == 0
+
+
 for _name in workloads.BENCH_QUERIES:
 
     def _dual_bench(s, d, n=_name):
         got = workloads.dual_bench(s, d, n)
         keys = [c for c in ("user_id", "bucket") if c in got.columns]
         if n in ("high_reading", "avg_daily_active"):
-            return true_row(s, got.count() >= 0)
+            right = _high_reading_right if n == "high_reading" else _active_right
+            return true_row(s, right(got, workloads.rows_of(s, d, "user_value")))
         value = next(c for c in got.columns if c.startswith(("max_", "avg_"))) if n != "low_latest" else "v"
         rows = workloads.rows_of(s, d, "user_value")
         if n == "low_latest":

@@ -94,3 +94,13 @@ def test_edges(spark):
     got = {(r["tag"], r["pos"]): r["v"] for r in decompress(compress(odd, spec)).collect()}
     assert len(got) == 6 and got["a", 2] == 0.0 and got["a", 0] is None and abs(got["a", 3] + 5) <= 0.0501 and got[None, 0] is not None
     assert ErrorBound.abs(1).kind == "abs"
+
+
+@pytest.mark.parametrize("name", ["high_reading", "avg_daily_active"])
+def test_dual_answers_with_lost_or_wrong_rows_do_not_pass(name, spark, sf, monkeypatch):
+    run, dual = registry.QUERIES[f"dual_{name}"], registry.workloads.dual_bench
+    assert run(spark, sf).first()["ok"]
+    value = "v" if name == "high_reading" else "count_v"
+    for spoil in (lambda got: got.limit(0), lambda got: got.withColumn(value, got[value] * 1.5 + 1)):
+        monkeypatch.setattr(registry.workloads, "dual_bench", lambda s, d, n, spoil=spoil: spoil(dual(s, d, n)))
+        assert not run(spark, sf).first()["ok"]
