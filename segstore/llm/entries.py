@@ -45,11 +45,11 @@ def op9_nn_descent(spark, sf_dir):
 
 
 def op10_sentencepiece_sampling(spark, sf_dir):
-    made = sampled_pieces.segment(table(spark, sf_dir, "documents"), emit_ids=False)
+    made = sampled_pieces.segment(table(spark, sf_dir, "documents"))
     one = lambda i, f: F.get("samples", F.lit(i))[f]
     return made.select(
         "doc_id", "n_pieces", "round_trip", F.size("samples").alias("n_samples"),
-        *[one(i, f).alias(f"{f}_{i + 1}") for i in range(sampled_pieces.SAMPLES) for f in ("n_pieces", "log_prob", "inclusion", "digest")],
+        *[one(i, f).alias(f"{f}_{i + 1}") for i in range(sampled_pieces.SAMPLES) for f in ("n_pieces", "log_prob", "inclusion", "ids")],
     )
 
 

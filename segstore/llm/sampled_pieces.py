@@ -26,6 +26,7 @@ from itertools import chain
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -34,8 +35,9 @@ from .pieces import SPACE, default_model, vocabulary
 from .token_counts import UNITS, Counter, merged
 
 ALPHA, SAMPLES = 1.0, 2
-#: Characters that one round of the search handles together.
-TOGETHER = 3_300_000
+#: Characters that one round of the search handles together, and edges of the lattices of known units that a worker keeps:
+#: both bound its memory, no result depends on them.
+TOGETHER, KEPT_EDGES = 400_000, 4_000_000
 #: Log-probability of a way's beginning down to which branches are looked at first; see ``Way``.
 NEAR = -80.0
 _GOLD, _M1, _M2 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
@@ -101,10 +103,12 @@ class Units:
             raise ValueError("two pieces have one hash")
         self.weights = np.array([self.weight[names[i]] for i in order])
         self.ids = np.array([self.id[names[i]] for i in order], np.int32)
+        # a piece is looked up under the first bits of its hash; few slots hold two pieces or more
         bits = 20
-        self.shift, self.slot = np.uint64(64 - bits), np.zeros((1 << bits) + 1, np.int32)
-        self.slot[:] = np.searchsorted(self.hashes, np.arange((1 << bits) + 1, dtype=np.float64) * 2.0 ** (64 - bits))
-        self.deep = int(np.diff(self.slot).max())
+        self.shift = np.uint64(64 - bits)
+        edges = np.searchsorted(self.hashes, np.arange((1 << bits) + 1, dtype=np.float64) * 2.0 ** (64 - bits))
+        self.slot, held = np.minimum(edges[:-1], len(names) - 1).astype(np.int32), np.diff(edges)
+        self.crowded, self.deep = held > 1, int(held.max())
 
     @staticmethod
     def hash_of(piece: str) -> int:
@@ -115,66 +119,77 @@ class Units:
 
     def find(self, h: np.ndarray) -> np.ndarray:
         """Place of each hash among the pieces, -1 where there is none."""
-        at = self.slot[h >> self.shift]
-        out = np.full(h.shape, -1, np.int32)
-        last = len(self.hashes) - 1
-        for step in range(self.deep):
-            near = np.minimum(at + step, last)
-            hit = self.hashes[near] == h
-            out[hit] = near[hit]
+        where = h >> self.shift
+        at = self.slot[where]
+        hit = self.hashes[at] == h
+        out = np.where(hit, at, np.int32(-1))
+        rest = np.nonzero(self.crowded[where] & ~hit)
+        if len(rest[0]):
+            last = len(self.hashes) - 1
+            for step in range(1, self.deep):
+                near = np.minimum(at[rest] + step, last)
+                good = self.hashes[near] == h[rest]
+                out[tuple(x[good] for x in rest)] = near[good]
         return out
 
     def build(self, units: list[str]) -> tuple[np.ndarray, ...]:
-        """Lattices of units of one length: (edges into each node, cumulated probabilities, starts, pieces).
+        """Lattices of units of one length: (edges into each node, cumulated probabilities, characters, pieces).
 
-        Node e of a unit is its first e characters.  The edges into a node have their start, their piece (-n for a character
-        of n bytes that the vocabulary lacks) and their probability given the node, cumulated."""
+        Node e of a unit is its first e characters.  The edges into a node have the characters of their piece, the piece (-n for a
+        character of n bytes that the vocabulary lacks) and their probability given the node, cumulated."""
         m, n = len(units), len(units[0])
         span = min(self.longest, n)
-        chars = np.frombuffer("".join(units).encode("utf-32-le", "surrogatepass"), np.uint32).reshape(m, n).astype(np.uint64)
-        weight, piece = np.zeros((m, n, span)), np.zeros((m, n, span), np.int32)  # last axis: longest piece first
+        chars = np.frombuffer("".join(units).encode("utf-32-le", "surrogatepass"), np.uint32).reshape(m, n).T.astype(np.uint64)
+        # by (end, place, unit): the longest piece first, units side by side
+        weight, piece = np.zeros((n, span, m)), np.zeros((n, span, m), np.int32)
         with np.errstate(over="ignore"):
-            h = np.zeros((m, n), np.uint64)
+            h = np.zeros((n, m), np.uint64)
             for size in range(1, span + 1):
-                h = (h[:, : n - size + 1] if size > 1 else h) * _GOLD + chars[:, size - 1 :] + np.uint64(1)
+                h = (h[: n - size + 1] if size > 1 else h) * _GOLD + chars[size - 1 :] + np.uint64(1)
                 at = self.find(h * _M1)
                 ok = at >= 0
-                weight[:, size - 1 :, span - size] = np.where(ok, self.weights[at], 0.0)
-                piece[:, size - 1 :, span - size] = self.ids[at]
+                weight[size - 1 :, span - size] = self.weights[at] * ok
+                piece[size - 1 :, span - size] = self.ids[at] * ok
                 if size == 1 and not ok.all():
                     c = chars[~ok]
                     size_of = 1 + (c > 0x7F).astype(np.int32) + (c > 0x7FF) + (c > 0xFFFF)
-                    weight[:, :, span - 1][~ok] = self.lost ** size_of.astype(float)
-                    piece[:, :, span - 1][~ok] = -size_of
-        mass = np.zeros((m, n + 1))
-        mass[:, 0] = 1.0
+                    weight[:, span - 1][~ok] = self.lost ** size_of.astype(float)
+                    piece[:, span - 1][~ok] = -size_of
+        mass = np.zeros((n + 1, m))
+        mass[0] = 1.0
         for end in range(1, n + 1):
             k = min(span, end)
-            w = weight[:, end - 1, span - k :]
-            w *= mass[:, end - k : end]
-            np.cumsum(w, axis=1, out=w)
-            total = w[:, -1].copy()
-            w /= total[:, None]
-            mass[:, end] = total
+            w = weight[end - 1, span - k :]
+            w *= mass[end - k : end]
+            for j in range(1, k):
+                w[j] += w[j - 1]
+            total = w[-1].copy()
+            w /= total
+            mass[end] = total
             if total.min() < 1e-200:  # only ratios matter; other units stay as they are
                 small = np.flatnonzero(total < 1e-200)
-                mass[small, end - k : end + 1] /= total[small, None]
-        there = piece != 0
+                mass[end - k : end + 1, small] /= total[small]
+        there = np.ascontiguousarray((piece != 0).transpose(2, 0, 1))
         counts = np.zeros((m, n + 1), np.int64)
         counts[:, 1:] = there.sum(axis=2)
-        who, end, j = np.nonzero(there)
-        cum = weight[who, end, j]
-        last = np.append((who[1:] != who[:-1]) | (end[1:] != end[:-1]), True)
-        cum[last] = 1.0
-        return counts.ravel(), cum, (end + 1 - (span - j)).astype(np.int32), piece[who, end, j]
+        at = np.flatnonzero(there)
+        who, place = at // (n * span), at % (n * span)
+        where = place * m + who
+        cum, j = weight.ravel()[where], place % span
+        ends = np.cumsum(counts.ravel())
+        cum[ends[counts.ravel() > 0] - 1] = 1.0
+        return counts.ravel(), cum, (span - j).astype(np.uint16), piece.ravel()[where]
 
 
 class Encoder:
-    """Best-merge identifiers of units, each distinct unit of a batch once: the library encodes words behind one mark (it adds the
-    mark itself), our own merges the rest (words after line ends, runs of marks)."""
+    """Best-merge identifiers of units: the library encodes words behind one mark (it adds the mark itself), our own merges the
+    rest (words after line ends, runs of marks)."""
 
     def __init__(self, path: str):
         self.lib, self.rank, self.vocab = library(path), Counter(path).rank, vocabulary(path)
+        self.name = [p for p, *_ in self.vocab.pieces]
+        self.raw = {i: b for b, i in self.vocab.byte_id.items()}
+        self.begins = np.array([p.startswith(SPACE) for p in self.name], bool)
 
     def _own(self, unit: str) -> list[int]:
         ids, byte = self.vocab.id, self.vocab.byte_id
@@ -185,47 +200,151 @@ class Encoder:
         made = iter(self.lib.encode([w[1:] for w in words], num_threads=1))
         return [next(made) if len(u) > 1 and u[0] == SPACE and u[1] != SPACE else self._own(u) for u in units]
 
+    def marked(self, ids: list[int]) -> str:
+        """The characters that pieces stand for, marks and all; runs of byte pieces are read as UTF-8."""
+        name, raw = self.name, self.raw
+        if raw.keys().isdisjoint(ids):
+            return "".join([name[i] for i in ids])
+        return b"".join(bytes([raw[i]]) if i in raw else name[i].encode("utf-8", "surrogatepass") for i in ids).decode("utf-8", "replace")
+
     def measure(self, units: list[str]) -> tuple[np.ndarray, np.ndarray]:
         """(number of pieces, whether they decode to the unit again) of every unit.  A text's pieces are those of its units, and
-        its decoding is theirs in a row, so it comes back if all of them do and no mark stood in it."""
-        ids = self.encode(units)
-        back = self.lib.decode(ids)
-        # decoding drops one leading mark and shows the others as spaces
-        ok = [b == (u[1:] if u[0] == SPACE else u).replace(SPACE, " ") for b, u in zip(back, units, strict=True)]
-        return np.fromiter(map(len, ids), np.int64, len(ids)), np.array(ok, bool)
+        its decoding is theirs in a row, so it comes back if all of them do and no mark stood in it.
+
+        Words behind one mark are encoded as one text, which no piece crosses from word to word; what starts with a mark is the
+        first piece of the next word."""
+        word = np.array([len(u) > 1 and u[0] == SPACE and u[1] != SPACE for u in units], bool)
+        count, fine = np.zeros(len(units), np.int64), np.ones(len(units), bool)
+        for i in np.flatnonzero(~word):
+            ids = self._own(units[i])
+            count[i], fine[i] = len(ids), self.marked(ids) == units[i]
+        at = np.flatnonzero(word)
+        for a in range(0, len(at), 20_000):
+            some = at[a : a + 20_000]
+            text = "".join([units[i] for i in some])
+            ids = self.lib.encode(text[1:].replace(SPACE, " "), num_threads=1)
+            begins = np.flatnonzero(self.begins[ids])
+            if len(begins) == len(some):
+                count[some] = np.diff(np.append(begins, len(ids)))
+                if self.marked(ids) == text:
+                    continue
+            for i, one in zip(some, self.encode([units[i] for i in some]), strict=True):
+                count[i], fine[i] = len(one), self.marked(one) == units[i]
+        return count, fine
+
+
+def _runs(start: np.ndarray, length: np.ndarray) -> np.ndarray:
+    """start[0], start[0] + 1, ... of length[0] numbers, then those of the next run."""
+    ends = np.cumsum(length)
+    return np.arange(ends[-1] if len(ends) else 0) + np.repeat(start - (ends - length), length)
+
+
+class Lattices:
+    """The lattices of distinct units, nodes of units and edges of nodes laid end to end, and what the encoder says of them.
+
+    Units met before are not built again.  Past ``KEPT_EDGES`` edges those used once are forgotten before the next texts, and all if
+    that leaves more than half."""
+
+    #: Of each edge: cumulated probability given its node, characters of its piece, the piece.
+    FIELDS = (("cum", np.float64), ("size", np.uint16), ("piece", np.int32))
+
+    def __init__(self, units: Units, coder: Encoder | None = None, kept: int = KEPT_EDGES):
+        self.units, self.coder, self.kept = units, coder, kept
+        self.forget()
+
+    def forget(self, keep: np.ndarray | None = None) -> None:
+        """Only the types ``keep`` (ascending) stay, in new arrays: batches made before hold the old ones."""
+        held, room, names = getattr(self, "held", None), self.kept // 16 + 2, getattr(self, "names", [])
+        self.held = {name: np.empty(self.kept + (1 << 18), kind) for name, kind in self.FIELDS}  # pages not written to take no memory
+        self.held |= {"first": np.zeros(8 * room, np.int64), "base": np.zeros(room, np.int64), "count": np.zeros(room, np.int32), "fine": np.ones(room, bool), "uses": np.zeros(room, np.int32)}
+        self.names: list[str] = []
+        self.edges = self.nodes = 0
+        if keep is not None and len(keep):
+            base, first = held["base"], held["first"]
+            lengths = base[keep + 1] - base[keep]
+            node = _runs(base[keep], lengths)
+            counts = first[node + 1] - first[node]
+            edge = _runs(first[base[keep]], first[base[keep + 1]] - first[base[keep]])
+            for name, _ in self.FIELDS:
+                self._put(name, 0, held[name][edge])
+            self._put("first", 1, np.cumsum(counts)), self._put("base", 1, np.cumsum(lengths))
+            self._put("count", 0, held["count"][keep]), self._put("fine", 0, held["fine"][keep])
+            self.names, self.edges, self.nodes = [names[i] for i in keep], len(edge), len(node)
+        self.types = dict(zip(self.names, range(len(self.names)), strict=True))
+
+    def _put(self, name: str, at: int, values: np.ndarray) -> None:
+        old = self.held[name]
+        if at + len(values) > len(old):
+            new = np.empty(max(at + len(values), 2 * len(old)), old.dtype)
+            new[:at] = old[:at]
+            self.held[name] = old = new
+        old[at : at + len(values)] = values
+
+    def add(self, new: list[str]) -> None:
+        by_size: dict[int, list[str]] = {}
+        for u in new:
+            by_size.setdefault(len(u), []).append(u)
+        for size, us in sorted(by_size.items()):
+            some = max(1, 300_000 // (size * min(size, self.units.longest)))
+            for a in range(0, len(us), some):
+                part = us[a : a + some]
+                counts, *made = self.units.build(part)
+                for (name, _), values in zip(self.FIELDS, made, strict=True):
+                    self._put(name, self.edges, values)
+                self._put("first", self.nodes + 1, self.edges + np.cumsum(counts))
+                n = len(self.types)
+                self._put("base", n + 1, self.nodes + (size + 1) * np.arange(1, len(part) + 1))
+                if self.coder is not None:
+                    count, fine = self.coder.measure(part)
+                    self._put("count", n, count), self._put("fine", n, fine)
+                self._put("uses", n, np.zeros(len(part), np.int32))
+                self.types |= zip(part, range(n, n + len(part)), strict=True)
+                self.names += part
+                self.edges, self.nodes = self.edges + len(made[0]), self.nodes + len(counts)
+
+    def types_of(self, flat: list[str]) -> np.ndarray:
+        if self.edges > self.kept:
+            keep = np.flatnonzero(self.held["uses"][: len(self.names)] > 1)
+            base, first = self.held["base"], self.held["first"]
+            left = int((first[base[keep + 1]] - first[base[keep]]).sum())
+            self.forget(keep if 2 * left <= self.kept else None)
+        types = self.types
+        new = [u for u in dict.fromkeys(flat) if u not in types]
+        if new:
+            self.add(new)
+        found = np.fromiter(map(types.__getitem__, flat), np.int64, len(flat))
+        if len(found):
+            used = np.bincount(found)
+            self.held["uses"][: len(used)] += used
+        return found
+
+
+@lru_cache(maxsize=1)
+def known_lattices(path: str, alpha: float) -> Lattices:
+    """Those of this worker process: they outlive a task, and no result depends on them."""
+    return Lattices(Units(path, alpha), Encoder(path))
 
 
 class Batch:
-    """The lattices of several texts laid end to end: units of texts, nodes of units, edges of nodes."""
+    """Several texts over shared lattices: units of texts, nodes of units, edges of nodes."""
 
-    def __init__(self, units: Units, texts: list[str]):
+    def __init__(self, lattices: Lattices | Units, texts: list[str]):
+        if isinstance(lattices, Units):
+            lattices = Lattices(lattices)
         split = [units_of(t) for t in texts]
-        flat = list(chain.from_iterable(split))
-        by_size: dict[int, list[str]] = {}
-        for u in set(flat):
-            by_size.setdefault(len(u), []).append(u)
-        types: dict[str, int] = {}
-        nodes, parts = [], []
-        for size, us in sorted(by_size.items()):
-            some = max(1, 400_000 // (size * min(size, units.longest)))
-            for a in range(0, len(us), some):
-                parts.append(units.build(us[a : a + some]))
-            for u in us:
-                types[u] = len(types)
-            nodes += [size + 1] * len(us)
-        z = [np.empty(0, np.int64), np.empty(0), np.empty(0, np.int32), np.empty(0, np.int32)]
-        counts, self.cum, self.start, self.piece = (np.concatenate(x) for x in zip(*(parts or [z]), strict=True))
+        self.flat = flat = list(chain.from_iterable(split))
         sizes = np.array([len(us) for us in split], np.int64)
         self.row = np.repeat(np.arange(len(texts)), sizes)  # text of each unit
-        self.types = list(types)
         self.own = np.arange(len(flat)) - np.repeat(np.cumsum(sizes) - sizes, sizes)  # number of each unit in its text
-        self.type = np.fromiter(map(types.__getitem__, flat), np.int64, len(flat))
-        self.base = np.concatenate([[0], np.cumsum(np.array(nodes, np.int64))]).astype(np.int64)  # first node of each type
-        self.first = np.concatenate([[0], np.cumsum(counts)]).astype(np.int64)  # first edge of each node
-        before = np.concatenate([[0.0], self.cum[:-1]])[: len(self.cum)]
-        before[self.first[:-1][counts > 0]] = 0.0
-        self.prob = self.cum - before
-        self.log = np.log(np.maximum(self.prob, 1e-300))
+        self.type = lattices.types_of(flat)
+        held = lattices.held
+        self.cum, self.size, self.piece = (held[name] for name, _ in lattices.FIELDS)
+        self.base, self.first = held["base"], held["first"]  # first node of each type, first edge of each node
+        self.count, self.fine = held["count"], held["fine"]
+
+    def prob(self, edge: np.ndarray, node: np.ndarray) -> np.ndarray:
+        """Probability of edges given the nodes they lead into."""
+        return self.cum[edge] - np.where(edge > self.first[node], self.cum[edge - 1], 0.0)
 
     def draw(self, unit: np.ndarray, node: np.ndarray, seed: np.ndarray, salt: int):
         """Ways from ``node`` (of ``unit``, ascending) back to the unit's start: step arrays (unit, node, edge), in the order
@@ -244,7 +363,7 @@ class Batch:
                 miss = miss[self.cum[edge[miss]] < u[miss]]
             steps.append((live, where, edge))
             counts[1:][live] += 1
-            at = self.start[edge]
+            at = at - self.size[edge]
             go = np.flatnonzero(at > 0)
             live, at, step = live[go], at[go], step + 1
         offset = np.cumsum(counts)
@@ -267,7 +386,8 @@ class Way:
         row = batch.row[unit]
         texts = len(bound)
         self.begin = np.searchsorted(row, np.arange(texts + 1))
-        log = batch.log[edge]
+        self.prob = batch.prob(edge, node)
+        log = np.log(np.maximum(self.prob, 1e-300))
         self.logp, lead = np.zeros(texts), np.zeros(len(row))  # lead: log-probability of the steps before
         for t in np.flatnonzero(self.begin[1:] > self.begin[:-1]):  # sums by text, so that no text reaches another
             a, b = self.begin[t], self.begin[t + 1]
@@ -286,7 +406,7 @@ class Way:
             self._branch(batch, np.flatnonzero(some[row] & (lead < NEAR)), bound, seed, salt, fixed)
 
     def _branch(self, batch, at, bound, seed, salt, fixed) -> None:
-        row, node, q = self.row[at], self.node[at], batch.prob[self.edge[at]]
+        row, node, q = self.row[at], self.node[at], self.prob[at]
         many = batch.first[node + 1] - batch.first[node] > 1
         if fixed is not None:  # steps shared with the way this one left: their branches are open there
             many &= at >= fixed[row]
@@ -336,7 +456,8 @@ def sample(batch: Batch, seeds: np.ndarray, k: int) -> tuple[list[Way], np.ndarr
             unit, node, edge = int(w.unit[i]), int(w.node[i]), int(w.edge[i])
             taken = used.setdefault((int(r), (unit, node, w.edge[w.begin[r] : i].tobytes())), {"edges": [edge]})["edges"]
             lo, hi = int(batch.first[node]), int(batch.first[node + 1])
-            p = batch.prob[lo:hi].copy()
+            here = batch.prob(np.arange(lo, hi), np.full(hi - lo, node))
+            p = here.copy()
             p[[t - lo for t in taken]] = 0.0
             c = np.cumsum(p)
             u = float(uniforms(seed[r : r + 1], np.array([(1 << 61) + 2 * turn]))[0]) * c[-1]
@@ -346,13 +467,13 @@ def sample(batch: Batch, seeds: np.ndarray, k: int) -> tuple[list[Way], np.ndarr
             taken.append(new)
             left = float(c[-1] - p[new - lo])
             w.side[i] = -np.inf
-            if left > 0 and len(taken) < int((batch.prob[lo:hi] > 0).sum()):  # the branch stays open for what is left of it
+            if left > 0 and len(taken) < int((here > 0).sum()):  # the branch stays open for what is left of it
                 e = -math.log(float(uniforms(seed[r : r + 1], np.array([(1 << 61) + 2 * turn + 1]))[0]))
                 w.side[i] = -np.logaddexp(-top[r], math.log(e) - (w.lead[i] + math.log(left)))
             a, b = int(w.begin[r]), int(w.begin[r + 1])
             parts_u.append(np.append(w.unit[a:i], unit)), parts_n.append(np.append(w.node[a:i], node)), parts_e.append(np.append(w.edge[a:i], new))
             fixed[r] = i - a + 1
-            spare[int(r)] = (unit, int(batch.start[new]))
+            spare[int(r)] = (unit, node - int(batch.base[batch.type[unit]]) - int(batch.size[new]))
             del b
         # down to the leaf: the rest of the branching unit, then all later units
         unit_end = np.searchsorted(batch.row, np.arange(texts), side="right")
@@ -367,7 +488,7 @@ def sample(batch: Batch, seeds: np.ndarray, k: int) -> tuple[list[Way], np.ndarr
         fixed_rows = np.repeat(np.array(list(spare), np.int64), [len(x) for x in parts_u]) if parts_u else z
         hu, hn, he = (np.concatenate(x) if x else z for x in (parts_u, parts_n, parts_e))
         rows = np.concatenate([fixed_rows, batch.row[fu]])
-        order = np.lexsort((np.concatenate([np.zeros(len(hu)), np.ones(len(fu))]), rows))  # stable inside both parts
+        order = np.argsort(rows, kind="stable")  # the shared beginning of a text before its new steps
         unit, node, edge = (np.concatenate(x)[order] for x in ((hu, fu), (hn, fn), (he, fe)))
         counted = np.searchsorted(rows[order], np.arange(texts))
         ways.append(Way(batch, unit, node, edge, np.where(ok, top, 0.0), seed, turn, fixed=counted + fixed))
@@ -399,54 +520,69 @@ def ids_of(batch: Batch, way: Way, r: int, texts_units: dict | None = None, byte
     return ids
 
 
+def laid_out(batch: Batch, way: Way, byte: dict[int, int]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(pieces of each text, offsets, identifiers) of one way of all texts, in text order."""
+    unit = way.unit
+    cut = np.flatnonzero(np.append(True, unit[1:] != unit[:-1])) if len(unit) else np.empty(0, np.int64)
+    ends = np.append(cut[1:], len(unit))
+    turned = np.repeat(cut + ends - 1, ends - cut) - np.arange(len(unit))  # a unit's steps run from its end to its start
+    piece = batch.piece[way.edge[turned]]
+    sizes = np.where(piece < 0, -piece, 1).astype(np.int64)
+    after = np.concatenate([[0], np.cumsum(sizes)])
+    ids = piece
+    if len(piece) and piece.min() < 0:
+        ids = np.repeat(piece, sizes)
+        for i in np.flatnonzero(piece < 0):  # characters that the vocabulary lacks
+            u, node = int(unit[turned[i]]), int(way.node[turned[i]])
+            c = batch.flat[u][node - int(batch.base[batch.type[u]]) - 1]
+            ids[after[i] : after[i + 1]] = [byte[b] for b in c.encode("utf-8")]
+    offsets = after[way.begin]
+    return np.diff(offsets), offsets, ids
+
+
 def segment(docs: DataFrame, text: str = "text", key: str = "doc_id", k: int = SAMPLES, alpha: float = ALPHA, model: str | None = None, emit_ids: bool = True) -> DataFrame:
-    """(key, n_pieces, round_trip, samples) for every row of ``docs``: samples is an array of structs n_pieces, log_prob,
-    inclusion, digest and ids (null unless ``emit_ids``), in the order drawn."""
+    """(key, n_pieces, round_trip, samples) for every row of ``docs``: samples is an array of at most ``k`` structs n_pieces, log_prob,
+    inclusion and ids (the segmentation; null unless ``emit_ids``), in the order drawn."""
     path = model or default_model()
-    arrow_rows(docs.sparkSession)
+    arrow_rows(docs.sparkSession, 500)
     rows = docs.select(F.col(f"`{key}`"), F.xxhash64(F.col(f"`{key}`")).alias("_s"), F.coalesce(F.col(f"`{text}`"), F.lit("")).alias("_t"))
-    kind = pa.struct([("n_pieces", pa.int32()), ("log_prob", pa.float64()), ("inclusion", pa.float64()), ("digest", pa.int64()), ("ids", pa.list_(pa.int32()))])
+    kind = pa.struct([("n_pieces", pa.int32()), ("log_prob", pa.float64()), ("inclusion", pa.float64()), ("ids", pa.list_(pa.int32()))])
 
-    def some(units, coder, keys, seeds, texts):
-        batch = Batch(units, texts)
+    def some(lattices, keys, seeds, texts):
+        batch = Batch(lattices, texts)
         ways, valid, kappa = sample(batch, seeds, k)
-        flat = None
-        made: list[list] = [[] for _ in texts]
-        for w, good in zip(ways, valid, strict=True):
-            piece = batch.piece[w.edge].astype(np.int64)
-            sizes = np.concatenate([[0], np.cumsum(np.where(piece < 0, -piece, 1))])
-            n = sizes[w.begin[1:]] - sizes[w.begin[:-1]]
-            with np.errstate(over="ignore"):
-                place = (np.arange(len(piece)) - w.begin[:-1][w.row]).astype(np.uint64)
-                h = np.concatenate([[np.uint64(0)], np.cumsum(_mix(piece.astype(np.uint64) + place * _GOLD))])
-                digest = (h[w.begin[1:]] - h[w.begin[:-1]]).view(np.int64)
-            with np.errstate(over="ignore"):
-                score = np.where(np.isfinite(kappa), -np.expm1(-np.exp(np.minimum(700.0, w.logp - kappa))), 1.0)
-            for r in np.flatnonzero(good):
-                ids = None
-                if emit_ids:
-                    if flat is None:
-                        flat = [u for t in texts for u in UNITS.findall(SPACE + t.replace(" ", SPACE) if t else "")]
-                    ids = ids_of(batch, w, int(r), byte=units.byte, unit_text=flat)
-                made[r].append({"n_pieces": int(n[r]), "log_prob": float(w.logp[r]), "inclusion": float(score[r]), "digest": int(digest[r]), "ids": ids})
-        count, fine = coder.measure(batch.types)
-        n_pieces = np.bincount(batch.row, weights=count[batch.type], minlength=len(texts)).astype(np.int64)
-        bad = np.bincount(batch.row, weights=~fine[batch.type], minlength=len(texts))
+        n, offsets, ids = zip(*(laid_out(batch, w, lattices.units.byte) for w in ways), strict=True)
+        order = (np.arange(len(texts))[:, None] + len(texts) * np.arange(k)[None, :])[valid.T]  # text by text, in the order drawn
+        log_p = np.stack([w.logp for w in ways])
+        with np.errstate(over="ignore", invalid="ignore"):
+            score = np.where(np.isfinite(kappa), -np.expm1(-np.exp(np.minimum(700.0, log_p - kappa))), 1.0)
+        lists = None
+        if emit_ids:
+            shift = np.cumsum([0, *map(len, ids)])
+            ends = np.concatenate([[0], *(o[1:] + s for o, s in zip(offsets, shift, strict=False))])
+            lists = pa.ListArray.from_arrays(pa.array(ends.astype(np.int32)), pa.array(np.concatenate(ids))).take(pa.array(order))
+        else:
+            lists = pa.nulls(len(order), pa.list_(pa.int32()))
+        parts = [pa.array(np.concatenate(n).astype(np.int32)[order]), pa.array(log_p.ravel()[order]), pa.array(score.ravel()[order]), lists]
+        made = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(valid.sum(axis=0))]).astype(np.int32)), pa.StructArray.from_arrays(parts, fields=list(kind)))
+        n_pieces = np.bincount(batch.row, weights=batch.count[batch.type], minlength=len(texts)).astype(np.int64)
+        bad = np.bincount(batch.row, weights=~batch.fine[batch.type], minlength=len(texts))
         same = [not x and SPACE not in t for x, t in zip(bad.tolist(), texts, strict=True)]
-        return pa.RecordBatch.from_arrays([keys, pa.array(n_pieces), pa.array(same), pa.array(made, pa.list_(kind))], names=[key, "n_pieces", "round_trip", "samples"])
+        return pa.RecordBatch.from_arrays([keys, pa.array(n_pieces), pa.array(same), made], names=[key, "n_pieces", "round_trip", "samples"])
 
     def run(batches):
-        units, coder = Units(path, alpha), Encoder(path)
+        lattices = known_lattices(path, alpha)
         for batch in batches:
-            texts, seeds = batch.column(2).to_pylist(), batch.column(1).to_numpy().view(np.uint64)
+            seeds, column = batch.column(1).to_numpy().view(np.uint64), batch.column(2)
+            sizes = pc.binary_length(column).to_numpy()
             a = 0
-            while a < len(texts):
-                b, size = a, 0
-                while b < len(texts) and (b == a or size + len(texts[b]) <= TOGETHER):
-                    size += len(texts[b])
+            while a < len(sizes):  # by bytes: a batch of long texts is never held as Python strings at once
+                b, size = a + 1, sizes[a]
+                while b < len(sizes) and size + sizes[b] <= TOGETHER:
+                    size += sizes[b]
                     b += 1
-                yield some(units, coder, batch.column(0).slice(a, b - a), seeds[a:b], texts[a:b])
+                yield some(lattices, batch.column(0).slice(a, b - a), seeds[a:b], column.slice(a, b - a).to_pylist())
                 a = b
 
     kind_sql = rows.schema[0].dataType.simpleString()
-    return rows.mapInArrow(run, f"`{key}` {kind_sql}, n_pieces bigint, round_trip boolean, samples array<struct<n_pieces:int,log_prob:double,inclusion:double,digest:bigint,ids:array<int>>>")
+    return rows.mapInArrow(run, f"`{key}` {kind_sql}, n_pieces bigint, round_trip boolean, samples array<struct<n_pieces:int,log_prob:double,inclusion:double,ids:array<int>>>")
