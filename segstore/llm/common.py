@@ -26,11 +26,14 @@ def arrow_rows(spark: SparkSession, rows: int = ARROW_ROWS) -> None:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors share: ``spark.checkpoint.dir``, or a temporary one where it is unset (tests)."""
+    """The folder all executors share: ``spark.checkpoint.dir``, or a temporary one where it is unset and all
+    runs on this machine (tests)."""
     base = spark.conf.get("spark.checkpoint.dir", None)
     if base is None:
         base = spark.sparkContext.getCheckpointDir()
     if base is None:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
         base = tempfile.mkdtemp(prefix="segstore-")
         spark.sparkContext.setCheckpointDir(base)
     return base.rstrip("/")
@@ -132,4 +135,6 @@ def components(stages: Stages, edges: DataFrame, a: str = "a", b: str = "b") ->
         if done:
             break
     stages.drop(both)
-    return lab.select(F.col("u").alias("id"), F.col("c").alias("component"))
+    out = lab.select(F.col("u").alias("id"), F.col("c").alias("component"))
+    out._staged_at = getattr(lab, "_staged_at", None)
+    return out

@@ -256,3 +256,21 @@ def identify(docs: DataFrame, text: str = "text", lang: str = "lang", key: str =
 
     kind = rows.schema[0].dataType.simpleString()
     return rows.mapInArrow(run, f"`{key}` {kind}, held_out boolean, lang_pred string, score double")
+
+
+def in_known_language(docs: DataFrame, least: float, text: str = "text", lang: str = "lang", key: str = "doc_id", per_lang: int = PER_LANG) -> DataFrame:
+    """The rows of ``docs``, with all columns, whose text has a language of a share of at least ``least``; no exchange."""
+    spark = docs.sparkSession
+    model = train(training_rows(docs, text, lang, key, per_lang))
+    if model is None:
+        return docs.limit(0)
+    arrow_rows(spark)
+    shared, at = spark.sparkContext.broadcast(model), docs.columns.index(text)  # its size is bounded by the training sample
+
+    def run(batches):
+        labeller = Labeller(shared.value)
+        for batch in batches:
+            got = labeller.shares(batch.column(at).to_pylist())
+            yield batch.filter(pa.array([label != "und" and score >= least for label, score in got], pa.bool_()))
+
+    return docs.mapInArrow(run, docs.schema)

@@ -11,13 +11,16 @@ Large keys.  Texts with equal sets are one class from the start.  Under each key
 pivot only: at first the class that meets the most others under all keys (copies meet their original more often than each
 other), later one that is not yet in another's component, by a hash that differs from key to key.  Confirmed links are joined to
 components, and keys whose classes are all in one component are done.  What is left after the pivot rounds is compared without
-a limit: the signatures of all classes of different components under a key, block against block; a pair that meets under
-several keys is looked at under the first only.  A pair is skipped only if both are already in one component, so the components
-are those of all links within the distance.
-
-Null and empty texts, and texts without words, have an empty set, link with nothing and are kept.  Texts under five
-words are one shingle.  Repeated rows form one class.  The order of rows never matters: the least id stands for a
-component.
+a limit, in two steps.  Block against block, signatures of classes of different components show which classes have a
+partner within the distance at all; only these get their full sets, and in their blocks every such pair is
+confirmed on them.  A pair that meets under several keys is looked at under the first only.  Out of a block come links that connect
+what all its links connect, at most one for each class, so nothing grows with the number of pairs.  A pair is skipped
+only if both are already in one component, so the components are those of all links within the distance.
+
+Every row is a document of its own: rows that share a doc_id, or have none, are told apart by an internal number.  Null and empty
+texts, and texts without words, have an empty set, link with nothing and are kept.  Texts under five words are one
+shingle.  Repeated rows form one class.  A component's id is the least doc_id of its rows (null if none has one), and a row
+is kept if its doc_id is that.  The order of rows never matters, and extra columns are not read.
 """
 
 from __future__ import annotations
@@ -93,22 +96,22 @@ def signature(low: np.ndarray) -> np.ndarray:
 
 
 def sketch(docs: DataFrame, text: str = "text", key: str = "doc_id", words: int = WORDS) -> DataFrame:
-    """(id, n_shingles, set_hash, sig); the last two null for an empty set."""
+    """(row, id, n_shingles, set_hash, sig); the last two null for an empty set.  To be written before it is read twice."""
     arrow_rows(docs.sparkSession)
-    picked = docs.select(F.col(f"`{key}`").cast("long").alias("id"), F.col(f"`{text}`").cast("binary").alias("t"))
+    picked = docs.select(F.monotonically_increasing_id().alias("row"), F.col(f"`{key}`").cast("long").alias("id"), F.col(f"`{text}`").cast("binary").alias("t"))
 
     def run(batches):
         known = _Hashes()
         for batch in batches:
             n, sets, sigs = [], [], []
-            for t in batch.column(1):
+            for t in batch.column(2):
                 s = shingle_set(t.as_py(), known, words)
                 n.append(len(s))
                 sets.append(xxhash.xxh3_128_digest(s.tobytes()) if len(s) else None)
                 sigs.append(signature(minima(s)) if len(s) else None)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(sets, pa.binary()), pa.array(sigs, pa.list_(pa.int64()))], names=["id", "n_shingles", "set_hash", "sig"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(n, pa.int64()), pa.array(sets, pa.binary()), pa.array(sigs, pa.list_(pa.int64()))], names=["row", "id", "n_shingles", "set_hash", "sig"])
 
-    return picked.mapInArrow(run, "id bigint, n_shingles bigint, set_hash binary, sig array<bigint>")
+    return picked.mapInArrow(run, "row bigint, id bigint, n_shingles bigint, set_hash binary, sig array<bigint>")
 
 
 def filed_under(classes: DataFrame) -> DataFrame:
@@ -126,47 +129,115 @@ def _lanes(column) -> np.ndarray:
     return flat.view("<u2").reshape(len(column), -1)
 
 
-def near_pairs(rows: DataFrame, block: int = 1024) -> DataFrame:
-    """(a, b), once each: classes of different components that meet under a key, with sizes that allow the similarity and a
-    distance of at most ``DISTANCE``.  ``rows`` is (k, ij, rep, c, n, sig).  A key of more than ``block`` rows is dealt to several
-    blocks, and every two blocks meet in a task of their own."""
+def dealt(rows: DataFrame, block: int) -> DataFrame:
+    """``rows`` (k, rep, ...) with lo, hi and mine: a key of more than ``block`` rows is dealt to several parts by hash, and every
+    two parts meet in a group of their own."""
     size = rows.groupBy("k").agg(F.count(F.lit(1)).alias("m"))
-    dealt = rows.join(size, "k").withColumn("b", F.expr(f"m div {block} + 1").cast("int"))
-    dealt = dealt.withColumn("mine", F.pmod(F.xxhash64("rep", F.lit(3)), F.col("b")).cast("int"))
-    each = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("b") - 1)))
-    each = each.select("k", F.least("mine", "other").alias("lo"), F.greatest("mine", "other").alias("hi"), "mine", "ij", "rep", "c", "n", "sig")
+    each = rows.join(size, "k").withColumn("b", F.expr(f"m div {block} + 1").cast("int")).drop("m")
+    each = each.withColumn("mine", F.pmod(F.xxhash64("rep", F.lit(3)), F.col("b")).cast("int"))
+    each = each.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("b") - 1)))
+    return each.withColumns({"lo": F.least("mine", "other"), "hi": F.greatest("mine", "other")}).drop("b", "other")
+
+
+def _candidates(g: pa.RecordBatch, at: dict[str, int]):
+    """Strips (left, right, pairs) of one group: rows of ``g`` and a matrix of those that meet here first, are of different
+    components and have sizes and a distance that allow the similarity."""
+    lo, hi, ij = (g.column(at[c])[0].as_py() for c in ("lo", "hi", "ij"))
+    mine, rep, c, n = (g.column(at[x]).to_numpy() for x in ("mine", "rep", "c", "n"))
+    if c.min() == c.max():
+        return
+    sig = _lanes(g.column(at["sig"]))
+    left, right = np.flatnonzero(mine == lo), np.flatnonzero(mine == hi)
+    chunk, lane = divmod(ij, CHUNK)
+    for start in range(0, len(left), 64):
+        x = left[start : start + 64]
+        far = sig[x][:, None, :] != sig[right][None, :, :]
+        ok = (c[x][:, None] != c[right][None, :]) & (far.sum(axis=2) <= DISTANCE)
+        ok &= 100 * np.minimum(n[x][:, None], n[right][None, :]) >= PERCENT * np.maximum(n[x][:, None], n[right][None, :])
+        ok &= rep[x][:, None] < rep[right][None, :] if lo == hi else rep[x][:, None] != rep[right][None, :]
+        i, j = np.nonzero(ok)
+        if len(i):
+            parts = far[i, j].reshape(len(i), -1, CHUNK)
+            first = (parts.sum(axis=2) <= 1).argmax(axis=1)
+            good = (first == chunk) & (parts[np.arange(len(i)), first].argmax(axis=1) == lane)
+            ok[i[~good], j[~good]] = False
+            if good.any():
+                yield x, right, ok
+
+
+_GROUP = ("k", "lo", "hi", "mine", "ij", "rep", "c", "n", "sig")
+
+
+def near_members(rows: DataFrame, block: int = 512) -> DataFrame:
+    """(k, lo, hi, mine, ij, rep, c, n, sig) of the rows (k, ij, rep, c, n, sig) that have a pair to confirm in their group."""
+    each = dealt(rows, block).select(*_GROUP).repartition("k", "lo", "hi").sortWithinPartitions("k", "lo", "hi")
+    at = {c: i for i, c in enumerate(_GROUP)}
+
+    def run(batches):
+        for g in sorted_groups(batches, 3):
+            with_pair = np.zeros(g.num_rows, bool)
+            for x, right, ok in _candidates(g, at):
+                with_pair[x[ok.any(axis=1)]] = True
+                with_pair[right[ok.any(axis=0)]] = True
+            if with_pair.any():
+                yield g.filter(pa.array(with_pair))
+
+    return each.mapInArrow(run, each.schema)
+
+
+def _common(sets: list[np.ndarray], x: np.ndarray, right: np.ndarray) -> np.ndarray:
+    """Sizes of the intersections of sets ``x`` with sets ``right``, by lists of the members that hold each shingle."""
+    values = np.concatenate([sets[j] for j in right])
+    owner = np.repeat(np.arange(len(right)), [len(sets[j]) for j in right])
+    order = np.argsort(values, kind="stable")
+    values, owner = values[order], owner[order]
+    out = np.zeros((len(x), len(right)), np.int64)
+    for row, i in enumerate(x):
+        a, b = np.searchsorted(values, sets[i], "left"), np.searchsorted(values, sets[i], "right")
+        length = b - a
+        ends = np.cumsum(length)
+        if len(ends) and ends[-1]:
+            out[row] = np.bincount(owner[np.arange(ends[-1]) + np.repeat(a - (ends - length), length)], minlength=len(right))
+    return out
+
+
+def links_of_blocks(members: DataFrame, texts: DataFrame, words: int = WORDS, percent: int = PERCENT) -> DataFrame:
+    """(a, b): links that connect what all links inside each group of ``members`` connect; ``texts`` is (id, t)."""
+    each = members.join(texts.select(F.col("id").alias("rep"), "t"), "rep").select(*_GROUP, "t")
     each = each.repartition("k", "lo", "hi").sortWithinPartitions("k", "lo", "hi")
+    at = {c: i for i, c in enumerate(_GROUP)}
 
     def run(batches):
-        out_a, out_b = [], []
+        known = _Hashes()
         for g in sorted_groups(batches, 3):
-            lo, hi, ij = g.column(1)[0].as_py(), g.column(2)[0].as_py(), g.column(4)[0].as_py()
-            mine, rep, c, n = (g.column(i).to_numpy() for i in (3, 5, 6, 7))
-            sig = _lanes(g.column(8))
-            left, right = np.flatnonzero(mine == lo), np.flatnonzero(mine == hi)
-            for at in range(0, len(left), 64):
-                x = left[at : at + 64]
-                far = sig[x][:, None, :] != sig[right][None, :, :]
-                ok = (c[x][:, None] != c[right][None, :]) & (far.sum(axis=2) <= DISTANCE)
-                ok &= 100 * np.minimum(n[x][:, None], n[right][None, :]) >= PERCENT * np.maximum(n[x][:, None], n[right][None, :])
-                ok &= rep[x][:, None] < rep[right][None, :] if lo == hi else rep[x][:, None] != rep[right][None, :]
-                i, j = np.nonzero(ok)
-                if len(i):
-                    parts = far[i, j].reshape(len(i), -1, CHUNK)
-                    first = (parts.sum(axis=2) <= 1).argmax(axis=1)
-                    where = first * CHUNK + parts[np.arange(len(i)), first].argmax(axis=1)
-                    good = where == ij
-                    a, b = rep[x][i[good]], rep[right][j[good]]
-                    out_a.append(np.minimum(a, b)), out_b.append(np.maximum(a, b))
-            if len(out_a) > 1000:
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(out_a)), pa.array(np.concatenate(out_b))], names=["a", "b"])
-                out_a, out_b = [], []
-        if out_a:
-            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(out_a)), pa.array(np.concatenate(out_b))], names=["a", "b"])
+            sets, top = None, np.arange(g.num_rows)
+            a, b = [], []
+            for x, right, ok in _candidates(g, at):
+                if sets is None:
+                    sets, rep = [shingle_set(t.as_py(), known, words) for t in g.column(len(_GROUP))], g.column(at["rep"]).to_numpy()
+                    size = np.array([len(s) for s in sets])
+                rows = x[ok.any(axis=1)]
+                ok = ok[ok.any(axis=1)]
+                common = _common(sets, rows, right)
+                ok &= 100 * common >= percent * (size[rows][:, None] + size[right][None, :] - common)
+                for i, j in zip(*np.nonzero(ok), strict=True):
+                    u, v = _root(top, rows[i]), _root(top, right[j])
+                    if u != v:  # what is connected already needs no further link
+                        top[u] = v
+                        a.append(rep[rows[i]]), b.append(rep[right[j]])
+            if a:
+                yield pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b))], names=["a", "b"])
 
     return each.mapInArrow(run, "a bigint, b bigint")
 
 
+def _root(top: np.ndarray, i: int) -> int:
+    while top[i] != i:
+        top[i] = top[top[i]]
+        i = top[i]
+    return i
+
+
 def within_distance(pairs: DataFrame, about: DataFrame) -> DataFrame:
     """Of ``pairs`` (a, b) those whose sizes and signatures allow the similarity; ``about`` is (rep, n, sig)."""
     x = about.select(F.col("rep").alias("a"), F.col("n").alias("na"), F.col("sig").alias("sa"))
@@ -210,38 +281,39 @@ def _with_pivot(rows: DataFrame, first: bool) -> DataFrame:
     return rows.join(top, "k").select("k", "ij", "rep", "d", "p", "c", "cp")
 
 
-def near_duplicates(docs: DataFrame, text: str = "text", key: str = "doc_id", words: int = WORDS, percent: int = PERCENT, pivot_rounds: int = 3) -> DataFrame:
-    """(key, n_shingles long, component_id, kept) for every row of ``docs``; see the module's text."""
-    spark = docs.sparkSession
-    stages = Stages(spark, "near-dups")
+def labelled(stages: Stages, docs: DataFrame, text: str = "text", key: str = "doc_id", words: int = WORDS, percent: int = PERCENT, pivot_rounds: int = 3) -> DataFrame:
+    """(row, id, n_shingles, c): c is the component's number, the same for all rows of a component and for no others."""
     made = stages.put(sketch(docs, text, key, words))
-    classes = made.where("set_hash is not null").groupBy("set_hash").agg(F.min("id").alias("rep"), F.min_by(F.struct("sig", "n_shingles"), "id").alias("m"))
-    classes = stages.put(classes.select("set_hash", "rep", F.col("m.n_shingles").alias("n"), F.col("m.sig").alias("sig")))
+    classes = made.where("set_hash is not null").groupBy("set_hash").agg(F.min("row").alias("rep"), F.first("sig").alias("sig"), F.first("n_shingles").alias("n"))
+    classes = stages.put(classes)
     filed = filed_under(classes)
     # keys of two classes or more; the others can pair with nothing
     shared = filed.groupBy("k").agg(F.count(F.lit(1)).alias("m")).where("m > 1")
-    met_under = rows = stages.put(filed.join(shared, "k"))
+    met_under = stages.put(filed.join(shared, "k"))
     # how many classes each class meets: what others were copied from meets more than its copies do
-    meets = stages.put(rows.groupBy("rep").agg(F.sum(F.col("m") - 1).alias("d")))
-    ranked = rows.select("k", "ij", "rep").join(meets, "rep")
+    meets = stages.put(met_under.groupBy("rep").agg(F.sum(F.col("m") - 1).alias("d")))
+    ranked = met_under.select("k", "ij", "rep").join(meets, "rep")
     rows = stages.put(_with_pivot(ranked.withColumn("c", F.col("rep")), True))
     stages.drop(met_under)
     about = stages.put(meets.select("rep").join(classes.select("rep", "n", "sig"), "rep"))
-    own = docs.select(F.col(f"`{key}`").cast("long").alias("id"), F.col(f"`{text}`").cast("binary").alias("t"))
-    texts = stages.put(meets.select(F.col("rep").alias("id")).join(own, "id").dropDuplicates(["id"]))
+    numbered = docs.select(F.monotonically_increasing_id().alias("id"), F.col(f"`{text}`").cast("binary").alias("t"))
+    texts = stages.put(meets.select(F.col("rep").alias("id")).join(numbered, "id"))
     links, tested, label = [], [], None
     for turn in range(pivot_rounds + 1):
         if turn < pivot_rounds:
             met = rows.where("rep <> p and c <> cp").select(F.least("p", "rep").alias("a"), F.greatest("p", "rep").alias("b")).distinct()
             pairs = within_distance(met, about)
-        else:
-            pairs = near_pairs(rows.join(about, "rep").select("k", "ij", "rep", "c", "n", "sig"))
-        for before in tested:
-            pairs = pairs.join(before, ["a", "b"], "left_anti")
-        pairs = stages.put(pairs)
-        if pairs.limit(1).count():
+            for before in tested:
+                pairs = pairs.join(before, ["a", "b"], "left_anti")
+            pairs = stages.put(pairs)
             tested.append(pairs)
             links.append(stages.put(confirm(pairs, texts, words, percent)))
+        else:
+            members = stages.put(near_members(rows.join(about, "rep").select("k", "ij", "rep", "c", "n", "sig")))
+            links.append(stages.put(links_of_blocks(members, texts, words, percent)))
+            stages.drop(members)
+        if links[-1].limit(1).count():
+            stages.drop(label)
             label = components(stages, reduce(DataFrame.unionByName, links))
         if turn == pivot_rounds:
             break
@@ -256,11 +328,28 @@ def near_duplicates(docs: DataFrame, text: str = "text", key: str = "doc_id", wo
         rows = nxt
         if rows.limit(1).count() == 0:
             break
+    stages.drop(rows, meets, about, texts, *tested, *links)
     of_class = classes.select("set_hash", "rep")
     if label is not None:
         of_class = of_class.join(label.withColumnRenamed("id", "rep"), "rep", "left").select("set_hash", F.coalesce("component", "rep").alias("c"))
     else:
         of_class = of_class.select("set_hash", F.col("rep").alias("c"))
-    ids = made.select("id", "n_shingles", "set_hash").join(of_class, "set_hash", "left")
-    component = F.coalesce("c", "id")
-    return ids.select(F.col("id").alias(key), "n_shingles", component.alias("component_id"), (component == F.col("id")).alias("kept"))
+    ids = made.select("row", "id", "n_shingles", "set_hash").join(of_class, "set_hash", "left")
+    return ids.select("row", "id", "n_shingles", F.coalesce("c", "row").alias("c"))
+
+
+def near_duplicates(docs: DataFrame, text: str = "text", key: str = "doc_id", words: int = WORDS, percent: int = PERCENT, pivot_rounds: int = 3) -> DataFrame:
+    """(key, n_shingles long, component_id, kept) for every row of ``docs``; see the module's text."""
+    rows = labelled(Stages(docs.sparkSession, "near-dups"), docs, text, key, words, percent, pivot_rounds)
+    least = rows.groupBy("c").agg(F.min("id").alias("component_id"))
+    return rows.join(least, "c").select(F.col("id").alias(key), "n_shingles", "component_id", F.col("id").eqNullSafe(F.col("component_id")).alias("kept"))
+
+
+def deduplicated(docs: DataFrame, text: str = "text", key: str = "doc_id", **how) -> DataFrame:
+    """``docs`` with one row of each component: that of the least doc_id, and of rows that share it the first; all columns stay."""
+    stages = Stages(docs.sparkSession, "near-dups")
+    numbered = stages.put(docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("doc"), F.monotonically_increasing_id().alias("number")))
+    rows = labelled(stages, numbered.select("number", F.col("doc")[text].alias("t"), F.col("doc")[key].alias("k")), "t", "number", **how)
+    best = rows.select(F.col("id").alias("number"), "c").join(numbered.select("number", F.col("doc")[key].alias("k")), "number")
+    best = best.groupBy("c").agg(F.min(F.struct(F.col("k").isNull(), F.col("k"), F.col("number")))["number"].alias("number"))
+    return numbered.join(best.select("number"), "number", "left_semi").select("doc.*")
