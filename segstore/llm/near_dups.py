@@ -168,7 +168,7 @@ def _candidates(g: pa.RecordBatch, at: dict[str, int]):
 _GROUP = ("k", "lo", "hi", "mine", "ij", "rep", "c", "n", "sig")
 
 
-def near_members(rows: DataFrame, block: int = 512) -> DataFrame:
+def near_members(rows: DataFrame, block: int = 2048) -> DataFrame:
     """(k, lo, hi, mine, ij, rep, c, n, sig) of the rows (k, ij, rep, c, n, sig) that have a pair to confirm in their group."""
     each = dealt(rows, block).select(*_GROUP).repartition("k", "lo", "hi").sortWithinPartitions("k", "lo", "hi")
     at = {c: i for i, c in enumerate(_GROUP)}
