@@ -101,7 +101,7 @@ def training_findings(spark: SparkSession, n: int = 4_000) -> DataFrame:
     secret = (
         F.when(kind == 0, F.substring(hexes, 1, 40)).when(kind == 1, F.substring(hexes, 1, 32)).when(kind == 2, F.expr("substring(b, 1, s)"))
         .when(kind == 10, F.concat(pick(21, *WORDS), year, pick(22, "", "!", "#", "$"))).when(kind == 11, F.substring(letters, 1, 8)).when(kind == 12, F.concat(F.initcap(F.translate(pick(23, *WORDS), "aeos", "@3o$")), pick(24, ".", "-", "_", "!"), year))
-        .when(kind == 13, F.expr("substring(b, 1, 8 + s % 8)")).when(kind == 14, F.concat(F.expr("substring(b, 1, 4 + s % 5)"), pick(25, "", "!", year)))
+        .when(kind == 13, F.expr("substring(b, 1, 8 + s % 8)")).when(kind == 14, F.concat(F.expr("substring(b, 1, 4 + s % 5)"), F.when(h(25) % 3 == 2, year).otherwise(pick(25, "", "!"))))
         .when(kind == 17, F.concat(F.lit("-----BEGIN "), pick(40, "RSA ", "EC ", ""), F.lit("PRIVATE KEY-----\n"), b64, F.lit("\n-----END PRIVATE KEY-----")))
         .when(kind == 18, F.concat(F.lit("eyJ"), F.substring(b64, 1, 20), F.lit("."), F.substring(b64, 20, 24), F.lit("."), F.substring(b64, 44, 30)))
         .when(kind == 3, F.concat(F.lit("AKIA"), F.upper(F.substring(b64, 1, 16)))).when(kind == 4, F.concat(F.lit("ghp_"), F.substring(b64, 1, 36)))
