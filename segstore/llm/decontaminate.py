@@ -9,9 +9,10 @@ item, or one diagonal alone holds ``max(long_run, 0.3 * item)`` of them or a run
 
 Items shorter than the longest mask are also seeded whole, each by the mask of its own length only, so that any item of one
 token or more can be found.
-Null and empty texts and items without tokens match nothing.  Repeated rows of a text or item count once each way.
-DataFrame functions only.  The seeds are broadcast after their number was checked; past the bound they are joined
-by a shuffle of (id, position, seed) and the arrays are fetched again for the hits.
+Null and empty texts and items without tokens match nothing.  Rows are told apart by number: every repeated row of a text has
+results of its own, two texts under one key are never mixed, and null keys lose nothing; equal items under one key count once, unequal
+ones apart.  DataFrame functions only.  The seeds are broadcast after their number was checked; past the bound they are joined by a
+shuffle of (row, position, seed) and the arrays are fetched again from a written table, with the same result.
 """
 
 from __future__ import annotations
@@ -19,7 +20,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import bounded
+from .common import Stages, bounded
 
 #: Offsets of the tokens each mask looks at.
 MASKS = ((0, 1, 2, 4, 7, 9, 10), (0, 1, 3, 6, 8, 9, 10), (0, 1, 2, 6, 7, 8, 9))
@@ -49,23 +50,30 @@ def _windows(df: DataFrame, hashes: str, masks: list[tuple[int, ...]]) -> DataFr
 
 def find_leaks(docs: DataFrame, bench: DataFrame, text: str = "text", key: str = "doc_id", item_text: str = "text", item_key: str = "item_id", min_overlap: float = 0.6, long_run: int = 20, seed_limit: int = 2_000_000) -> DataFrame:
     """(key, item_key, n_hits, n_matched, item_tokens, overlap) for every contaminated pair."""
-    d = docs.select(F.col(f"`{key}`").alias("_d"), token_hashes(F.col(f"`{text}`")).alias("h"))
+    d = docs.select(F.monotonically_increasing_id().alias("_r"), F.col(f"`{key}`").alias("_d"), token_hashes(F.col(f"`{text}`")).alias("h"))
+    out = _leaks(d, bench, item_text, item_key, min_overlap, long_run, seed_limit)
+    return out.select(F.col("_d").alias(key), F.col("_i").alias(item_key), "n_hits", "n_matched", "item_tokens", "overlap")
+
+
+def _leaks(d: DataFrame, bench: DataFrame, item_text: str = "text", item_key: str = "item_id", min_overlap: float = 0.6, long_run: int = 20, seed_limit: int = 2_000_000) -> DataFrame:
+    """(_r, _d, _i, measures) from rows (_r, _d, h) of texts."""
     items = bench.select(F.col(f"`{item_key}`").alias("_i"), token_hashes(F.col(f"`{item_text}`")).alias("g")).where(F.size("g") > 0).distinct()
+    items = items.withColumn("_g", F.struct("_i", F.xxhash64("g").alias("x"), F.size("g").alias("n")))  # one text under one key
     short = sorted(r[0] for r in items.where(F.size("g") < SPAN).select(F.size("g")).distinct().collect())  # at most SPAN - 1 lengths
     masks = [*MASKS, *[tuple(range(n)) for n in short]]
     long_, whole = items.where(F.size("g") >= SPAN - 1), items.where(F.size("g") < SPAN)
     made = F.array(*[F.when(F.size("g") == n, F.xxhash64(F.lit(len(MASKS) + i), *[F.get("g", F.lit(o)) for o in range(n)])) for i, n in enumerate(short)])
     own = whole.withColumn("pos", F.lit(0)).withColumn("seed", F.explode(made.cast("array<bigint>"))).where("seed is not null")
-    seeds = _windows(long_, "g", list(MASKS)).unionByName(own).select("seed", "_i", "g", F.col("pos").alias("at"))
+    seeds = _windows(long_, "g", list(MASKS)).unionByName(own).select("seed", "_g", "g", F.col("pos").alias("at"))
     side, few = bounded(seeds, seed_limit // SPAN)
     if few:
-        hits = _windows(d, "h", masks).join(side, "seed").select("_d", "_i", "h", "g", (F.col("pos") - F.col("at")).alias("diag"))
+        hits = _windows(d, "h", masks).join(side, "seed").select("_r", "_d", "_g", "h", "g", (F.col("pos") - F.col("at")).alias("diag"))
     else:
-        met = _windows(d, "h", masks).select("_d", "pos", "seed").join(seeds.drop("g"), "seed")
-        lines = met.select("_d", "_i", (F.col("pos") - F.col("at")).alias("diag"))
-        hits = lines.join(d, "_d").join(items, "_i").select("_d", "_i", "h", "g", "diag")
+        d = Stages(d.sparkSession, "leaks").put(d)  # read twice, so its numbers must stay
+        lines = _windows(d, "h", masks).select("_r", "pos", "seed").join(seeds.drop("g"), "seed").select("_r", "_g", (F.col("pos") - F.col("at")).alias("diag"))
+        hits = lines.join(d, "_r").join(items.select("_g", "g"), "_g").select("_r", "_d", "_g", "h", "g", "diag")
     same = F.filter(F.sequence(F.lit(0), F.size("g") - 1), lambda j: F.get("h", F.col("diag") + j) == F.get("g", j))
-    lines = hits.select("_d", "_i", "diag", F.size("g").alias("n"), same.alias("same")).groupBy("_d", "_i", "diag").agg(F.count(F.lit(1)).alias("hits"), F.first("n").alias("n"), F.first("same").alias("same"))
+    lines = hits.select("_r", "_d", "_g", "diag", F.size("g").alias("n"), same.alias("same")).groupBy("_r", "_d", "_g", "diag").agg(F.count(F.lit(1)).alias("hits"), F.first("n").alias("n"), F.first("same").alias("same"))
     blank = F.struct(F.lit(-2).alias("last"), F.lit(0).alias("run"), F.lit(0).alias("best"))
 
     def longer(a, j):
@@ -73,15 +81,16 @@ def find_leaks(docs: DataFrame, bench: DataFrame, text: str = "text", key: str =
         return F.struct(j.alias("last"), run.alias("run"), F.greatest(a["best"], run).alias("best"))
 
     lines = lines.withColumn("run", F.aggregate("same", blank, longer, lambda a: a["best"]))
-    pairs = lines.groupBy("_d", "_i").agg(
+    pairs = lines.groupBy("_r", "_d", "_g").agg(
         F.sum("hits").alias("n_hits"), F.max("n").alias("item_tokens"), F.max(F.size("same")).alias("best"), F.max("run").alias("run"), F.size(F.array_distinct(F.flatten(F.collect_list("same")))).alias("n_matched")
     )
     out = pairs.withColumn("overlap", F.col("n_matched") / F.col("item_tokens"))
     out = out.where((F.col("overlap") >= min_overlap) | (F.col("run") >= RUN) | (F.col("best") >= F.greatest(F.lit(float(long_run)), 0.3 * F.col("item_tokens"))))
-    return out.select(F.col("_d").alias(key), F.col("_i").alias(item_key), "n_hits", "n_matched", "item_tokens", "overlap")
+    return out.select("_r", "_d", F.col("_g._i").alias("_i"), "n_hits", "n_matched", "item_tokens", "overlap")
 
 
-def decontaminated(docs: DataFrame, bench: DataFrame, key: str = "doc_id", **how) -> DataFrame:
-    """``docs`` without the contaminated texts (rows with a null key stay)."""
-    bad = find_leaks(docs, bench, key=key, **how).select(F.col(key).alias("_bad")).distinct()
-    return docs.join(bad, docs[f"`{key}`"] == bad["_bad"], "left_anti")
+def decontaminated(docs: DataFrame, bench: DataFrame, text: str = "text", **how) -> DataFrame:
+    """``docs`` without the contaminated rows; all columns stay."""
+    numbered = Stages(docs.sparkSession, "leaks").put(docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("doc"), F.monotonically_increasing_id().alias("_r")))
+    bad = _leaks(numbered.select("_r", F.lit(0).alias("_d"), token_hashes(F.col("doc").getField(text)).alias("h")), bench, **how).select("_r").distinct()
+    return numbered.join(bad, "_r", "left_anti").select("doc.*")
