@@ -113,6 +113,15 @@ def numbered(df: DataFrame, by: list[str], order: list[str], out: str, parts: in
     return joined.select(*[ranked[c] for c in df.columns], (ranked["_r"] + offsets["_o"]).cast("long").alias(out))
 
 
+def group_sizes(stages: Stages, rows: DataFrame, key: str, total: int) -> DataFrame:
+    """The rows whose ``key`` (not null) is shared, with m, the number of rows that share it.  Keys of more than a 200th of
+    the ``total`` rows, of which there are fewer than 200, are joined by broadcast, so that no task gets all rows of one."""
+    sizes = stages.put(rows.where(F.col(key).isNotNull()).groupBy(key).agg(F.count(F.lit(1)).alias("m")).where("m > 1"))
+    heavy = F.broadcast(sizes.where(F.col("m") > total / 200))
+    rest = rows.join(heavy.select(key), key, "left_anti").join(sizes, key)
+    return rows.join(heavy, key).unionByName(rest)
+
+
 def components(stages: Stages, edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
     """Connected components of an edge list: (id, component), component = least id that can be reached.
 

@@ -2,11 +2,15 @@
 
 A page is cut into text blocks at block-level tags.  A block is described by its number of words and the share of them
 inside links, the same for the block before and the block after, whether it is a heading, and the kinds of elements it is in
-(article or main part; menu, header, footer, sidebar, notice, advert, form, comments).  A decision tree trained on a
-small labelled table (``labelled_blocks``: pages made by rule, block by block with labels) says which blocks are kept.
+(article or main part; menu, header, footer, sidebar, notice, advert, form, comments), where the page names them.  A decision
+tree trained on a small labelled table (``labelled_blocks``: pages made by rule, block by block with labels) says which
+blocks are kept.  A third of these pages name nothing: there, words and links of a block and its neighbours decide alone.
 
 Null and empty pages give an empty text.  Scripts, styles, titles and comments of the markup are no text; the head needs no
-end, since nothing else in it has text.  Unclosed elements, stray ends and quotes are tolerated.  A page of any length is read whole; each repeated row is judged on its own.
+end, since nothing else in it has text.  Unclosed elements, stray ends and quotes are tolerated: an element whose
+end may be left out ends where the next begins, an unclosed svg, title or the like hides nothing, an unclosed script or style
+ends where the body begins.  A page is read once from start to end, whole, whatever its length and quotes; each repeated row is
+judged on its own, null keys too, and extra columns are not read.
 """
 
 from __future__ import annotations
@@ -23,14 +27,22 @@ from pyspark.sql import functions as F
 
 from .common import arrow_rows
 
-MARKUP = re.compile(
-    r"<!--.*?(?:-->|\Z)|<svg\b(?:[^>\"'/]++|\"[^\"]*+\"|'[^']*+'|/(?!>))*+/>|<(script|style|noscript|template|title|svg|textarea|select|iframe|object)\b[^>]*+>.*?(?:</\1\s*>|\Z)"
-    r"|<(/?)([a-zA-Z][a-zA-Z0-9:-]*+)((?:[^>\"']++|\"[^\"]*+\"|'[^']*+')*+)>|<(/?)([a-zA-Z][a-zA-Z0-9:-]*+)([^>]*+)>|<[!?][^>]*+>",
-    re.S | re.I,
-)
+NAME = r"[a-zA-Z][a-zA-Z0-9:-]*+"
+MARKUP = re.compile(rf"<!--.*?(?:-->|\Z)|<(/?)({NAME})((?:[^>\"']++|\"[^\"]*+\"|'[^']*+')*+)>|<[!?][^>]*+>", re.S)
+#: The same where quotes are out of order: a tag ends at the next sign.
+BROKEN = re.compile(rf"<!--.*?(?:-->|\Z)|<(/?)({NAME})([^>]*+)>|<[!?][^>]*+>", re.S)
+#: Elements whose content is no text of the page.
+UNSEEN = frozenset("script style noscript template title svg textarea select iframe object".split())
+ENDS = {name: re.compile(rf"</{name}\b[^>]*+(?:>|\Z)", re.I) for name in UNSEEN}
+BODY = re.compile(r"</head\b|<(?:body|article|main|h1|p)\b", re.I)
 #: Elements that do not end a block.
 INLINE = frozenset("a abbr acronym b bdi bdo big br cite code data del dfn em font i img ins kbd label mark q rp rt ruby s samp small span strike strong sub sup time tt u var wbr".split())
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
+#: Elements that end an open paragraph, and those that end an open element of their row in the table.
+BLOCKS = frozenset("address article aside blockquote div dl fieldset footer form h1 h2 h3 h4 h5 h6 header hr main nav ol p pre section table ul".split())
+ENDED_BY = {"p": BLOCKS, "li": {"li"}, "dt": {"dt", "dd"}, "dd": {"dt", "dd"}, "tr": {"tr", "tbody"}, "td": {"td", "th", "tr", "tbody"}, "th": {"td", "th", "tr", "tbody"}, "option": {"option"}}
+#: In a name such as "with-sidebar", what follows these words is not what the element is.
+ABOUT = frozenset("with without no not non has have is js hide show overflow".split())
 #: Kinds of containers, by element and by words of class, id and role.
 GOOD, MENU, EDGE, SIDE, AD, FORM, TALK = "article", "menu", "edge", "side", "ad", "form", "talk"
 BY_TAG = {"article": GOOD, "main": GOOD, "nav": MENU, "menu": MENU, "header": EDGE, "footer": EDGE, "aside": SIDE, "form": FORM, "button": FORM, "fieldset": FORM, "dialog": SIDE}
@@ -57,8 +69,11 @@ def kinds_of(tag: str, attributes: str) -> frozenset:
     """Kinds that an element opens, from its name and attributes."""
     kinds = {BY_TAG[tag]} if tag in BY_TAG else set()
     for value in ATTRIBUTE.findall(attributes):
-        named = {BY_WORD[w] for w in re.findall("[a-z]+", value.lower()) if w in BY_WORD}
-        kinds |= named - {GOOD} if len(named) > 1 else named  # the navigation of the main part is no main part
+        for name in value.strip("\"'").lower().split():
+            words = re.findall("[a-z]+", name)
+            words = words[: next((i for i, w in enumerate(words) if w in ABOUT), len(words))]
+            named = {BY_WORD[w] for w in words if w in BY_WORD}
+            kinds |= named - {GOOD} if len(named) > 1 else named  # the navigation of the main part is no main part
     if attributes and (HIDDEN.search(attributes) or HIDDEN_NAME.search(VALUE.sub(" ", attributes))):
         kinds.add(SIDE)
     if tag in ("html", "body"):
@@ -88,16 +103,36 @@ def blocks(page: str) -> list[tuple[str, int, bool, frozenset]]:
         if in_link:
             linked.append(text)
 
-    for m in MARKUP.finditer(page):
-        if m.start() > at:
-            add(page[at : m.start()])
+    markup, last, missing = MARKUP, page.rfind(">"), set()
+    sign = page.find("<")
+    while sign >= 0:
+        m = markup.match(page, sign) if sign < last or page.startswith("<!--", sign) else None
+        if m is None and markup is MARKUP and sign < last and (m := BROKEN.match(page, sign)):
+            markup = BROKEN  # some quote is never closed; from here on quotes count for nothing, so that nothing is read twice
+        if m is None:
+            sign = page.find("<", sign + 1)
+            continue
+        if sign > at:
+            add(page[at:sign])
         at = m.end()
-        tag = m[3] or m[6]
-        if not tag:
-            if m[1] and m[1].lower() != "svg":
+        tag = m[2]
+        if tag:
+            tag, ends, attributes = tag.lower(), bool(m[1]), m[3]
+        if tag in UNSEEN and not ends and not (tag == "svg" and attributes.endswith("/")):
+            found = ENDS[tag].search(page, at) if tag not in missing else None
+            if found:
+                at = found.end()
+            else:
+                missing.add(tag)
+                if tag in ("script", "style"):
+                    body = BODY.search(page, at)
+                    at = body.start() if body else len(page)
+            if tag != "svg":
                 close()
+            tag = None
+        sign = page.find("<", at)
+        if not tag or tag == "svg":
             continue
-        tag, ends = tag.lower(), bool(m[2] or m[5])
         if tag in INLINE:
             if tag == "a":
                 in_link = 0 if ends else 1
@@ -106,6 +141,9 @@ def blocks(page: str) -> list[tuple[str, int, bool, frozenset]]:
             continue
         close()
         in_link = 0
+        if open_ and not ends and tag in ENDED_BY.get(open_[-1][0], ()):
+            open_.pop()
+            around = open_[-1][1] if open_ else frozenset()
         if tag in VOID:
             continue
         heading = not ends and len(tag) == 2 and tag[0] == "h" and tag[1].isdigit()
@@ -116,11 +154,11 @@ def blocks(page: str) -> list[tuple[str, int, bool, frozenset]]:
                     around = open_[-1][1] if open_ else frozenset()
                     break
         elif tag not in ("p", "li", "dt", "dd", "tr", "td", "th", "option", "thead", "tbody"):
-            own = kinds_of(tag, m[4] or m[7] or "")
+            own = kinds_of(tag, attributes)
             open_.append((tag, around | own))
             around |= own
         else:
-            own = kinds_of(tag, m[4] or m[7] or "")
+            own = kinds_of(tag, attributes)
             if own:
                 open_.append((tag, around | own))
                 around |= own
@@ -145,12 +183,15 @@ def describe(found: list[tuple[str, int, bool, frozenset]]) -> np.ndarray:
     return x
 
 
-def labelled_pages(n: int = 240, seed: int = 7) -> list[tuple[str, dict[str, int]]]:
+def labelled_pages(n: int = 360, seed: int = 7) -> list[tuple[str, dict[str, int]]]:
     """Pages made by rule, with the label (1: main text) of each block's text."""
     rnd = random.Random(seed)
     word = lambda: "".join(rnd.choice("aeiou") + rnd.choice("bcdfglmnprst") for _ in range(rnd.randint(1, 4)))
     pages = []
     for number in range(n):
+        if number % 3 == 2:
+            pages.append(_nameless(rnd, word))
+            continue
         labels: dict[str, int] = {}
 
         def say(lo: int, hi: int, keep: int, labels=labels) -> str:
@@ -193,6 +234,37 @@ def labelled_pages(n: int = 240, seed: int = 7) -> list[tuple[str, dict[str, int
     return pages
 
 
+def _nameless(rnd: random.Random, word) -> tuple[str, dict[str, int]]:
+    """A labelled page of plain containers: only words and links tell its parts, of a block and of those beside it."""
+    labels: dict[str, int] = {}
+
+    def say(lo: int, hi: int, keep: int) -> str:
+        text = " ".join(word() for _ in range(rnd.randint(lo, hi))).capitalize() + f" y{len(labels)}."
+        labels[text] = keep
+        return text
+
+    box = lambda body: f"<div>{body}</div>" if rnd.random() < 0.8 else f"<section>{body}</section>"
+    link = lambda lo, hi: f"<li><a href='/'>{say(lo, hi, 0)}</a></li>"
+    links = lambda: "<ul>" + "".join(link(1, 12) for _ in range(rnd.randint(2, 8))) + "</ul>"
+    body = [box(links())]
+    if rnd.random() < 0.6:
+        body.append(box(f"<p>{say(1, 5, 0)}</p>" + links()))
+    text = f"<h1>{say(2, 12, 1)}</h1><p>{say(15, 120, 1)}</p>"
+    for _ in range(rnd.randint(2, 9)):
+        kind = rnd.random()
+        if kind < 0.2:
+            text += f"<h2>{say(1, 8, 1)}</h2>"
+        elif kind < 0.3:  # a line that is a link, and a short line, between paragraphs
+            text += f"<p><a href='/'>{say(2, 8, 1)}</a></p>" if rnd.random() < 0.5 else f"<p>{say(1, 5, 1)}</p>"
+        text += f"<p>{say(12, 120, 1)}</p>"
+    body.append(box(text))
+    if rnd.random() < 0.7:
+        body.append(box(f"<h3>{say(1, 5, 0)}</h3>" + links()))
+    if rnd.random() < 0.8:  # last lines, short and beside links
+        body.append(box(f"<p><a href='/'>{say(1, 3, 0)}</a></p><p>{say(2, 8, 0)}</p><p><a href='/'>{say(1, 3, 0)}</a></p>"))
+    return f"<html><body>{''.join(body)}</body></html>", labels
+
+
 def labelled_blocks(pages: list[tuple[str, dict[str, int]]] | None = None) -> tuple[np.ndarray, np.ndarray]:
     xs, ys = [], []
     for page, labels in pages if pages is not None else labelled_pages():
