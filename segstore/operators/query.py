@@ -3,7 +3,8 @@
 A woven row is a run of positions [s, e) of one (tags, chunk) with one line for each column (m_<col>: p0, a, b) and the
 array ``outs`` of positions in it that are outliers in some column: pos, and for each column its value v_<col> and whether
 this is the stored value itself (x_<col>).  A filter adds ``parts`` (runs that satisfy it as a whole) and gives each
-outlier its chance ``p`` and ``r``, whether its position lies in such a part and has to be taken out of it.  Nothing
+outlier its chance ``p``, ``y`` and ``c`` (whether it can satisfy the filter, and whether it surely does: a chance of 0 or 1
+proves neither, as equality shows) and ``r``, whether its position lies in such a part and has to be taken out of it.  Nothing
 is expanded to points before the output operator; everything is built-in expressions, with one exchange in the weave.
 """
 
@@ -106,17 +107,20 @@ def filtered(store: Store, woven: DataFrame, cols: list[str], pred: Predicate |
     detailed = style != "default"
     extra = (agg_col,) if agg_col and detailed and store.bound_of(agg_col).kind == "rel" else ()
     s, e = F.col("s"), F.col("e")
+    every = lambda u: u.withField("p", F.lit(1.0)).withField("y", F.lit(True)).withField("c", F.lit(True)).withField("r", F.lit(True))
     if pred is None and not extra:
         whole = woven.withColumn("parts", F.array(F.struct(s.alias("ps"), (e - s).alias("pn"))))
-        return whole.withColumn("outs", F.transform("outs", lambda u: u.withField("p", F.lit(1.0)).withField("r", F.lit(True))))
+        return whole.withColumn("outs", F.transform("outs", every))
     cuts = crossings(pred, lambda c: F.col(f"m_{c}"), store.bound_of, s, e, detailed, extra)
     cut = woven.withColumn("cuts", F.array_sort(F.array_distinct(F.concat(F.array(s, e), cuts))))
     cut = cut.withColumn("pieces", F.transform(F.sequence(F.lit(1), F.size("cuts") - 1), lambda i: F.struct(F.get("cuts", i - 1).alias("ps"), (F.get("cuts", i) - F.get("cuts", i - 1)).alias("pn"))))
     if pred is None:
-        return cut.withColumn("parts", F.col("pieces")).withColumn("outs", F.transform("outs", lambda u: u.withField("p", F.lit(1.0)).withField("r", F.lit(True)))).drop("cuts", "pieces")
+        return cut.withColumn("parts", F.col("pieces")).withColumn("outs", F.transform("outs", every)).drop("cuts", "pieces")
     if not detailed:
         out = cut.withColumn("parts", F.filter("pieces", lambda p: pred.value(lambda c: _at(c, p["ps"]))))
-        out = out.withColumn("outs", F.transform("outs", lambda u: u.withField("p", F.when(pred.value(lambda c: u[f"v_{c}"]), 1.0).otherwise(0.0)).withField("r", pred.value(lambda c: _at(c, u["pos"])))))
+        holds = lambda u: F.coalesce(pred.value(lambda c: u[f"v_{c}"]), F.lit(False))
+        tell = lambda u: u.withField("p", holds(u).cast("double")).withField("y", holds(u)).withField("c", holds(u)).withField("r", pred.value(lambda c: _at(c, u["pos"])))
+        out = out.withColumn("outs", F.transform("outs", tell))
     else:
         true = lambda pos: pred.sure(_range_at(store, pos))[0]
         false = lambda pos: pred.sure(_range_at(store, pos))[1]
@@ -126,9 +130,10 @@ def filtered(store: Store, woven: DataFrame, cols: list[str], pred: Predicate |
         points = F.array_except(points, F.transform("outs", lambda u: u["pos"]))
         fresh = lambda j: F.struct(j.alias("pos"), *[x for c in cols for x in (_at(c, j).alias(f"v_{c}"), F.lit(False).alias(f"x_{c}"))])
         out = out.withColumn("more", F.transform(points, fresh))
-        mark = lambda r: lambda u: u.withField("p", pred.chance(_range_of(store, u))).withField("r", r(u))
+        surely = lambda u, i: F.coalesce(pred.sure(_range_of(store, u))[i], F.lit(False))
+        mark = lambda r: lambda u: u.withField("p", pred.chance(_range_of(store, u))).withField("y", ~surely(u, 1)).withField("c", surely(u, 0)).withField("r", r(u))
         out = out.withColumn("outs", F.concat(F.transform("outs", mark(lambda u: true(u["pos"]))), F.transform("more", mark(lambda u: F.lit(False))))).drop("more")
-    out = out.withColumn("outs", F.filter("outs", lambda u: (u["p"] > 0) | u["r"]))
+    out = out.withColumn("outs", F.filter("outs", lambda u: u["y"] | u["r"]))
     return out.where((F.size("parts") > 0) | (F.size("outs") > 0)).drop("cuts", "pieces")
 
 
@@ -188,20 +193,20 @@ def contributions(store: Store, rows: DataFrame, col: str, style: str = "default
         lo_seg = _sum_over("parts", lambda p: down(one(p), one(p))) - _sum_over("_taken", lambda u: down(at(u), at(u)))
         p_hi, p_lo = hi_seg, lo_seg
     if bounds == "tight":
-        ub = hi_seg + _sum_over("outs", lambda u: F.when(u["p"] >= 1, get(u).hi).when(u["p"] > 0, F.greatest(get(u).hi, F.lit(0.0))).otherwise(0.0))
-        lb = lo_seg + _sum_over("outs", lambda u: F.when(u["p"] >= 1, get(u).lo).when(u["p"] > 0, F.least(get(u).lo, F.lit(0.0))).otherwise(0.0))
+        ub = hi_seg + _sum_over("outs", lambda u: F.when(u["c"], get(u).hi).when(u["y"], F.greatest(get(u).hi, F.lit(0.0))).otherwise(0.0))
+        lb = lo_seg + _sum_over("outs", lambda u: F.when(u["c"], get(u).lo).when(u["y"], F.least(get(u).lo, F.lit(0.0))).otherwise(0.0))
     else:  # as printed: bounds of outliers cut at zero, all positions of a part widened
-        ub = p_hi + _sum_over("outs", lambda u: F.when(u["p"] > 0, F.greatest(get(u).hi, F.lit(0.0))).otherwise(0.0))
-        lb = p_lo + _sum_over("outs", lambda u: F.when(u["p"] > 0, F.least(get(u).lo, F.lit(0.0))).otherwise(0.0))
+        ub = p_hi + _sum_over("outs", lambda u: F.when(u["y"], F.greatest(get(u).hi, F.lit(0.0))).otherwise(0.0))
+        lb = p_lo + _sum_over("outs", lambda u: F.when(u["y"], F.least(get(u).lo, F.lit(0.0))).otherwise(0.0))
     out = out.withColumns({"ub_": ub, "lb_": lb, "var_": spread + _sum_over("outs", lambda u: u["p"] * (1 - u["p"]) * mean(u) * mean(u) + u["p"] * var(u))})
     out = out.withColumn("cvar_", _sum_over("outs", lambda u: u["p"] * (1 - u["p"])))
-    out = out.withColumn("cub_", n_seg + _sum_over("outs", lambda u: F.when(u["p"] > 0, 1.0).otherwise(0.0)))
-    out = out.withColumn("clb_", n_seg + _sum_over("outs", lambda u: F.when(u["p"] >= 1, 1.0).otherwise(0.0)))
+    out = out.withColumn("cub_", n_seg + _sum_over("outs", lambda u: F.when(u["y"], 1.0).otherwise(0.0)))
+    out = out.withColumn("clb_", n_seg + _sum_over("outs", lambda u: F.when(u["c"], 1.0).otherwise(0.0)))
     # the certain part, for averages
-    out = out.withColumn("sure_hi_", hi_seg + _sum_over("outs", lambda u: F.when(u["p"] >= 1, get(u).hi).otherwise(0.0)))
-    out = out.withColumn("sure_lo_", lo_seg + _sum_over("outs", lambda u: F.when(u["p"] >= 1, get(u).lo).otherwise(0.0)))
-    out = out.withColumn("sure_e_", bound.kappa * f_seg + _sum_over("outs", lambda u: F.when(u["p"] >= 1, mean(u)).otherwise(0.0)))
-    open_ = F.transform(F.filter("outs", lambda u: (u["p"] > 0) & (u["p"] < 1)), lambda u: F.struct(u["pos"].alias("pos"), u["p"].alias("p"), get(u).lo.alias("lo"), get(u).hi.alias("hi")))
+    out = out.withColumn("sure_hi_", hi_seg + _sum_over("outs", lambda u: F.when(u["c"], get(u).hi).otherwise(0.0)))
+    out = out.withColumn("sure_lo_", lo_seg + _sum_over("outs", lambda u: F.when(u["c"], get(u).lo).otherwise(0.0)))
+    out = out.withColumn("sure_e_", bound.kappa * f_seg + _sum_over("outs", lambda u: F.when(u["c"], mean(u)).otherwise(0.0)))
+    open_ = F.transform(F.filter("outs", lambda u: u["y"] & ~u["c"]), lambda u: F.struct(u["pos"].alias("pos"), u["p"].alias("p"), get(u).lo.alias("lo"), get(u).hi.alias("hi")))
     return out.withColumn("open_", open_).drop("_taken")
 
 
@@ -209,7 +214,7 @@ def aggregate(store: Store, rows: DataFrame, fn: str, col: str, by: list[str], s
     """(by, value) in default style; (by, value, e[, lb, ub[, std]]) in the detailed ones.  Groups without a row
     that can count are left out."""
     if fn in ("min", "max"):
-        return _extreme(store, rows, fn, col, by)
+        return _extreme(store, rows, fn, col, by, style)
     c = contributions(store, rows, col, style, bounds)
     if style == "default":
         g = c.groupBy(*by).agg(F.sum("sum_").alias("s"), F.sum("cnt_").alias("c")).where("c > 0")
@@ -259,13 +264,15 @@ def _average(store: Store, c: DataFrame, g: DataFrame, by: list[str], trials: in
     return done if by else done.drop("_all")
 
 
-def _extreme(store: Store, rows: DataFrame, fn: str, col: str, by: list[str]) -> DataFrame:
-    """Ends of the parts, moved inward past outlier positions; and the outliers' own values."""
-    del store
-    m = F.col(f"m_{col}")
+def _extreme(store: Store, rows: DataFrame, fn: str, col: str, by: list[str], style: str = "default") -> DataFrame:
+    """Ends of the parts, moved inward past outlier positions; and the outliers' own values.
+
+    Detailed styles: the far bound is the farthest that any possible value can reach, the near bound what some certain value
+    reaches at least; where no value is certain, what the least of the possible ones reaches.  Deviation as of a uniform number."""
+    m, bound, top = F.col(f"m_{col}"), store.bound_of(col), fn == "max"
     spots = F.transform(F.filter("outs", lambda u: u["r"]), lambda u: u["pos"])
     rows = rows.withColumn("_spots", spots)
-    upward = (m["b"] >= 0) if fn == "max" else (m["b"] < 0)
+    upward = (m["b"] >= 0) if top else (m["b"] < 0)
 
     def end(p):
         last = p["ps"] + p["pn"] - 1
@@ -275,11 +282,28 @@ def _extreme(store: Store, rows: DataFrame, fn: str, col: str, by: list[str]) ->
         free = F.get(F.array_except(F.when(upward, back).otherwise(ahead), F.col("_spots")), F.lit(0))
         return _at(col, free)
 
-    pick = F.array_max if fn == "max" else F.array_min
-    own = F.transform(F.filter("outs", lambda u: u["p"] > 0), lambda u: u[f"v_{col}"])
-    best = pick(F.filter(F.concat(F.transform("parts", end), own), lambda x: x.isNotNull()))
-    g = rows.select(*by, best.alias("x")).groupBy(*by).agg((F.max if fn == "max" else F.min)("x").alias("value"))
-    return g.where("value is not null")
+    pick, far, near = (F.array_max, F.max, F.min) if top else (F.array_min, F.min, F.max)
+    there = lambda a: F.filter(a, lambda x: x.isNotNull())
+    lines = there(F.transform("parts", end))
+    of = lambda flag, f: there(F.transform(F.filter("outs", flag), f))
+    best = pick(F.concat(lines, of(lambda u: u["p"] > 0, lambda u: u[f"v_{col}"])))
+    if style == "default":
+        g = rows.select(*by, best.alias("x")).groupBy(*by).agg(far("x").alias("value"))
+        return g.where("value is not null")
+    # ends of ranges: 0 is what a value can reach away from the extreme, 1 towards it
+    side = lambda v: bound.range_columns(v) if top else bound.range_columns(v)[::-1]
+    ends = lambda u: (lambda g: (g.lo, g.hi) if top else (g.hi, g.lo))(_range_of(store, u)(col))
+    line_best = pick(lines)
+    g = rows.select(
+        *by, best.alias("x"), pick(there(F.concat(F.array(side(line_best)[1]), of(lambda u: u["y"], lambda u: ends(u)[1])))).alias("f"),
+        pick(there(F.concat(F.array(side(line_best)[0]), of(lambda u: u["c"], lambda u: ends(u)[0])))).alias("n"),
+        (F.array_min if top else F.array_max)(of(lambda u: u["y"], lambda u: ends(u)[0])).alias("w"),
+    )
+    g = g.groupBy(*by).agg(far("x").alias("x"), far("f").alias("f"), F.coalesce(far("n"), near("w")).alias("n")).where("f is not null")
+    lb, ub = (F.col("n"), F.col("f")) if top else (F.col("f"), F.col("n"))
+    value = F.coalesce("x", "n")
+    shown = {"value": value, "e": F.greatest(F.least(value, ub), lb), "lb": lb, "ub": ub, "std": (ub - lb) / (12**0.5)}
+    return g.select(*by, *[shown[c].alias(c) for c in ["value", *{"E": ["e"], "EB": ["e", "lb", "ub"], "EBS": ["e", "lb", "ub", "std"]}[style]]])
 
 
 def output(rows: DataFrame, tags: tuple[str, ...], cols: list[str]) -> DataFrame:
@@ -294,19 +318,26 @@ def output(rows: DataFrame, tags: tuple[str, ...], cols: list[str]) -> DataFrame
 
 
 def latest(store: Store, cols: list[str], tags: Column | None = None) -> DataFrame:
-    """(tags, pos, cols) at the last position of each series: only the last segments are read out."""
+    """(tags, pos, cols) at the last position of each series.  The last chunk of each is found from the small columns first; segments
+    and outliers of other chunks are not read out.  Null tags are series like others."""
     ends = store.segments if tags is None else store.segments.where(tags)
-    last = ends.where(F.col("col").isin(cols)).groupBy(*store.tags).agg((F.max(F.col("pos") + F.col("n")) - 1).alias("_last"))
+    last = ends.where(F.col("col").isin(cols)).groupBy(*store.tags).agg((F.max(F.col("pos") + F.col("n")) - 1).alias("_last"), F.max("chunk").alias("_chunk"))
+    last = last.select(*[F.col(t).alias(f"_{t}") for t in store.tags], "_last", "_chunk")
+    same = [F.col(t).eqNullSafe(F.col(f"_{t}")) for t in store.tags]
     parts = []
     for c in cols:
-        seg, out = store.segments.where(F.col("col") == c), store.outliers.where(F.col("col") == c)
-        top = seg.groupBy(*store.tags).agg(F.max_by(F.struct("pos", "a", "b"), "pos").alias("m"))
-        o = out.groupBy(*store.tags).agg(F.max_by(F.struct("pos", "seg_pos", "a", "b", "q", "raw"), "pos").alias("o"))
-        j = last.join(top, list(store.tags)) if store.tags else last.crossJoin(top)
-        j = j.join(o, list(store.tags), "left") if store.tags else j.join(o, F.lit(True), "left")
+        seg, out = (d.where(F.col("col") == c) for d in (store.segments, store.outliers))
+        mine = [*same, F.col("chunk") == F.col("_chunk")]
+        top = seg.join(last, mine).groupBy(*store.tags, "_last").agg(F.max_by(F.struct("pos", "a", "b"), "pos").alias("m"))
+        o = out.join(last, [*mine, F.col("pos") == F.col("_last")]).select(*[F.col(t).alias(f"_{t}") for t in store.tags], F.struct("pos", "seg_pos", "a", "b", "q", "raw").alias("o"))
+        j = top.join(o, same, "left") if store.tags else top.join(o, F.lit(True), "left")  # one row of each
         f = line(F.col("m.a"), F.col("m.b"), F.col("_last") - F.col("m.pos"))
         g = line(F.col("o.a"), F.col("o.b"), F.col("o.pos") - F.col("o.seg_pos"))
-        v = F.when(F.col("o.pos") == F.col("_last"), F.coalesce(F.col("o.raw"), store.bound_of(c).dequantize_column(F.col("o.q"), g))).otherwise(f)
+        v = F.when(F.col("o").isNotNull(), F.coalesce(F.col("o.raw"), store.bound_of(c).dequantize_column(F.col("o.q"), g))).otherwise(f)
         parts.append(j.select(*store.tags, F.col("_last").alias("pos"), v.alias(c)))
-    on = [*store.tags, "pos"]
-    return reduce(lambda x, y: x.join(y, on), parts)
+
+    def beside(x: DataFrame, y: DataFrame) -> DataFrame:
+        y = y.select(*[F.col(t).alias(f"_{t}") for t in [*store.tags, "pos"]], y.columns[-1])
+        return x.join(y, [F.col(t).eqNullSafe(F.col(f"_{t}")) for t in [*store.tags, "pos"]]).drop(*[f"_{t}" for t in [*store.tags, "pos"]])
+
+    return reduce(beside, parts)

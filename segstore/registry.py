@@ -18,7 +18,7 @@ from .operators import ops, segmenters
 from .operators import query as dual
 from .operators.codec import audit, compress, compress_long, decompress, shared_dir, store_of, written
 from .plans import workloads
-from .plans.predicate import Cmp
+from .plans.predicate import Cmp, Range
 from .plans.query import DualEngine, ModelEngine, Query, ReconstructEngine, SegSession
 from .sources.series import SeriesSpec, dense, jitter_time, long_form, wave
 from .streaming import stream
@@ -263,6 +263,34 @@ def _within(got, truth, eps: float):
     return F.abs(got - truth) <= t * eps * (1 + 1e-6) + 1e-9
 
 
+def _answer_right(got, rows, spec, q: Query) -> bool:
+    """Whether an answer of points is sound and complete: every row is a raw row, once, inside its bound, of the range and tags, that can
+    satisfy the condition; and every raw row that surely satisfies it is there, up to the last one where there is a limit."""
+    on, bound = [*spec.tags, "pos"], ErrorBound(spec.kind, spec.eps * (1 + 1e-6))
+    cols = list(dict.fromkeys([*q.select, *(q.where.columns() if q.where is not None else [])]))
+    if q.last:
+        rows = rows.join(rows.groupBy(*spec.tags).agg(F.max("pos").alias("pos")), on)
+    if q.between:
+        rows = rows.where(F.col("pos").between(*q.between))
+    if q.tags:
+        rows = rows.where(q.tags)
+    truth = rows.select(*on, *[F.col(c).alias(f"_{c}") for c in cols])
+    yes, no = (F.lit(True), F.lit(False)) if q.where is None else q.where.sure(lambda c: Range(*bound.range_columns(F.col(f"_{c}"))))
+    truth = truth.withColumns({"_yes": yes, "_no": no})
+    counted = got.groupBy(*on).agg(F.count(F.lit(1)).alias("_k"), *[F.first(c).alias(c) for c in q.select])
+    both = counted.join(truth, on, "full")
+    there = F.col("_k").isNotNull()
+    within = reduce(lambda x, y: x & y, [F.col(c).between(*bound.range_columns(F.col(f"_{c}"))) for c in q.select])
+    good = there & (F.col("_k") == 1) & ~F.col("_no") & within
+    missing = ~there & F.col("_yes")
+    if q.limit:
+        end = got.agg(F.max(F.struct(*on)).alias("_end"), F.count(F.lit(1)).alias("_n"))  # one row
+        both = both.crossJoin(F.broadcast(end))
+        missing = missing & ((F.col("_n") < q.limit) | (F.struct(*on) < F.col("_end")))
+    bad = both.where(F.when(there, ~F.coalesce(good, F.lit(False))).otherwise(F.coalesce(missing, F.lit(False))))
+    return bad.limit(1).count() == 0 and (not q.limit or got.count() <= q.limit)
+
+
 for _name, (_series, _q) in {**workloads.IOT, **workloads.TEMPLATES}.items():
 
     def _raw(s, d, n=_series, q=_q):
@@ -280,24 +308,66 @@ for _name, (_series, _q) in {**workloads.IOT, **workloads.TEMPLATES}.items():
             both = raw.join(eb.select(*keys, *[F.col(f"{fn}_{c}_{x}") for fn, c in q.aggs for x in ("lb", "ub")]), keys, "left") if keys else raw.crossJoin(eb.drop(*[f"{fn}_{c}" for fn, c in q.aggs]))
             ok = reduce(lambda x, y: x & y, [(F.col(f"{fn}_{c}") >= F.col(f"{fn}_{c}_lb") - F.abs(f"{fn}_{c}") * 1e-9) & (F.col(f"{fn}_{c}") <= F.col(f"{fn}_{c}_ub") + F.abs(f"{fn}_{c}") * 1e-9) for fn, c in q.aggs])
             return both.select(*keys, F.coalesce(ok, F.lit(False)).alias("ok"))
-        got = workloads.dual(s, d, n, q)
-        rows = workloads.rows_of(s, d, n)
-        on = [*spec.tags, "pos"]
-        j = got.join(rows.select(*on, *[F.col(c).alias(f"_{c}") for c in dict.fromkeys([*q.select, *(q.where.columns() if q.where else [])])]), on, "left")
-        inside = reduce(lambda x, y: x & y, [_within(F.col(c), F.col(f"_{c}"), spec.eps) for c in q.select])
-        bad = j.where(~F.coalesce(inside, F.lit(False)))
-        if q.where is not None:  # a row may only be in the answer if its own values are within the bound of satisfying it
-            near = q.where.value(lambda c: F.col(f"_{c}") * (1 + spec.eps)) | q.where.value(lambda c: F.col(f"_{c}") / (1 + spec.eps))
-            bad = bad.unionByName(j.where(~near))
-        enough = got.count() == q.limit if q.limit else True
-        return true_row(s, enough and bad.limit(1).count() == 0)
-
+        return true_row(s, _answer_right(workloads.dual(s, d, n, q), workloads.rows_of(s, d, n), spec, q))
     if _q.aggs:
         _keys = [*_q.by, *(["bucket"] if _q.bucket else [])]
         entry(f"dual_{_name}", f"SELECT {', '.join([*_keys, 'true AS ok'])} FROM ({_raw_sql(_series, _q)}) t")(_dual)
     else:
         entry(f"dual_{_name}", "SELECT true AS ok")(_dual)
 
+#: Generated queries of each template: numbers of positions of their ranges, and how many of each.  Few of the aggregates, whose
+#: plans take long to compile.
+GENERATED, EACH = {1: (100, 1_000, 8_000), 2: (100, 1_000, 8_000), 3: (1_000, 8_000), 4: (8_000,)}, {1: 3, 2: 3, 3: 1, 4: 1}
+
+
+def _generated(s, d, template: int, name: str = "event_ma"):
+    """(size, number, ok): each generated query's answer is sound and complete, or holds the raw aggregate inside its bounds."""
+    spec, rows, st = workloads.ALL[name], workloads.rows_of(s, d, name), workloads.store_for(s, d, name)
+    edges = rows.agg(F.count(F.lit(1)).alias("n"), *[f(c).alias(f"{f.__name__}_{c}") for c in spec.values for f in (F.min, F.max)]).first()  # one row
+    ranges = {c: (edges[f"min_{c}"], edges[f"max_{c}"]) for c in spec.values}
+    out = []
+    for size in GENERATED[template]:
+        for number, q in enumerate(workloads.gen_queries(template, spec, ranges, int(edges["n"]), size, EACH[template], seed=size)):
+            mark = [F.lit(size).alias("size"), F.lit(number).alias("number")]
+            if q.aggs:
+                (fn, c), = q.aggs
+                raw = workloads.RawEngine(rows, spec.tags).run(q).crossJoin(workloads.RawEngine(rows, spec.tags).run(Query(**{**q.__dict__, "aggs": (("count", c),)})))
+                eb = DualEngine(st).run(Query(**{**q.__dict__, "style": "EB"})).select(F.col(f"{fn}_{c}_lb").alias("lb"), F.col(f"{fn}_{c}_ub").alias("ub"))
+                both = raw.join(eb, F.lit(True), "left")  # one row each
+                t, slack = F.col(f"{fn}_{c}"), F.abs(F.col(f"{fn}_{c}")) * 1e-9
+                # where nothing satisfies the condition, a sum's bounds hold 0
+                empty = F.col(f"count_{c}") == 0
+                held = F.when(empty, F.lit(True) if fn == "avg" else F.coalesce((F.col("lb") <= 0) & (F.col("ub") >= 0), F.lit(True))).otherwise(F.coalesce((t >= F.col("lb") - slack) & (t <= F.col("ub") + slack), F.lit(False)))
+                out.append(both.select(*mark, held.alias("ok")))
+            else:
+                out.append(s.range(1).select(*mark, F.lit(_answer_right(DualEngine(st).run(q), rows, spec, q)).alias("ok")))
+    return reduce(lambda x, y: x.unionByName(y), out)
+
+
+for _t in (1, 2, 3, 4):
+    entry(f"workload_tq{_t}", "SELECT a.size, b.number, true AS ok FROM (VALUES " + ", ".join(f"({x})" for x in GENERATED[_t]) + ") a(size) CROSS JOIN (VALUES " + ", ".join(f"({x})" for x in range(EACH[_t])) + ") b(number)")(lambda s, d, t=_t: _generated(s, d, t))
+
+
+@entry("equality_in_bounds", "SELECT fn, true AS ok FROM (VALUES ('count'), ('sum'), ('min'), ('max')) t(fn)")
+def _(s, d):
+    """A condition of equality with a raw value, and its negation: detailed answers hold the raw ones."""
+    rows, st = workloads.rows_of(s, d, "event_ma"), workloads.store_for(s, d, "event_ma")
+    value = rows.where("pos = 700").select("m64").first()[0]
+    out = []
+    for fn in ("count", "sum", "min", "max"):
+        ok = F.lit(True)
+        both = s.range(1)
+        for i, where in enumerate((Cmp("m64", "=", value), ~Cmp("m64", "=", value))):
+            q = Query(aggs=((fn, "m256"),), between=(500, 1500), where=where, style="EB")
+            raw = workloads.RawEngine(rows, ()).run(q).select(F.col(f"{fn}_m256").alias(f"t{i}"))
+            got = DualEngine(st).run(q).select(F.col(f"{fn}_m256_lb").alias(f"l{i}"), F.col(f"{fn}_m256_ub").alias(f"u{i}"))
+            both = both.crossJoin(raw).join(got, F.lit(True), "left")  # one row each
+            t = F.col(f"t{i}")
+            ok = ok & F.coalesce((t >= F.col(f"l{i}") - F.abs(t) * 1e-9) & (t <= F.col(f"u{i}") + F.abs(t) * 1e-9), F.lit(False))
+        out.append(both.select(F.lit(fn).alias("fn"), ok.alias("ok")))
+    return reduce(lambda x, y: x.unionByName(y), out)
+
+
 for _name in workloads.BENCH_QUERIES:
     entry(_name, workloads.BENCH[_name])(lambda s, d, n=_name: workloads.bench(s, d, n))
 

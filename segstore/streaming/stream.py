@@ -51,10 +51,10 @@ def sliding(s, d):
 
 
 def session(s, d):
+    """Sessions of each user that the watermark closed; those still open at the end stay in the state and are not sent."""
     g = timed(source(s, d)).groupBy("user_id", F.session_window("at", "12 hours").alias("sw")).agg(F.count(F.lit(1)).alias("n"))
     out = replay(g, "append")
-    # sessions still open at the end stay in the state: only closed ones were sent
-    return out.groupBy("user_id").agg(F.sum("n").alias("n")).select(F.lit(True).alias("ok")).distinct()
+    return out.select("user_id", F.unix_micros("sw.start").alias("start_us"), "n")
 
 
 def dedup(s, d):
@@ -68,11 +68,19 @@ def static_join(s, d):
     return replay(g, "complete")
 
 
+#: Every tenth event comes in a third file, after all others; those whose hour the watermark of the first has passed are dropped
+#: (a batch drops by the mark that stood when the batch before it began to send).
+FIRST, LATE = "event_id % 10 NOT IN (3, 4)", "event_id % 10 = 3"
+
+
 def late(s, d):
-    """Rows of one batch are never late to each other; with a watermark every hour up to it is sent once."""
-    g = timed(source(s, d)).groupBy(F.window("at", "1 hour")).agg(F.count(F.lit(1)).alias("n"))
-    out = replay(g, "append")
-    return out.groupBy("window").agg(F.count(F.lit(1)).alias("k")).agg(F.coalesce(F.max("k") <= 1, F.lit(True)).alias("once"))
+    """Counts by hour from three files in turn, the last with the late rows, under a watermark of two hours."""
+    at, events = f"{shared_dir(s)}/late-{uuid.uuid4().hex}", s.read.parquet(f"{d}/events.parquet")
+    for rows in (FIRST, f"NOT ({FIRST}) AND NOT ({LATE})", LATE):
+        events.where(rows).coalesce(1).write.mode("append").parquet(f"{at}/in")
+    rows = s.readStream.schema(events.schema).option("maxFilesPerTrigger", 1).parquet(f"{at}/in")
+    g = timed(rows).groupBy(F.window("at", "1 hour")).agg(F.count(F.lit(1)).alias("n"))
+    return replay(g, "append").select(F.unix_micros("window.start").alias("w"), "n")
 
 
 def compressed(s, d):
@@ -95,12 +103,16 @@ def compressed(s, d):
     return j.agg(F.count(F.lit(1)).alias("n"), F.count_if(~F.coalesce(ok, F.lit(False))).alias("n_violations"))
 
 
+#: The watermark is the latest time, in whole milliseconds, less two hours.
+_MARK = "(max(epoch_us(ts)) // 1000 * 1000 - 7200000000)"
+SESSIONS = f"SELECT user_id, min(u) AS start_us, cast(count(*) AS bigint) AS n FROM (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY u, event_id ROWS UNBOUNDED PRECEDING) AS k FROM (SELECT user_id, event_id, epoch_us(ts) AS u, CASE WHEN epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY ts, event_id) < 43200000000 THEN 0 ELSE 1 END AS fresh FROM events) a) b GROUP BY user_id, k HAVING max(u) + 43200000000 <= (SELECT {_MARK} FROM events)"
+HOURS = f"SELECT u // 3600000000 * 3600000000 AS w, cast(count(*) AS bigint) AS n FROM (SELECT epoch_us(ts) AS u, {LATE} AS is_late FROM events) e WHERE (NOT is_late OR u // 3600000000 * 3600000000 + 3600000000 > (SELECT {_MARK} FROM events WHERE {FIRST})) AND u // 3600000000 * 3600000000 + 3600000000 <= (SELECT {_MARK} FROM events) GROUP BY 1"
 ENTRIES = {
     "stream_tumbling": (tumbling, "SELECT epoch_us(ts) // 21600000000 AS w, cast(count(*) AS bigint) AS n FROM events GROUP BY 1"),
     "stream_sliding": (sliding, "SELECT s * 7200000000 AS w, cast(count(*) AS bigint) AS n FROM (SELECT unnest(range(epoch_us(ts) // 7200000000 - 2, epoch_us(ts) // 7200000000 + 1)) AS s FROM events) t GROUP BY s"),
-    "stream_session": (session, None),
+    "stream_session": (session, SESSIONS),
     "stream_dedup": (dedup, "SELECT DISTINCT event_type, user_id % 7 AS m FROM events"),
     "stream_static_join": (static_join, "SELECT c_mktsegment, cast(count(*) AS bigint) AS n FROM events JOIN customer ON user_id = c_custkey GROUP BY c_mktsegment"),
-    "stream_late": (late, "SELECT true AS once"),
+    "stream_late": (late, HOURS),
     "stream_compress": (compressed, "SELECT cast(count(*) AS bigint) AS n, cast(0 AS bigint) AS n_violations FROM events"),
 }
