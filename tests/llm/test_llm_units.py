@@ -226,3 +226,44 @@ def test_encoding_equals_the_library_on_whole_texts():
     for t, us, ids in zip(texts, split, whole):
         n, fine = coder.measure(us) if us else (np.zeros(0), np.ones(0, bool))
         assert n.sum() == len(ids) and (fine.all() and SPACE not in t) == (coder.lib.decode(ids) == t), repr(t)
+
+
+def test_html_tree_uses_neighbours_and_needs_them():
+    def used(tree):
+        return set() if isinstance(tree, int) else {tree[0]} | used(tree[2]) | used(tree[3])
+
+    assert used(html_text.default_tree()) & {10, 11, 12, 13} and {0, 1} <= used(html_text.default_tree())
+    x, y = html_text.labelled_blocks()
+    far, truth = html_text.labelled_blocks(html_text.labelled_pages(90, 99))
+    right = lambda tree, rows: np.mean([html_text.decide(tree, r) == t for r, t in zip(rows, truth)])
+    full = right(html_text.default_tree(), far)
+    x[:, 10:14], far[:, 10:14] = 0, 0
+    assert full > 0.98 and right(html_text.grow(x, y), far) < full - 0.02
+
+
+def test_html_odd_markup_loses_no_article_and_takes_linear_time():
+    import time
+
+    words = "These are several words of the main text of this page, and more of them are here to make a paragraph."
+    for page in (f'<div class="content with-sidebar"><p>{words}</p></div>', f'<div class="post no-comments"><p>{words}</p></div>', f"<svg><article><p>{words}</p></article>", f"<script>var x;<body><article><p>{words}</p></article>", f"<article><p class=ad>buy<p>{words}</article>"):
+        assert html_text.main_text(page) == words, page
+    for page in ("<a '" * 1_250_000, "<a '>'" * 500_000, "<svg>" * 500_000, "<script>" * 500_000):
+        start = time.process_time()
+        html_text.blocks(page)
+        assert time.process_time() - start < 10
+
+
+def test_lattices_that_forget_give_the_same():
+    rnd, units, coder = random.Random(1), sampled_pieces.Units(MODEL, 1.0), sampled_pieces.Encoder(MODEL)
+    texts = ["".join(rnd.choice("abc de\n▁é日🎉z") for _ in range(rnd.randint(0, 60))) for _ in range(200)]
+    large, small = sampled_pieces.Lattices(units, coder), sampled_pieces.Lattices(units, coder, kept=2000)
+    for a in range(0, 200, 20):
+        out = []
+        for lattices in (large, small):
+            batch = sampled_pieces.Batch(lattices, texts[a : a + 20])
+            ways, _, kappa = sampled_pieces.sample(batch, np.arange(a, a + 20).astype(np.uint64), 3)
+            flat = [[x.tolist() for x in sampled_pieces.laid_out(batch, w, units.byte)] for w in ways]
+            out.append((flat, kappa.tolist(), batch.count[batch.type].tolist(), batch.fine[batch.type].tolist()))
+        assert out[0] == out[1]
+        ids = sampled_pieces.laid_out(batch, ways[0], units.byte)
+        assert all(ids[2][ids[1][r] : ids[1][r + 1]].tolist() == sampled_pieces.ids_of(batch, ways[0], r, byte=units.byte, unit_text=batch.flat) for r in range(20))
