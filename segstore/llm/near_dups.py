@@ -9,8 +9,9 @@ below 1e-8 from 0.8 on.
 
 Large keys.  Texts with equal sets are one class from the start.  Under each key the classes are compared with the key's
 pivot only: at first the class that meets the most others under all keys (copies meet their original more often than each
-other), later one that is not yet in another's component, by a hash that differs from key to key.  Confirmed links are joined to
-components, and keys whose classes are all in one component are done.  What is left after the pivot rounds is compared without
+other), later one that is not yet in another's component, by one hash for all keys: keys of much the same classes take the same
+pivot, and a pair that several keys ask for is one pair.  Confirmed links are joined to components, and keys whose classes are all
+in one component are done.  What is left after the pivot rounds is compared without
 a limit, in two steps.  Block against block, signatures of classes of different components show which classes have a
 partner within the distance at all; only these get their full sets, and in their blocks every such pair is
 confirmed on them.  A pair that meets under several keys is looked at under the first only.  Out of a block come links that connect
@@ -275,7 +276,7 @@ def confirm(pairs: DataFrame, texts: DataFrame, words: int = WORDS, percent: int
 
 def _with_pivot(rows: DataFrame, first: bool) -> DataFrame:
     """(k, ij, rep, d, c) with p and cp, the pivot of the key and its component; keys of one component are left out."""
-    rank = F.struct(F.col("d"), -F.col("rep")) if first else F.struct((F.col("c") == F.col("rep")).cast("int"), F.xxhash64("k", "rep"))
+    rank = F.struct(F.col("d"), -F.col("rep")) if first else F.struct((F.col("c") == F.col("rep")).cast("int"), F.xxhash64("rep"))
     best = F.max_by(F.struct("rep", "c"), rank)
     top = rows.groupBy("k").agg(F.min("c").alias("lo"), F.max("c").alias("hi"), best.alias("b")).where("lo < hi").select("k", F.col("b.rep").alias("p"), F.col("b.c").alias("cp"))
     return rows.join(top, "k").select("k", "ij", "rep", "d", "p", "c", "cp")
