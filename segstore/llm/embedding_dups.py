@@ -14,7 +14,8 @@ either is found, more tables with other hyperplanes are joined in and saturated
 that is not enough, or the sample met too few links to tell, all pairs are compared block by block.
 
 Vectors that are null, empty, zero or hold null or non-finite components link with nothing (n_links 0, kept).  Vectors
-of different length never link.  Repeated rows are copies of each other.  Cosines are computed in double precision.
+of different length never link.  Repeated rows are copies of each other.  Cosines are computed in double precision; numbers that
+are no 32-bit floats are kept as doubles, and scaled by powers of two before they are squared.
 """
 
 from __future__ import annotations
@@ -32,9 +33,11 @@ K, TABLES, ROUNDS, BLOCK = 10, 6, 4, 96
 AUDIT, LINKED, AUDIT_MOST = 256, 300, 65_536
 
 
-def _matrix(column) -> np.ndarray:
-    """Rows of unit length, in double precision, from a binary column of 32-bit floats."""
-    x = np.frombuffer(b"".join(column), np.float32).reshape(len(column), -1).astype(np.float64)
+def _matrix(column, kind: str) -> np.ndarray:
+    """Rows of unit length, in double precision, from a binary column of numbers of numpy's ``kind``."""
+    x = np.frombuffer(b"".join(column), kind).reshape(len(column), -1).astype(np.float64)
+    if kind == "f8":  # by powers of two, so that squares neither overflow nor vanish
+        x = np.ldexp(x, -np.frexp(np.abs(x).max(axis=1))[1][:, None])
     return x / np.sqrt(np.einsum("ij,ij->i", x, x))[:, None]
 
 
@@ -46,7 +49,7 @@ def _spread(df: DataFrame, key: str, member: str, block: int = BLOCK) -> DataFra
     return out.withColumn("s", s).drop("_n")
 
 
-def _compare(df: DataFrame, key: str, k: int) -> DataFrame:
+def _compare(df: DataFrame, key: str, k: int, kind: str = "f4") -> DataFrame:
     """Rows (key, s, x, fresh, low, vec) to (v, u, sim): inside each block the best ``k`` of every ``x`` above ``low``."""
     rows = df.select(key, "s", "x", "fresh", "low", "vec").repartition(key, "s").sortWithinPartitions(key, "s")
 
@@ -58,7 +61,7 @@ def _compare(df: DataFrame, key: str, k: int) -> DataFrame:
             if n < 2:
                 continue
             ids, fresh, low = (g.column(i).to_numpy(zero_copy_only=False) for i in (2, 3, 4))
-            x = _matrix(g.column(5).to_pylist())
+            x = _matrix(g.column(5).to_pylist(), kind)
             for at in range(0, n, 512):  # a block that came out large is compared in strips
                 sim = x[at : at + 512] @ x.T
                 mine = ids[at : at + 512]
@@ -81,7 +84,7 @@ def _compare(df: DataFrame, key: str, k: int) -> DataFrame:
     return rows.mapInArrow(run, "v bigint, u bigint, sim double")
 
 
-def _leaves(vecs: DataFrame, bits: int, tables: int, seed: int) -> DataFrame:
+def _leaves(vecs: DataFrame, bits: int, tables: int, seed: int, kind: str = "f4") -> DataFrame:
     """(leaf, x, vec): each vector in one leaf of every table, a leaf being the signs against ``bits`` hyperplanes."""
 
     def run(batches):
@@ -92,7 +95,7 @@ def _leaves(vecs: DataFrame, bits: int, tables: int, seed: int) -> DataFrame:
             sizes = np.array([len(b) for b in blobs])
             for size in np.unique(sizes):
                 at = np.flatnonzero(sizes == size)
-                x = _matrix([blobs[i] for i in at])
+                x = _matrix([blobs[i] for i in at], kind)
                 if size not in planes:
                     planes[size] = np.random.default_rng([seed, int(size)]).standard_normal((x.shape[1], bits * tables))
                 signs = (x @ planes[size] > 0).reshape(len(at), tables, bits)
@@ -125,7 +128,7 @@ def _best(edges: DataFrame, size: DataFrame | None, k: int) -> DataFrame:
     return ranked.join(size, "v", "left").where(F.col("r") <= F.coalesce("k", F.lit(k))).drop("r", "k")
 
 
-def _round(stages: Stages, vecs: DataFrame, graph: DataFrame, size: DataFrame | None, k: int) -> DataFrame:
+def _round(stages: Stages, vecs: DataFrame, graph: DataFrame, size: DataFrame | None, k: int, kind: str = "f4") -> DataFrame:
     there = graph.select(F.col("v").alias("c"), F.col("u").alias("x"), "fresh")
     back = graph.select(F.col("u").alias("c"), F.col("v").alias("x"), "fresh")
     around = there.unionByName(back).groupBy("c", "x").agg(F.max("fresh").alias("fresh"))
@@ -137,16 +140,16 @@ def _round(stages: Stages, vecs: DataFrame, graph: DataFrame, size: DataFrame |
         ends = ends.withColumn("k", F.lit(k))
     ends = ends.select(F.col("v").alias("x"), F.when(F.col("n") >= F.col("k"), F.col("sim")).otherwise(F.lit(-2.0)).alias("low"))
     members = around.join(live, "c", "left_semi").join(vecs.join(ends, "x", "left").select("x", "vec", F.coalesce("low", F.lit(-2.0)).alias("low")), "x")
-    found = _compare(_spread(members, "c", "x"), "c", 4 * k if size is not None else k)
+    found = _compare(_spread(members, "c", "x"), "c", 4 * k if size is not None else k, kind)
     old = graph.select("v", "u", "sim", F.lit(False).alias("fresh"))
     return stages.put(_best(old.unionByName(found.withColumn("fresh", F.lit(True))), size, k))
 
 
-def neighbour_graph(stages: Stages, vecs: DataFrame, total: int, k: int = K, tables: int = TABLES, rounds: int = ROUNDS, grow: int = 2, threshold: float = THRESHOLD, seed: int = 1, start: DataFrame | None = None) -> DataFrame:
+def neighbour_graph(stages: Stages, vecs: DataFrame, total: int, k: int = K, tables: int = TABLES, rounds: int = ROUNDS, grow: int = 2, threshold: float = THRESHOLD, seed: int = 1, start: DataFrame | None = None, kind: str = "f4") -> DataFrame:
     """(v, u, sim, fresh) lists of ``vecs`` (x, vec), refined from random tables and, if given, from ``start``."""
     bits = leaf_bits(total)
-    leaf = _spread(_leaves(vecs, bits, tables, seed), "leaf", "x").withColumn("fresh", F.lit(True)).withColumn("low", F.lit(-2.0))
-    first = _compare(leaf, "leaf", k).withColumn("fresh", F.lit(True))
+    leaf = _spread(_leaves(vecs, bits, tables, seed, kind), "leaf", "x").withColumn("fresh", F.lit(True)).withColumn("low", F.lit(-2.0))
+    first = _compare(leaf, "leaf", k, kind).withColumn("fresh", F.lit(True))
     if start is not None:
         first = first.unionByName(start.withColumn("fresh", F.lit(False)))
     size = None
@@ -162,9 +165,9 @@ def neighbour_graph(stages: Stages, vecs: DataFrame, total: int, k: int = K, tab
                 break
             size = longer if size is None else stages.put(size.unionByName(longer).groupBy("v").agg(F.max("k").alias("k")))
             mark = graph.join(longer, "v", "left").select("v", "u", "sim", (F.col("fresh") | F.col("k").isNotNull()).alias("fresh"))
-            nxt = _round(stages, vecs, mark, size, k)
+            nxt = _round(stages, vecs, mark, size, k, kind)
         else:
-            nxt = _round(stages, vecs, graph, size, k)
+            nxt = _round(stages, vecs, graph, size, k, kind)
         stages.drop(graph)
         graph = nxt
         if turn < rounds and graph.where("fresh").count() < 0.002 * k * total:
@@ -174,7 +177,7 @@ def neighbour_graph(stages: Stages, vecs: DataFrame, total: int, k: int = K, tab
     return graph
 
 
-def complete(links: DataFrame, label: DataFrame, vecs: DataFrame, threshold: float = THRESHOLD, block: int = 256) -> DataFrame:
+def complete(links: DataFrame, label: DataFrame, vecs: DataFrame, threshold: float = THRESHOLD, block: int = 256, kind: str = "f4") -> DataFrame:
     """(x, n, links): weight and number of all classes of x's component at or above the threshold, x left out; exact."""
     del links
     member = label.select(F.col("id").alias("x"), "component").join(vecs, "x")
@@ -191,7 +194,7 @@ def complete(links: DataFrame, label: DataFrame, vecs: DataFrame, threshold: flo
         for g in sorted_groups(batches, 3):
             side = g.column(3).to_numpy()
             lo, hi = g.column(1)[0].as_py(), g.column(2)[0].as_py()
-            x, w, who = _matrix(g.column(6).to_pylist()), g.column(5).to_numpy(), g.column(4).to_numpy()
+            x, w, who = _matrix(g.column(6).to_pylist(), kind), g.column(5).to_numpy(), g.column(4).to_numpy()
             a, b = np.flatnonzero(side == lo), np.flatnonzero(side == hi)
             near = (x[a] @ x[b].T) >= threshold
             if lo == hi:
@@ -228,7 +231,7 @@ def _forest(near: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return np.array(rows, np.int64), np.array(columns, np.int64)
 
 
-def exact_links(vecs: DataFrame, total: int, threshold: float = THRESHOLD, block: int = 4096) -> DataFrame:
+def exact_links(vecs: DataFrame, total: int, threshold: float = THRESHOLD, block: int = 4096, kind: str = "f4") -> DataFrame:
     """(a, b): links that connect what all links of ``vecs`` connect.  All pairs are compared, block against block."""
     m = total // block + 1
     dealt = vecs.select("x", "vec", F.octet_length("vec").alias("size"), F.pmod(F.xxhash64("x", F.lit(7)), F.lit(m)).cast("int").alias("mine"))
@@ -240,7 +243,7 @@ def exact_links(vecs: DataFrame, total: int, threshold: float = THRESHOLD, block
         for g in sorted_groups(batches, 3):
             side, who = g.column(3).to_numpy(), g.column(4).to_numpy()
             lo, hi = g.column(1)[0].as_py(), g.column(2)[0].as_py()
-            x = _matrix(g.column(5).to_pylist())
+            x = _matrix(g.column(5).to_pylist(), kind)
             a, b = np.flatnonzero(side == lo), np.flatnonzero(side == hi)
             near = np.zeros((len(a), len(b)), bool)
             for at in range(0, len(a), 512):
@@ -254,7 +257,7 @@ def exact_links(vecs: DataFrame, total: int, threshold: float = THRESHOLD, block
     return rows.mapInArrow(run, "a bigint, b bigint")
 
 
-def sample_links(vecs: DataFrame, total: int, threshold: float = THRESHOLD, sample: int = AUDIT, enough: int = LINKED, most: int = AUDIT_MOST) -> tuple[dict[int, int], bool]:
+def sample_links(vecs: DataFrame, total: int, threshold: float = THRESHOLD, sample: int = AUDIT, enough: int = LINKED, most: int = AUDIT_MOST, kind: str = "f4") -> tuple[dict[int, int], bool]:
     """Number of links of each sampled class that has one, by comparing it with all classes, and whether that can be relied on:
     ``enough`` classes with a link were met, or there are no more classes."""
     true: dict[int, int] = {}
@@ -267,7 +270,7 @@ def sample_links(vecs: DataFrame, total: int, threshold: float = THRESHOLD, samp
         def run(batches, blobs=blobs, who=who):
             links = np.zeros(len(blobs), np.int64)
             sizes = np.array([len(b) for b in blobs])
-            of = {int(s): _matrix([blobs[i] for i in np.flatnonzero(sizes == s)]) for s in np.unique(sizes)}
+            of = {int(s): _matrix([blobs[i] for i in np.flatnonzero(sizes == s)], kind) for s in np.unique(sizes)}
             for batch in batches:
                 column, ids = batch.column(1).to_pylist(), batch.column(0).to_numpy()
                 have = np.array([len(b) for b in column])
@@ -275,7 +278,7 @@ def sample_links(vecs: DataFrame, total: int, threshold: float = THRESHOLD, samp
                     at, mine = np.flatnonzero(have == s), np.flatnonzero(sizes == s)
                     for a in range(0, len(at), 1024):
                         some = at[a : a + 1024]
-                        near = q @ _matrix([column[i] for i in some]).T >= threshold
+                        near = q @ _matrix([column[i] for i in some], kind).T >= threshold
                         near &= who[mine][:, None] != ids[some][None, :]
                         links[mine] += near.sum(axis=1)
             hit = np.flatnonzero(links)
@@ -303,13 +306,15 @@ def near_duplicate_vectors(rows: DataFrame, vector: str = "embedding", key: str
     arrow_rows(spark, 5_000)
     stages = Stages(spark, "embedding-dups")
     e = F.col(f"`{vector}`")
+    # 32-bit floats are kept as they are; numbers that these cannot hold, as doubles
+    kind, sql = ("f4", "float") if rows.select(e.alias("e")).schema["e"].dataType.simpleString() == "array<float>" else ("f8", "double")
     fine = e.isNotNull() & (F.size(e) > 0) & F.forall(e, lambda c: c.isNotNull() & ~F.isnan(c) & (F.abs(c) != F.lit(float("inf")))) & F.exists(e, lambda c: c != 0)
-    ids = rows.select(F.col(f"`{key}`").cast("long").alias("id"), F.when(F.coalesce(fine, F.lit(False)), F.transform(e, lambda c: c.cast("float") + F.lit(0.0).cast("float"))).alias("e"))
+    ids = rows.select(F.col(f"`{key}`").cast("long").alias("id"), F.when(F.coalesce(fine, F.lit(False)), F.transform(e, lambda c: c.cast(sql) + F.lit(0.0).cast(sql))).alias("e"))
 
     def pack(batches):
         for batch in batches:
             col = batch.column(1)
-            flat, offs = col.flatten().to_numpy(zero_copy_only=False).astype(np.float32), np.diff(col.offsets.to_numpy())
+            flat, offs = col.flatten().to_numpy(zero_copy_only=False).astype(kind), np.diff(col.offsets.to_numpy())
             ends = np.cumsum(offs)
             blobs = [flat[b - n : b].tobytes() for b, n in zip(ends, offs, strict=True)]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(blobs, pa.binary())], names=["id", "vec"])
@@ -318,20 +323,20 @@ def near_duplicate_vectors(rows: DataFrame, vector: str = "embedding", key: str
     classes = stages.put(packed.groupBy("vec").agg(F.min("id").alias("x"), F.count(F.lit(1)).alias("w")).select("x", "w", "vec"))
     total = classes.count()
     graph, label, counted = None, None, None
-    true, known = sample_links(classes, total, threshold) if total > 1 else ({}, True)
+    true, known = sample_links(classes, total, threshold, kind=kind) if total > 1 else ({}, True)
     tables, met = max(TABLES, tables_for(total, threshold, recall)), total <= 1
     for turn in range(tries if known and not met else 0):
-        graph = neighbour_graph(stages, classes.select("x", "vec"), total, k=k, tables=tables << turn, grow=2 * (turn + 1), threshold=threshold, seed=turn + 1, start=graph)
+        graph = neighbour_graph(stages, classes.select("x", "vec"), total, k=k, tables=tables << turn, grow=2 * (turn + 1), threshold=threshold, seed=turn + 1, start=graph, kind=kind)
         links = stages.put(graph.where(F.col("sim") >= threshold).select(F.col("v").alias("a"), F.col("u").alias("b")))
         label = components(stages, links)
-        counted = stages.put(complete(links, label, classes, threshold))
+        counted = stages.put(complete(links, label, classes, threshold, kind=kind))
         met = audit(counted, true) >= recall
         if met:
             break
     if not met:
-        links = stages.put(exact_links(classes, total, threshold))
+        links = stages.put(exact_links(classes, total, threshold, kind=kind))
         label = components(stages, links)
-        counted = stages.put(complete(links, label, classes, threshold))
+        counted = stages.put(complete(links, label, classes, threshold, kind=kind))
     of = classes.select("x", "w", "vec")
     if counted is not None:
         of = of.join(label.withColumnRenamed("id", "x"), "x", "left").join(counted, "x", "left")

@@ -192,6 +192,14 @@ def test_vectors(spark):
     assert all(got[1000 + i]["n_links"] == 0 and got[1000 + i]["kept"] for i in range(len(odd)))
 
 
+def test_vectors_of_doubles_beyond_single_precision(spark):
+    above = 0.95 + 1e-10  # 32-bit floats would put it below the threshold
+    rows = [[1e39, 1.0], [1.0, 0.0], [1e-60, 0.0], [0.0, 1e300], [0.0, 5e-324], [-1.0, 1e-9], [above, (1 - above**2) ** 0.5]]
+    got = {r["vec_id"]: r for r in embedding_dups.near_duplicate_vectors(spark.createDataFrame(list(enumerate(rows)), "vec_id long, embedding array<double>")).collect()}
+    assert [got[i]["component_id"] for i in range(7)] == [0, 0, 0, 3, 3, 5, 0]
+    assert [got[i]["n_links"] for i in range(7)] == [3, 3, 3, 1, 1, 0, 3]
+
+
 def test_vector_pairs_lost_beside_a_hot_group(spark, monkeypatch):
     rng = np.random.default_rng(3)
     hot, base = rng.normal(size=24), rng.normal(size=(200, 24))
