@@ -24,8 +24,11 @@ CHUNK_LEN = 65_536
 
 
 def shared_dir(spark: SparkSession) -> str:
+    """``spark.checkpoint.dir``; a temporary folder only where it is unset and all runs on this machine (tests)."""
     base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if base is None:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
         base = tempfile.mkdtemp(prefix="segstore-")
         spark.sparkContext.setCheckpointDir(base)
     return base.rstrip("/")

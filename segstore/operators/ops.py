@@ -139,10 +139,10 @@ def _(t):
     return rows.join(w, "b").where("u >= lo AND u < lo + 43200000000").groupBy("w").agg(F.count("*").alias("n"))
 
 
-@op("join_interval", "SELECT p.p_partkey, cast(count(*) AS bigint) AS n FROM part p JOIN (SELECT p_partkey AS k, p_size AS len FROM part WHERE p_partkey % 100 = 0) s ON p.p_partkey >= s.k AND p.p_partkey < s.k + s.len GROUP BY p.p_partkey")
+@op("join_interval", "SELECT p.p_partkey, cast(count(*) AS bigint) AS n FROM part p JOIN (SELECT p_partkey AS k, p_size AS len FROM part) s ON p.p_partkey >= s.k AND p.p_partkey < s.k + s.len GROUP BY p.p_partkey")
 def _(t):
     p = t("part")
-    s = p.where("p_partkey % 100 = 0").select(F.col("p_partkey").alias("k"), F.col("p_size").alias("len")).withColumn("b", F.explode(F.expr("sequence(k div 64, (k + len) div 64)")))
+    s = p.select(F.col("p_partkey").alias("k"), F.col("p_size").alias("len")).withColumn("b", F.explode(F.expr("sequence(k div 64, (k + len) div 64)")))
     return p.withColumn("b", F.expr("p_partkey div 64")).join(s, "b").where("p_partkey >= k AND p_partkey < k + len").groupBy("p_partkey").agg(F.count("*").alias("n"))
 
 
