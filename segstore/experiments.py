@@ -5,6 +5,8 @@ Each returns a DataFrame of measures; timings are wall clock of this machine.
 
 from __future__ import annotations
 
+import time
+from dataclasses import replace
 from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
@@ -14,7 +16,7 @@ from . import metrics
 from .baselines.codecs import BOUNDED, LOSSLESS, codec_sizes
 from .functions.bounds import ErrorBound
 from .operators import query as dual
-from .operators.codec import audit, compress, decompress
+from .operators.codec import Store, audit, compress, decompress, written
 from .operators.segmenters import DETECTORS, SEGMENTERS
 from .operators.store import ParquetBackend, TableBackend, insert, open_store
 from .plans import workloads
@@ -160,3 +162,72 @@ def range_lookup(spark: SparkSession, sf_dir: str, lo: int, hi: int) -> DataFram
     """(user_id, first, last): positions of the events of each user in a range of microseconds."""
     rows = dense(workloads.rows_of(spark, sf_dir, "user_cum"), workloads.ALL["user_cum"])
     return rows.where(F.col("ts_us").between(lo, hi)).groupBy("user_id").agg(F.min("pos").alias("first"), F.max("pos").alias("last"))
+
+
+# times ------------------------------------------------------------------------------------------
+
+#: Series and queries of the timed comparison of engines.
+TIMED = ("tq1", "tq2", "tq3_sum", "tq4_sum", "q6_agg_range", "q9_latest", "q10_time_bucket")
+RECONSTRUCTED = ("tq1", "tq4_sum")
+RANGES = (100, 1_000, 10_000)
+
+
+def on_disk(spark, sf_dir: str, name: str, folder: str) -> tuple[Store, DataFrame, dict[str, float]]:
+    """A series as segments and outliers on disk, as sorted raw rows beside it, and what inserting each took.  Both are made from
+    one table of the rows, written first, so that deriving the series is in neither time."""
+    spec = workloads.ALL[name]
+    rows = written(workloads.rows_of(spark, sf_dir, name), f"rows-{name}")
+    points = rows.count() * len(spec.values)
+    t = time.perf_counter()
+    insert(rows, spec, backend := ParquetBackend(f"{folder}/{name}"))
+    took = time.perf_counter() - t
+    keys, at = [*spec.tags, "pos"], f"{folder}/{name}/raw"
+    t = time.perf_counter()
+    rows.repartitionByRange(*keys).sortWithinPartitions(*keys).write.parquet(at)
+    plain = time.perf_counter() - t
+    st, raw = open_store(spark, backend), spark.read.schema(rows.schema).parquet(at)
+    size = metrics.disk_bytes(st.segments) + metrics.disk_bytes(st.outliers)
+    return st, raw, {
+        "insert_s": took, "insert_mb_per_s": metrics.throughput(points, took), "insert_raw_s": plain, "insert_raw_mb_per_s": metrics.throughput(points, plain),
+        "disk_bytes": size, "disk_bytes_raw": metrics.disk_bytes(raw), "values": points,
+    }
+
+
+def timed(df_of) -> tuple[float, float, float]:
+    """Seconds of building and running a query for the first time, of building and running it anew, and of running what was built
+    once more (Spark plans it again; the expressions are there)."""
+    took = []
+    for again in (False, False, True):
+        t = time.perf_counter()
+        df = df if again else df_of()
+        metrics.seconds(df)
+        took.append(time.perf_counter() - t)
+    return tuple(took)
+
+
+def engine_times(spark, sf_dir: str, folder: str) -> tuple[dict[str, float], dict[str, dict[str, float]]]:
+    """Seconds of each query on segments and outliers, on raw rows and on rows made from the segments first, all read from disk:
+    the three of ``timed``, as ``<label>_first``, ``<label>`` and ``<label>_prepared``; TQ1 by length of range; TQ4 by style.  And the insertion measures."""
+    kinds, out, inserted, made = {**workloads.IOT, **workloads.TEMPLATES}, {}, {}, {}
+
+    def put(label: str, df_of) -> None:
+        out[f"{label}_first"], out[label], out[f"{label}_prepared"] = timed(df_of)
+
+    for name in dict.fromkeys(kinds[k][0] for k in TIMED):
+        st, raw, inserted[name] = on_disk(spark, sf_dir, name, folder)
+        spec = workloads.ALL[name]
+        made[name] = {"dual": DualEngine(st), "raw": RawEngine(raw, spec.tags), "reconstruct": ReconstructEngine(st, spec.values)}
+    for kind in TIMED:
+        name, q = kinds[kind]
+        for label, eng in made[name].items():
+            if label == "reconstruct" and kind not in RECONSTRUCTED:
+                continue
+            put(f"{kind}_{label}", lambda: eng.run(q))
+    for size in RANGES:
+        name, q = kinds["tq1"]
+        for label in ("dual", "raw"):
+            put(f"tq1_{size}_{label}", lambda: made[name][label].run(replace(q, between=(1_000, 999 + size))))
+    name, q = kinds["tq4_sum"]
+    for style in ("EB",):
+        put(f"tq4_sum_dual_{style}", lambda: made[name]["dual"].run(replace(q, style=style)))
+    return out, inserted

@@ -104,3 +104,16 @@ def test_dual_answers_with_lost_or_wrong_rows_do_not_pass(name, spark, sf, monke
     for spoil in (lambda got: got.limit(0), lambda got: got.withColumn(value, got[value] * 1.5 + 1)):
         monkeypatch.setattr(registry.workloads, "dual_bench", lambda s, d, n, spoil=spoil: spoil(dual(s, d, n)))
         assert not run(spark, sf).first()["ok"]
+
+
+def test_engines_agree_on_stored_tables(spark, sf, tmp_path):
+    from segstore import experiments
+    from segstore.plans import workloads
+
+    st, raw, measures = experiments.on_disk(spark, sf, "event_ma", str(tmp_path))
+    q = Query(("m256",), between=(100, 499), where=Cmp("m64", ">", 50.0))
+    made = {r["pos"]: r["m256"] for r in DualEngine(st).run(q).collect()}
+    want = {r["pos"]: r["m256"] for r in workloads.dual(spark, sf, "event_ma", q).collect()}
+    assert made == want and made
+    assert raw.count() * 3 == measures["values"] and measures["disk_bytes"] > 0
+    assert all(t > 0 for t in experiments.timed(lambda: raw.where("pos < 5")))
