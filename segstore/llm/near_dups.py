@@ -34,7 +34,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Stages, arrow_rows, components, sorted_groups
+from .common import Stages, arrow_rows, components, small_broadcasts, sorted_groups
 
 WORDS, MINIMA, CHUNK = 5, 64, 4
 PERCENT = 75
@@ -284,6 +284,7 @@ def _with_pivot(rows: DataFrame, first: bool) -> DataFrame:
 
 def labelled(stages: Stages, docs: DataFrame, text: str = "text", key: str = "doc_id", words: int = WORDS, percent: int = PERCENT, pivot_rounds: int = 3) -> DataFrame:
     """(row, id, n_shingles, c): c is the component's number, the same for all rows of a component and for no others."""
+    small_broadcasts(stages.spark)
     made = stages.put(sketch(docs, text, key, words))
     classes = made.where("set_hash is not null").groupBy("set_hash").agg(F.min("row").alias("rep"), F.first("sig").alias("sig"), F.first("n_shingles").alias("n"))
     classes = stages.put(classes)
