@@ -117,3 +117,14 @@ def test_engines_agree_on_stored_tables(spark, sf, tmp_path):
     assert made == want and made
     assert raw.count() * 3 == measures["values"] and measures["disk_bytes"] > 0
     assert all(t > 0 for t in experiments.timed(lambda: raw.where("pos < 5")))
+
+
+@pytest.mark.parametrize("name", ["op_math"])
+def test_values_of_zero_against_sql(name, spark, tmp_path):
+    from conftest import same
+
+    rows = [(0, 0.0), (1, 0.01), (2, 50.0), (3, 560.21)]
+    spark.createDataFrame(rows, "event_id long, value double").coalesce(1).write.parquet(str(tmp_path / "made"))
+    (tmp_path / "in").mkdir()
+    next((tmp_path / "made").glob("part-*")).rename(tmp_path / "in" / "events.parquet")
+    same(spark, name, str(tmp_path / "in"), registry.QUERIES[name], registry.ORACLE[name])
