@@ -119,7 +119,7 @@ def test_engines_agree_on_stored_tables(spark, sf, tmp_path):
     assert all(t > 0 for t in experiments.timed(lambda: raw.where("pos < 5")))
 
 
-@pytest.mark.parametrize("name", ["op_math", "bf16_directed"])
+@pytest.mark.parametrize("name", ["op_math", "bf16_directed", "quantize_rel"])
 def test_values_of_zero_against_sql(name, spark, tmp_path):
     from conftest import same
 
