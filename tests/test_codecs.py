@@ -43,3 +43,14 @@ def test_integers():
     t = np.cumsum(RNG.integers(1, 1000, 700))
     assert np.array_equal(delta2_decode(delta2_encode(t)), t)
     assert zigzag(np.array([7, -1, 64])).tolist() == [14, 1, 128] and len(varint([14])) == 1 and len(varint([128])) == 2
+
+
+@pytest.mark.parametrize("name", list(BOUNDED))
+@pytest.mark.parametrize("low", [0.0, -400.0])
+def test_zeros_come_back_under_a_relative_bound(name, low):
+    enc, dec = BOUNDED[name]
+    v = np.round(np.random.default_rng(6).uniform(low, 490, 300), 2)
+    v[[0, 7, 130, 131, 299]] = 0.0
+    w, bound = dec(enc(v, ErrorBound.rel(0.01))), ErrorBound.rel(0.01)
+    lo, hi = bound.range_of(v)
+    assert (w[v == 0] == 0).all() and ((w >= lo - 1e-9) & (w <= hi + 1e-9)).all()
