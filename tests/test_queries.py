@@ -128,3 +128,17 @@ def test_values_of_zero_against_sql(name, spark, tmp_path):
     (tmp_path / "in").mkdir()
     next((tmp_path / "made").glob("part-*")).rename(tmp_path / "in" / "events.parquet")
     same(spark, name, str(tmp_path / "in"), registry.QUERIES[name], registry.ORACLE[name])
+
+
+def test_compressed_stream_decodes_its_events_only(spark, tmp_path, monkeypatch):
+    """Events of one user far apart, of several chunks, of 0 and of no user: no position between them is decoded."""
+    from segstore.streaming import stream
+
+    rows = [(i * 9_000, 1, 5.0 + i % 3) for i in range(20)] + [(70_000, 2, 0.0), (7, None, 3.0)]
+    spark.createDataFrame(rows, "event_id long, user_id long, value double").coalesce(1).write.parquet(str(tmp_path / "made"))
+    (tmp_path / "in").mkdir()
+    next((tmp_path / "made").glob("part-*")).rename(tmp_path / "in" / "events.parquet")
+    seen = []
+    monkeypatch.setattr(stream, "decompress", lambda st: seen.append(decompress(st)) or seen[-1])
+    assert stream.compressed(spark, str(tmp_path / "in")).first() == (22, 0)
+    assert seen[0].count() == 22
