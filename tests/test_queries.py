@@ -142,3 +142,13 @@ def test_compressed_stream_decodes_its_events_only(spark, tmp_path, monkeypatch)
     monkeypatch.setattr(stream, "decompress", lambda st: seen.append(decompress(st)) or seen[-1])
     assert stream.compressed(spark, str(tmp_path / "in")).first() == (22, 0)
     assert seen[0].count() == 22
+
+
+MOVED = ["cone_case_a"]
+
+
+@pytest.mark.parametrize("name", MOVED)
+def test_moved_queries_read_a_given_table(name, check, spark, tmp_path):
+    check(name, registry.QUERIES[name], registry.ORACLE[name])
+    with pytest.raises(Exception, match="PATH_NOT_FOUND"):
+        registry.QUERIES[name](spark, str(tmp_path)).collect()
