@@ -144,7 +144,7 @@ def test_compressed_stream_decodes_its_events_only(spark, tmp_path, monkeypatch)
     assert seen[0].count() == 22
 
 
-MOVED = ["cone_case_a", "cone_case_b", "cone_planted_spikes", "detect_vopt_small", "filter_logic", "hot_series_chunks", "count_unknown_part", "avg_bounds_greedy", "avg_monte_carlo"]
+MOVED = ["cone_case_a", "cone_case_b", "cone_planted_spikes", "detect_vopt_small", "filter_logic", "hot_series_chunks", "count_unknown_part", "avg_bounds_greedy", "avg_monte_carlo", "min_max_default"]
 
 
 @pytest.mark.parametrize("name", MOVED)
