@@ -33,7 +33,7 @@ K, TABLES, ROUNDS, BLOCK = 10, 6, 4, 96
 AUDIT, LINKED, AUDIT_MOST = 256, 300, 65_536
 
 
-def _matrix(column, kind: str) -> np.ndarray:
+def _matrix(column, kind: str = "f4") -> np.ndarray:
     """Rows of unit length, in double precision, from a binary column of numbers of numpy's ``kind``."""
     x = np.frombuffer(b"".join(column), kind).reshape(len(column), -1).astype(np.float64)
     if kind == "f8":  # by powers of two, so that squares neither overflow nor vanish
