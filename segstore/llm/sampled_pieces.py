@@ -20,6 +20,7 @@ equal results.
 
 from __future__ import annotations
 
+import itertools
 import math
 from functools import lru_cache
 from itertools import chain
@@ -37,16 +38,21 @@ from .token_counts import UNITS, Counter, merged
 ALPHA, SAMPLES = 1.0, 2
 #: Characters that one round of the search handles together, and edges of the lattices of known units that a worker keeps:
 #: both bound its memory, no result depends on them.
-TOGETHER, KEPT_EDGES = 400_000, 4_000_000
+TOGETHER, KEPT_EDGES = 400_000, 5_500_000
+#: Words that the library encodes as one text: its work on a text grows faster than the text does.
+TOGETHER_ENCODED = 2_000
 #: Log-probability of a way's beginning down to which branches are looked at first; see ``Way``.
 NEAR = -80.0
 _GOLD, _M1, _M2 = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB)
 
 
 def _mix(x: np.ndarray) -> np.ndarray:
-    x = (x ^ (x >> np.uint64(30))) * _M1
-    x = (x ^ (x >> np.uint64(27))) * _M2
-    return x ^ (x >> np.uint64(31))
+    x = x ^ (x >> np.uint64(30))
+    x *= _M1
+    x ^= x >> np.uint64(27)
+    x *= _M2
+    x ^= x >> np.uint64(31)
+    return x
 
 
 def uniforms(seed: np.ndarray, counter: np.ndarray) -> np.ndarray:
@@ -102,13 +108,16 @@ class Units:
         if np.any(self.hashes[1:] == self.hashes[:-1]):
             raise ValueError("two pieces have one hash")
         self.weights = np.array([self.weight[names[i]] for i in order])
-        self.ids = np.array([self.id[names[i]] for i in order], np.int32)
+        self.kind = np.int16 if len(v.pieces) <= 1 << 15 else np.int32
+        self.ids = np.array([self.id[names[i]] for i in order], self.kind)
+        #: Characters of each piece; the last four are for -1 to -4, a character that the vocabulary lacks.
+        self.sizes = np.array([*(len(p) for p, *_ in v.pieces), 1, 1, 1, 1], np.int64)
         # a piece is looked up under the first bits of its hash; few slots hold two pieces or more
         bits = 20
         self.shift = np.uint64(64 - bits)
         edges = np.searchsorted(self.hashes, np.arange((1 << bits) + 1, dtype=np.float64) * 2.0 ** (64 - bits))
         self.slot, held = np.minimum(edges[:-1], len(names) - 1).astype(np.int32), np.diff(edges)
-        self.crowded, self.deep = held > 1, int(held.max())
+        self.taken, self.crowded, self.deep = held > 0, held > 1, int(held.max())
 
     @staticmethod
     def hash_of(piece: str) -> int:
@@ -133,52 +142,68 @@ class Units:
         return out
 
     def build(self, units: list[str]) -> tuple[np.ndarray, ...]:
-        """Lattices of units of one length: (edges into each node, cumulated probabilities, characters, pieces).
+        """Lattices of units of one length: (edges into each node, cumulated probabilities, pieces).
 
-        Node e of a unit is its first e characters.  The edges into a node have the characters of their piece, the piece (-n for a
-        character of n bytes that the vocabulary lacks) and their probability given the node, cumulated."""
+        Node e of a unit is its first e characters.  The edges into a node have the piece (-n for a character of n bytes that the
+        vocabulary lacks) and their probability given the node, cumulated."""
         m, n = len(units), len(units[0])
         span = min(self.longest, n)
-        chars = np.frombuffer("".join(units).encode("utf-32-le", "surrogatepass"), np.uint32).reshape(m, n).T.astype(np.uint64)
-        # by (end, place, unit): the longest piece first, units side by side
-        weight, piece = np.zeros((n, span, m)), np.zeros((n, span, m), np.int32)
+        chars = np.frombuffer("".join(units).encode("utf-32-le", "surrogatepass"), np.uint32).reshape(m, n).T.astype(np.uint64, order="C")
+        # the longest piece first: for the sums by (end, place, unit), units side by side; pieces in the order edges are laid out
+        weight, piece = np.zeros(n * span * m), np.zeros(m * n * span, self.kind)
+
+        def put(at, size, weights, pieces):
+            start, who = np.divmod(at, m)
+            end = start + (size - 1)
+            weight[(end * span + (span - size)) * m + who] = weights
+            piece[(who * n + end) * span + (span - size)] = pieces
+
         with np.errstate(over="ignore"):
             h = np.zeros((n, m), np.uint64)
             for size in range(1, span + 1):
-                h = (h[: n - size + 1] if size > 1 else h) * _GOLD + chars[size - 1 :] + np.uint64(1)
-                at = self.find(h * _M1)
-                ok = at >= 0
-                weight[size - 1 :, span - size] = self.weights[at] * ok
-                piece[size - 1 :, span - size] = self.ids[at] * ok
-                if size == 1 and not ok.all():
-                    c = chars[~ok]
+                h = (h[: n - size + 1] if size > 1 else h) * _GOLD
+                h += chars[size - 1 :]
+                h += np.uint64(1)
+                x = (h * _M1).ravel()
+                near = np.flatnonzero(self.taken[(x >> self.shift).view(np.int64)])  # most strings share no slot with a piece
+                at = self.find(x[near])
+                near, at = near[at >= 0], at[at >= 0]
+                put(near, size, self.weights[at], self.ids[at])
+                if size == 1 and len(near) < n * m:
+                    lost = np.ones(n * m, bool)
+                    lost[near] = False
+                    lost = np.flatnonzero(lost)
+                    c = chars.ravel()[lost]
                     size_of = 1 + (c > 0x7F).astype(np.int32) + (c > 0x7FF) + (c > 0xFFFF)
-                    weight[:, span - 1][~ok] = self.lost ** size_of.astype(float)
-                    piece[:, span - 1][~ok] = -size_of
+                    put(lost, 1, self.lost ** size_of.astype(float), -size_of)
+        by_end = weight.reshape(n, span, m)
         mass = np.zeros((n + 1, m))
         mass[0] = 1.0
         for end in range(1, n + 1):
             k = min(span, end)
-            w = weight[end - 1, span - k :]
+            w = by_end[end - 1, span - k :]
             w *= mass[end - k : end]
-            for j in range(1, k):
-                w[j] += w[j - 1]
+            if m < 100:
+                np.cumsum(w, axis=0, out=w)
+            else:  # the same sums, quicker on many units
+                for j in range(1, k):
+                    w[j] += w[j - 1]
             total = w[-1].copy()
             w /= total
             mass[end] = total
             if total.min() < 1e-200:  # only ratios matter; other units stay as they are
                 small = np.flatnonzero(total < 1e-200)
                 mass[end - k : end + 1, small] /= total[small]
-        there = np.ascontiguousarray((piece != 0).transpose(2, 0, 1))
+        at = np.flatnonzero(piece)
+        into = at // span  # unit by unit and end by end
+        who, end = np.divmod(into, n)
+        j = at - into * span
         counts = np.zeros((m, n + 1), np.int64)
-        counts[:, 1:] = there.sum(axis=2)
-        at = np.flatnonzero(there)
-        who, place = at // (n * span), at % (n * span)
-        where = place * m + who
-        cum, j = weight.ravel()[where], place % span
+        counts[:, 1:] = np.bincount(into, minlength=m * n).reshape(m, n)
+        cum = weight[(end * span + j) * m + who]
         ends = np.cumsum(counts.ravel())
         cum[ends[counts.ravel() > 0] - 1] = 1.0
-        return counts.ravel(), cum, (span - j).astype(np.uint16), piece.ravel()[where]
+        return counts.ravel(), cum, piece[at]
 
 
 class Encoder:
@@ -189,6 +214,8 @@ class Encoder:
         self.lib, self.rank, self.vocab = library(path), Counter(path).rank, vocabulary(path)
         self.name = [p for p, *_ in self.vocab.pieces]
         self.raw = {i: b for b, i in self.vocab.byte_id.items()}
+        self.high = {i for i, b in self.raw.items() if b > 0x7F}
+        self.shown = [chr(self.raw[i]) if i in self.raw else p for i, p in enumerate(self.name)]
         self.begins = np.array([p.startswith(SPACE) for p in self.name], bool)
 
     def _own(self, unit: str) -> list[int]:
@@ -203,8 +230,8 @@ class Encoder:
     def marked(self, ids: list[int]) -> str:
         """The characters that pieces stand for, marks and all; runs of byte pieces are read as UTF-8."""
         name, raw = self.name, self.raw
-        if raw.keys().isdisjoint(ids):
-            return "".join([name[i] for i in ids])
+        if self.high.isdisjoint(ids):
+            return "".join(map(self.shown.__getitem__, ids))
         return b"".join(bytes([raw[i]]) if i in raw else name[i].encode("utf-8", "surrogatepass") for i in ids).decode("utf-8", "replace")
 
     def measure(self, units: list[str]) -> tuple[np.ndarray, np.ndarray]:
@@ -212,24 +239,33 @@ class Encoder:
         its decoding is theirs in a row, so it comes back if all of them do and no mark stood in it.
 
         Words behind one mark are encoded as one text, which no piece crosses from word to word; what starts with a mark is the
-        first piece of the next word."""
-        word = np.array([len(u) > 1 and u[0] == SPACE and u[1] != SPACE for u in units], bool)
+        first piece of the next word.  Words without marks are encoded behind line ends, which are no part of any piece."""
         count, fine = np.zeros(len(units), np.int64), np.ones(len(units), bool)
-        for i in np.flatnonzero(~word):
+        word = np.array([u[0] == SPACE and len(u) > 1 and u[1] != SPACE for u in units], bool)
+        plain = np.zeros(len(units), bool)
+        rest = np.flatnonzero(~word)
+        plain[rest] = [SPACE not in units[i] and "\n" not in units[i] for i in rest]
+        for i in np.flatnonzero(~word & ~plain):
             ids = self._own(units[i])
             count[i], fine[i] = len(ids), self.marked(ids) == units[i]
-        at = np.flatnonzero(word)
-        for a in range(0, len(at), 20_000):
-            some = at[a : a + 20_000]
-            text = "".join([units[i] for i in some])
-            ids = self.lib.encode(text[1:].replace(SPACE, " "), num_threads=1)
-            begins = np.flatnonzero(self.begins[ids])
-            if len(begins) == len(some):
-                count[some] = np.diff(np.append(begins, len(ids)))
-                if self.marked(ids) == text:
-                    continue
-            for i, one in zip(some, self.encode([units[i] for i in some]), strict=True):
-                count[i], fine[i] = len(one), self.marked(one) == units[i]
+        for kind in (word, plain):
+            at = np.flatnonzero(kind)
+            for a in range(0, len(at), TOGETHER_ENCODED):
+                some = at[a : a + TOGETHER_ENCODED]
+                if kind is word:
+                    text = "".join([units[i] for i in some])
+                    ids = self.lib.encode(text[1:].replace(SPACE, " "), num_threads=1)
+                    begins, own = np.flatnonzero(self.begins[ids]), 0
+                else:
+                    text = SPACE + "\n" + "\n".join([units[i] for i in some])
+                    ids = self.lib.encode(text[1:], num_threads=1)
+                    begins, own = np.flatnonzero(np.array(ids) == self.vocab.byte_id.get(10, -1)), 1
+                if len(begins) == len(some):
+                    count[some] = np.diff(np.append(begins, len(ids))) - own
+                    if self.marked(ids) == text:
+                        continue
+                for i, one in zip(some, self.encode([units[i] for i in some]), strict=True):
+                    count[i], fine[i] = len(one), self.marked(one) == units[i]
         return count, fine
 
 
@@ -239,38 +275,56 @@ def _runs(start: np.ndarray, length: np.ndarray) -> np.ndarray:
     return np.arange(ends[-1] if len(ends) else 0) + np.repeat(start - (ends - length), length)
 
 
+class _Numbers(dict):
+    """unit -> number; a unit not met before gets the next one and is listed in ``fresh``."""
+
+    def __init__(self, *given):
+        super().__init__(*given)
+        self.fresh: list[str] = []
+
+    def __missing__(self, unit: str) -> int:
+        n = self[unit] = len(self)
+        self.fresh.append(unit)
+        return n
+
+
 class Lattices:
     """The lattices of distinct units, nodes of units and edges of nodes laid end to end, and what the encoder says of them.
 
-    Units met before are not built again.  Past ``KEPT_EDGES`` edges those used once are forgotten before the next texts, and all if
-    that leaves more than half."""
-
-    #: Of each edge: cumulated probability given its node, characters of its piece, the piece.
-    FIELDS = (("cum", np.float64), ("size", np.uint16), ("piece", np.int32))
+    Units met before are not built again.  Past ``KEPT_EDGES`` edges those used once are forgotten before the next texts, and so are
+    those used least if that leaves more than half."""
 
     def __init__(self, units: Units, coder: Encoder | None = None, kept: int = KEPT_EDGES):
         self.units, self.coder, self.kept = units, coder, kept
+        #: Of each edge: cumulated probability given its node, the piece.
+        self.fields = (("cum", np.float64), ("piece", units.kind))
         self.forget()
 
     def forget(self, keep: np.ndarray | None = None) -> None:
-        """Only the types ``keep`` (ascending) stay, in new arrays: batches made before hold the old ones."""
-        held, room, names = getattr(self, "held", None), self.kept // 16 + 2, getattr(self, "names", [])
-        self.held = {name: np.empty(self.kept + (1 << 18), kind) for name, kind in self.FIELDS}  # pages not written to take no memory
-        self.held |= {"first": np.zeros(8 * room, np.int64), "base": np.zeros(room, np.int64), "count": np.zeros(room, np.int32), "fine": np.ones(room, bool), "uses": np.zeros(room, np.int32)}
-        self.names: list[str] = []
-        self.edges = self.nodes = 0
-        if keep is not None and len(keep):
+        """Only the types ``keep`` (ascending) stay, in new arrays (one after the other, so that no two copies of all are held), and
+        what they were used before counts half."""
+        held, room, names = getattr(self, "held", {}), self.kept // 16 + 2, getattr(self, "names", [])
+        keep = np.empty(0, np.int64) if keep is None else keep
+        kinds = {name: (self.kept + (1 << 18), kind) for name, kind in self.fields} | {"first": (8 * room, np.int32), "base": (room, np.int64), "count": (room, np.int32), "fine": (room, bool), "uses": (room, np.int32)}
+        stay = {}
+        if len(keep):
             base, first = held["base"], held["first"]
             lengths = base[keep + 1] - base[keep]
             node = _runs(base[keep], lengths)
             counts = first[node + 1] - first[node]
             edge = _runs(first[base[keep]], first[base[keep + 1]] - first[base[keep]])
-            for name, _ in self.FIELDS:
-                self._put(name, 0, held[name][edge])
+            stay = {name: edge for name, _ in self.fields} | {"uses": keep} | ({"count": keep, "fine": keep} if self.coder is not None else {})
+        self.held, self.names, self.edges, self.nodes = held, [names[i] for i in keep], 0, 0
+        for name, (size, kind) in kinds.items():
+            kept = held[name][stay[name]] if name in stay else None
+            held[name] = np.zeros(size, kind)  # pages not written to take no memory
+            if kept is not None:
+                self._put(name, 0, kept)
+        if len(keep):
             self._put("first", 1, np.cumsum(counts)), self._put("base", 1, np.cumsum(lengths))
-            self._put("count", 0, held["count"][keep]), self._put("fine", 0, held["fine"][keep])
-            self.names, self.edges, self.nodes = [names[i] for i in keep], len(edge), len(node)
-        self.types = dict(zip(self.names, range(len(self.names)), strict=True))
+            held["uses"] //= 2
+            self.edges, self.nodes = len(edge), len(node)
+        self.types = _Numbers(zip(self.names, range(len(self.names)), strict=True))
 
     def _put(self, name: str, at: int, values: np.ndarray) -> None:
         old = self.held[name]
@@ -280,39 +334,52 @@ class Lattices:
             self.held[name] = old = new
         old[at : at + len(values)] = values
 
-    def add(self, new: list[str]) -> None:
-        by_size: dict[int, list[str]] = {}
-        for u in new:
-            by_size.setdefault(len(u), []).append(u)
-        for size, us in sorted(by_size.items()):
+    def add(self, new: list[str]) -> np.ndarray:
+        """Builds ``new``, which ``types`` does not hold for good yet; their numbers."""
+        lengths = np.fromiter(map(len, new), np.int64, len(new))
+        order = np.argsort(lengths, kind="stable")
+        numbers = np.empty(len(new), np.int64)
+        numbers[order] = np.arange(len(self.names), len(self.names) + len(new))
+        us, lengths = [new[i] for i in order], lengths[order]
+        for start, stop in itertools.pairwise([*np.flatnonzero(np.diff(lengths, prepend=-1)).tolist(), len(us)]):
+            size = int(lengths[start])
             some = max(1, 300_000 // (size * min(size, self.units.longest)))
-            for a in range(0, len(us), some):
-                part = us[a : a + some]
+            for a in range(start, stop, some):
+                part = us[a : min(a + some, stop)]
                 counts, *made = self.units.build(part)
-                for (name, _), values in zip(self.FIELDS, made, strict=True):
+                for (name, _), values in zip(self.fields, made, strict=True):
                     self._put(name, self.edges, values)
+                if self.edges + len(made[0]) >= 1 << 31:
+                    self.held["first"] = self.held["first"].astype(np.int64)
                 self._put("first", self.nodes + 1, self.edges + np.cumsum(counts))
-                n = len(self.types)
+                n = len(self.names)
                 self._put("base", n + 1, self.nodes + (size + 1) * np.arange(1, len(part) + 1))
-                if self.coder is not None:
-                    count, fine = self.coder.measure(part)
-                    self._put("count", n, count), self._put("fine", n, fine)
                 self._put("uses", n, np.zeros(len(part), np.int32))
-                self.types |= zip(part, range(n, n + len(part)), strict=True)
                 self.names += part
                 self.edges, self.nodes = self.edges + len(made[0]), self.nodes + len(counts)
+        if self.coder is not None and us:
+            count, fine = self.coder.measure(us)
+            self._put("count", len(self.names) - len(us), count), self._put("fine", len(self.names) - len(us), fine)
+        self.types |= zip(us, range(len(self.names) - len(us), len(self.names)), strict=True)
+        return numbers
 
     def types_of(self, flat: list[str]) -> np.ndarray:
         if self.edges > self.kept:
-            keep = np.flatnonzero(self.held["uses"][: len(self.names)] > 1)
+            uses = self.held["uses"]
+            keep = np.flatnonzero(uses[: len(self.names)] > 1)
             base, first = self.held["base"], self.held["first"]
-            left = int((first[base[keep + 1]] - first[base[keep]]).sum())
-            self.forget(keep if 2 * left <= self.kept else None)
-        types = self.types
-        new = [u for u in dict.fromkeys(flat) if u not in types]
-        if new:
-            self.add(new)
+            size = first[base[keep + 1]] - first[base[keep]]
+            if 2 * size.sum() > self.kept:
+                order = np.argsort(-uses[keep], kind="stable")
+                keep = np.sort(keep[order[2 * np.cumsum(size[order]) <= self.kept]])
+            self.forget(keep)
+        types, old = self.types, len(self.names)
         found = np.fromiter(map(types.__getitem__, flat), np.int64, len(flat))
+        if types.fresh:
+            new, types.fresh = types.fresh, []
+            numbers = self.add(new)
+            late = np.flatnonzero(found >= old)
+            found[late] = numbers[found[late] - old]
         if len(found):
             used = np.bincount(found)
             self.held["uses"][: len(used)] += used
@@ -338,7 +405,7 @@ class Batch:
         self.own = np.arange(len(flat)) - np.repeat(np.cumsum(sizes) - sizes, sizes)  # number of each unit in its text
         self.type = lattices.types_of(flat)
         held = lattices.held
-        self.cum, self.size, self.piece = (held[name] for name, _ in lattices.FIELDS)
+        self.cum, self.piece, self.sizes = held["cum"], held["piece"], lattices.units.sizes
         self.base, self.first = held["base"], held["first"]  # first node of each type, first edge of each node
         self.count, self.fine = held["count"], held["fine"]
 
@@ -347,8 +414,8 @@ class Batch:
         return self.cum[edge] - np.where(edge > self.first[node], self.cum[edge - 1], 0.0)
 
     def draw(self, unit: np.ndarray, node: np.ndarray, seed: np.ndarray, salt: int):
-        """Ways from ``node`` (of ``unit``, ascending) back to the unit's start: step arrays (unit, node, edge), in the order
-        (unit, step)."""
+        """Ways from ``node`` (of ``unit``, ascending) back to the unit's start: step arrays (unit, node, edge, probability of the edge
+        given the node), in the order (unit, step)."""
         steps = []
         live, at, step = np.arange(len(unit)), node, 0
         base, seeds, own = self.base[self.type[unit]], seed[self.row[unit]], self.own[unit]
@@ -356,22 +423,24 @@ class Batch:
         while len(live):
             where = base[live] + at
             u = uniforms(seeds[live], (own[live] << 24) + (step << 8) + salt)
-            edge = self.first[where]
-            miss = np.flatnonzero(self.cum[edge] < u)
+            edge = self.first[where].astype(np.int64)
+            prob = self.cum[edge]
+            miss = later = np.flatnonzero(prob < u)
             while len(miss):  # long pieces come first and mostly take it
                 edge[miss] += 1
                 miss = miss[self.cum[edge[miss]] < u[miss]]
-            steps.append((live, where, edge))
+            prob[later] = self.cum[edge[later]] - self.cum[edge[later] - 1]
+            steps.append((live, where, edge, prob))
             counts[1:][live] += 1
-            at = at - self.size[edge]
+            at = at - self.sizes[self.piece[edge]]
             go = np.flatnonzero(at > 0)
             live, at, step = live[go], at[go], step + 1
         offset = np.cumsum(counts)
-        units, nodes, edges = (np.empty(offset[-1], np.int64) for _ in range(3))
-        for number, (who, where, edge) in enumerate(steps):
+        units, nodes, edges, probs = (np.empty(offset[-1], kind) for kind in (np.int64, np.int64, np.int64, np.float64))
+        for number, (who, where, edge, prob) in enumerate(steps):
             to = offset[who] + number
-            units[to], nodes[to], edges[to] = unit[who], where, edge
-        return units, nodes, edges
+            units[to], nodes[to], edges[to], probs[to] = unit[who], where, edge, prob
+        return units, nodes, edges, probs
 
     def ends(self, unit: np.ndarray) -> np.ndarray:
         t = self.type[unit]
@@ -381,12 +450,11 @@ class Batch:
 class Way:
     """One leaf for every text: its steps, their log-probabilities and the Gumbel maxima of what branches off."""
 
-    def __init__(self, batch: Batch, unit, node, edge, bound, seed, salt, fixed=None):
-        self.unit, self.node, self.edge = unit, node, edge
+    def __init__(self, batch: Batch, unit, node, edge, prob, bound, seed, salt, fixed=None):
+        self.unit, self.node, self.edge, self.prob = unit, node, edge, prob
         row = batch.row[unit]
         texts = len(bound)
         self.begin = np.searchsorted(row, np.arange(texts + 1))
-        self.prob = batch.prob(edge, node)
         log = np.log(np.maximum(self.prob, 1e-300))
         self.logp, lead = np.zeros(texts), np.zeros(len(row))  # lead: log-probability of the steps before
         for t in np.flatnonzero(self.begin[1:] > self.begin[:-1]):  # sums by text, so that no text reaches another
@@ -447,7 +515,7 @@ def sample(batch: Batch, seeds: np.ndarray, k: int) -> tuple[list[Way], np.ndarr
         if turn == k:
             return ways, np.stack(valid), top
         ok = np.isfinite(top)
-        parts_u, parts_n, parts_e, more_u, more_at, more_row = [], [], [], [], [], []
+        parts_u, parts_n, parts_e, parts_p, more_u, more_at, more_row = [], [], [], [], [], [], []
         fixed = np.zeros(texts, np.int64)
         spare: dict[int, tuple] = {}
         for r in np.flatnonzero(ok):
@@ -471,9 +539,9 @@ def sample(batch: Batch, seeds: np.ndarray, k: int) -> tuple[list[Way], np.ndarr
                 e = -math.log(float(uniforms(seed[r : r + 1], np.array([(1 << 61) + 2 * turn + 1]))[0]))
                 w.side[i] = -np.logaddexp(-top[r], math.log(e) - (w.lead[i] + math.log(left)))
             a, b = int(w.begin[r]), int(w.begin[r + 1])
-            parts_u.append(np.append(w.unit[a:i], unit)), parts_n.append(np.append(w.node[a:i], node)), parts_e.append(np.append(w.edge[a:i], new))
+            parts_u.append(np.append(w.unit[a:i], unit)), parts_n.append(np.append(w.node[a:i], node)), parts_e.append(np.append(w.edge[a:i], new)), parts_p.append(np.append(w.prob[a:i], here[new - lo]))
             fixed[r] = i - a + 1
-            spare[int(r)] = (unit, node - int(batch.base[batch.type[unit]]) - int(batch.size[new]))
+            spare[int(r)] = (unit, node - int(batch.base[batch.type[unit]]) - int(batch.sizes[batch.piece[new]]))
             del b
         # down to the leaf: the rest of the branching unit, then all later units
         unit_end = np.searchsorted(batch.row, np.arange(texts), side="right")
@@ -484,14 +552,14 @@ def sample(batch: Batch, seeds: np.ndarray, k: int) -> tuple[list[Way], np.ndarr
             more_u.append(later), more_at.append(batch.ends(later))
             more_row.append(r)
         z = np.empty(0, np.int64)
-        fu, fn, fe = batch.draw(np.concatenate(more_u), np.concatenate(more_at), seed, turn) if more_u else (z, z, z)
+        fu, fn, fe, fp = batch.draw(np.concatenate(more_u), np.concatenate(more_at), seed, turn) if more_u else (z, z, z, z)
         fixed_rows = np.repeat(np.array(list(spare), np.int64), [len(x) for x in parts_u]) if parts_u else z
-        hu, hn, he = (np.concatenate(x) if x else z for x in (parts_u, parts_n, parts_e))
+        hu, hn, he, hp = (np.concatenate(x) if x else z for x in (parts_u, parts_n, parts_e, parts_p))
         rows = np.concatenate([fixed_rows, batch.row[fu]])
         order = np.argsort(rows, kind="stable")  # the shared beginning of a text before its new steps
-        unit, node, edge = (np.concatenate(x)[order] for x in ((hu, fu), (hn, fn), (he, fe)))
+        unit, node, edge, prob = (np.concatenate(x)[order] for x in ((hu, fu), (hn, fn), (he, fe), (hp, fp)))
         counted = np.searchsorted(rows[order], np.arange(texts))
-        ways.append(Way(batch, unit, node, edge, np.where(ok, top, 0.0), seed, turn, fixed=counted + fixed))
+        ways.append(Way(batch, unit, node, edge, prob, np.where(ok, top, 0.0), seed, turn, fixed=counted + fixed))
         valid.append(ok)
     raise AssertionError
 
@@ -526,7 +594,7 @@ def laid_out(batch: Batch, way: Way, byte: dict[int, int]) -> tuple[np.ndarray,
     cut = np.flatnonzero(np.append(True, unit[1:] != unit[:-1])) if len(unit) else np.empty(0, np.int64)
     ends = np.append(cut[1:], len(unit))
     turned = np.repeat(cut + ends - 1, ends - cut) - np.arange(len(unit))  # a unit's steps run from its end to its start
-    piece = batch.piece[way.edge[turned]]
+    piece = batch.piece[way.edge[turned]].astype(np.int32)
     sizes = np.where(piece < 0, -piece, 1).astype(np.int64)
     after = np.concatenate([[0], np.cumsum(sizes)])
     ids = piece

@@ -267,3 +267,21 @@ def test_lattices_that_forget_give_the_same():
         assert out[0] == out[1]
         ids = sampled_pieces.laid_out(batch, ways[0], units.byte)
         assert all(ids[2][ids[1][r] : ids[1][r + 1]].tolist() == sampled_pieces.ids_of(batch, ways[0], r, byte=units.byte, unit_text=batch.flat) for r in range(20))
+
+
+def test_the_most_used_lattices_stay():
+    rnd = random.Random(3)
+    words = ["▁" + "".join(rnd.choice("abcdefgh") for _ in range(6)) for _ in range(400)]
+    hot = words[::40]
+    lattices = sampled_pieces.Lattices(sampled_pieces.Units(MODEL, 1.0), kept=2000)
+    lattices.types_of(words * 2 + hot * 5)
+    assert lattices.edges > 4000
+    lattices.types_of(["▁new"])
+    assert set(hot) < set(lattices.names) and 500 < lattices.edges <= 1100
+
+
+def test_words_without_marks_are_measured_together():
+    coder = sampled_pieces.Encoder(MODEL)
+    units = ["The", "\n", "Éeuxch", "▁▁▁", "▁two", "▁", "x中\U0001f600y", "<0x0A>", "▁\U0001f600"]
+    count, fine = coder.measure(units)
+    assert count.tolist() == [len(ids) for ids in coder.encode(units)] and fine.all()
