@@ -1,4 +1,4 @@
-"""Shared plumbing: tables, written intermediate tables, size-checked broadcasts, components."""
+"""Shared plumbing: tables, memory of workers, written intermediate tables, size-checked broadcasts, components."""
 
 from __future__ import annotations
 
@@ -42,6 +42,19 @@ def small_broadcasts(spark: SparkSession, most: int = BROADCAST_BYTES) -> None:
             spark.conf.set(name, str(most))
 
 
+_kept: list = [None, None]
+
+
+def kept_by_worker(key, make):
+    """What this worker process keeps under ``key`` from task to task, made when first asked for; no result depends on it.
+
+    One thing at a time, gone before another is made: each may take hundreds of MB, and the stages of a session share their workers."""
+    if _kept[0] != key:
+        _kept[:] = None, None
+        _kept[:] = key, make()
+    return _kept[1]
+
+
 def shared_dir(spark: SparkSession) -> str:
     """The folder all executors share: ``spark.checkpoint.dir``, or a temporary one where it is unset and all
     runs on this machine (tests)."""

@@ -18,18 +18,22 @@ are bounded; no result depends on that.
 from __future__ import annotations
 
 import re
+import uuid
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import arrow_rows
+from .common import arrow_rows, kept_by_worker
 
 WORD = re.compile(r"[^\W\d_]+")
 PER_LANG, SEQUENCES, LENGTH = 150, 1_200, 60
 REMEMBERED = 250_000
+#: Bytes of texts that are labelled together (a single longer text is labelled alone): bounds a worker's memory.
+TOGETHER = 2 << 20
 
 
 def words_of(text: str) -> list[str]:
@@ -223,6 +227,23 @@ class Labeller:
             out.append((self.model.labels[best], float(min(1.0, max(0.0, share[best])))))
         return out
 
+    def column(self, texts: pa.Array) -> list[tuple[str, float]]:
+        """``shares`` of an Arrow column, a bounded group of texts at a time: the longest first, as a group takes as many steps as its
+        longest text has words."""
+        sizes = pc.fill_null(pc.binary_length(texts), 0).to_numpy(zero_copy_only=False)
+        order = np.argsort(-sizes.astype(np.int64), kind="stable")
+        out: list = [None] * len(order)
+        a = 0
+        while a < len(order):
+            b, size = a + 1, int(sizes[order[a]])
+            while b < len(order) and size + sizes[order[b]] <= TOGETHER:
+                size += int(sizes[order[b]])
+                b += 1
+            for i, share in zip(order[a:b].tolist(), self.shares(texts.take(pa.array(order[a:b])).to_pylist()), strict=True):
+                out[i] = share
+            a = b
+        return out
+
 
 def held_out(key: str = "doc_id"):
     return F.coalesce(F.crc32(F.col(f"`{key}`").cast("string").cast("binary")) % 3 == 1, F.lit(False))
@@ -246,12 +267,12 @@ def identify(docs: DataFrame, text: str = "text", lang: str = "lang", key: str =
     if model is None:
         return rows.select(key, "held_out", F.lit("und").alias("lang_pred"), F.lit(0.0).alias("score"))
     arrow_rows(spark)
-    shared = spark.sparkContext.broadcast(model)  # its size is bounded by the training sample
+    shared, mine = spark.sparkContext.broadcast(model), uuid.uuid4().hex  # its size is bounded by the training sample
 
     def run(batches):
-        labeller = Labeller(shared.value)
+        labeller = kept_by_worker(mine, lambda: Labeller(shared.value))
         for batch in batches:
-            got = labeller.shares(batch.column(2).to_pylist())
+            got = labeller.column(batch.column(2))
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array([g[0] for g in got], pa.string()), pa.array([g[1] for g in got], pa.float64())], names=[key, "held_out", "lang_pred", "score"])
 
     kind = rows.schema[0].dataType.simpleString()
@@ -265,12 +286,12 @@ def in_known_language(docs: DataFrame, least: float, text: str = "text", lang: s
     if model is None:
         return docs.limit(0)
     arrow_rows(spark)
-    shared, at = spark.sparkContext.broadcast(model), docs.columns.index(text)  # its size is bounded by the training sample
+    shared, mine, at = spark.sparkContext.broadcast(model), uuid.uuid4().hex, docs.columns.index(text)  # its size is bounded by the training sample
 
     def run(batches):
-        labeller = Labeller(shared.value)
+        labeller = kept_by_worker(mine, lambda: Labeller(shared.value))
         for batch in batches:
-            got = labeller.shares(batch.column(at).to_pylist())
+            got = labeller.column(batch.column(at))
             yield batch.filter(pa.array([label != "und" and score >= least for label, score in got], pa.bool_()))
 
     return docs.mapInArrow(run, docs.schema)

@@ -31,7 +31,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import arrow_rows
+from .common import arrow_rows, kept_by_worker
 from .pieces import SPACE, default_model, vocabulary
 from .token_counts import UNITS, Counter, merged
 
@@ -386,10 +386,9 @@ class Lattices:
         return found
 
 
-@lru_cache(maxsize=1)
 def known_lattices(path: str, alpha: float) -> Lattices:
-    """Those of this worker process: they outlive a task, and no result depends on them."""
-    return Lattices(Units(path, alpha), Encoder(path))
+    """Those of this worker process: they outlive a task until another operator asks for memory, and no result depends on them."""
+    return kept_by_worker(("lattices", path, alpha), lambda: Lattices(Units(path, alpha), Encoder(path)))
 
 
 class Batch:

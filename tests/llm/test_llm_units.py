@@ -3,12 +3,14 @@
 import itertools
 import math
 import random
+import weakref
 from collections import Counter as Tally
 
 import numpy as np
+import pyarrow as pa
 import pytest
 
-from segstore.llm import embedding_dups, html_text, language_id, near_dups, sampled_pieces, token_counts
+from segstore.llm import common, embedding_dups, html_text, language_id, near_dups, sampled_pieces, token_counts
 from segstore.llm.pieces import SPACE, default_model, vocabulary
 
 MODEL = default_model()
@@ -115,6 +117,35 @@ def test_forward_backward_against_enumeration():
     assert np.isclose(norm, z_total)
 
 
+def test_texts_are_labelled_in_bounded_groups(monkeypatch):
+    rnd, longest = random.Random(6), []
+    text = lambda n: " ".join("".join(rnd.choice("aeikl") for _ in range(rnd.randint(1, 6))) for _ in range(n))
+    model = language_id.train([(text(60), label) for label in ("x", "y") for _ in range(5)], sequences=20, turns=3)
+    lab, inner = language_id.Labeller(model), language_id.forward_backward
+    texts = [None, "", "12"] + [text(rnd.randint(1, 80)) for _ in range(400)] + [text(3000), None]
+    want = lab.shares(texts)
+    monkeypatch.setattr(language_id, "TOGETHER", 4000)
+    monkeypatch.setattr(language_id, "forward_backward", lambda scores, sizes, *a: longest.append((len(scores), len(sizes))) or inner(scores, sizes, *a))
+    got = lab.column(pa.array(texts))
+    assert [g[0] for g in got] == [w[0] for w in want] and np.allclose([g[1] for g in got], [w[1] for w in want])
+    assert longest[0] == (3000, 1) and max(n for n, _ in longest[1:]) <= 2000 and len(longest) < 30
+    assert lab.column(pa.array([], pa.string())) == []
+
+
+def test_a_worker_keeps_one_thing():
+    made, alive = [], lambda: [x for x in made if x() is not None]
+
+    class Large:
+        def __init__(self):
+            assert not alive()
+            made.append(weakref.ref(self))
+
+    assert common.kept_by_worker(("a", 1), Large) is common.kept_by_worker(("a", 1), Large)
+    sampled_pieces.known_lattices(MODEL, 1.0)
+    assert not alive()
+    assert isinstance(common.kept_by_worker(("b", 1), Large), Large) and len(made) == 2
+
+
 def test_language_of_code_switched_words():
     rnd = random.Random(5)
     sounds = {"aa": "ba ka la ma na".split(), "oo": "bo ko lo mo no".split()}
