@@ -1,6 +1,6 @@
 """Piece encoding and decoding, and sampled segmentations without replacement by Gumbel top-k.
 
-Encoding is by best merges (the library's, unit by unit), decoding joins pieces and byte pieces back to text.
+Encoding is by best merges, unit by unit (ours for short units, the library's for long ones), decoding joins pieces and byte pieces back to text.
 
 Sampling.  A text's lattice has every split into vocabulary pieces (characters that the vocabulary lacks are spelled in
 byte pieces); a split's probability is the normalized product of its pieces' weights, ``(2 + rank) ** -alpha`` for a piece of
@@ -20,10 +20,10 @@ equal results.
 
 from __future__ import annotations
 
-import itertools
 import math
+from collections.abc import Iterable
 from functools import lru_cache
-from itertools import chain
+from itertools import chain, count, islice
 
 import numpy as np
 import pyarrow as pa
@@ -39,6 +39,10 @@ ALPHA, SAMPLES = 1.0, 2
 #: Characters that one round of the search handles together, and edges of the lattices of known units that a worker keeps:
 #: both bound its memory, no result depends on them.
 TOGETHER, KEPT_EDGES = 400_000, 5_500_000
+#: Characters of units whose lattices are built together (a longer unit alone).
+BUILT_TOGETHER = 30_000
+#: Units of at most so many characters are merged side by side, a merge of each in a round; the library encodes longer ones.
+SHORT = 32
 #: Words that the library encodes as one text: its work on a text grows faster than the text does.
 TOGETHER_ENCODED = 2_000
 #: Log-probability of a way's beginning down to which branches are looked at first; see ``Way``.
@@ -108,6 +112,12 @@ class Units:
         if np.any(self.hashes[1:] == self.hashes[:-1]):
             raise ValueError("two pieces have one hash")
         self.weights = np.array([self.weight[names[i]] for i in order])
+        self.ranks = np.array([int(v.rank[names[i]]) for i in order], np.int64)
+        self.powers = np.array([pow(int(_GOLD), n, 1 << 64) for n in range(SHORT + 1)], np.uint64)
+        #: Characters of the pieces end to end, and where each piece begins.
+        self.spelled = np.frombuffer("".join([names[i] for i in order]).encode("utf-32-le"), np.uint32)
+        lengths = np.array([len(names[i]) for i in order], np.int64)
+        self.spells = np.cumsum(lengths) - lengths
         self.kind = np.int16 if len(v.pieces) <= 1 << 15 else np.int32
         self.ids = np.array([self.id[names[i]] for i in order], self.kind)
         #: Characters of each piece; the last four are for -1 to -4, a character that the vocabulary lacks.
@@ -117,7 +127,11 @@ class Units:
         self.shift = np.uint64(64 - bits)
         edges = np.searchsorted(self.hashes, np.arange((1 << bits) + 1, dtype=np.float64) * 2.0 ** (64 - bits))
         self.slot, held = np.minimum(edges[:-1], len(names) - 1).astype(np.int32), np.diff(edges)
-        self.taken, self.crowded, self.deep = held > 0, held > 1, int(held.max())
+        self.crowded, self.deep = held > 1, int(held.max())
+        #: Of each slot: 1 if a piece is there, 2 if the beginning of a longer piece is.
+        self.held = (held > 0).astype(np.uint8)
+        begun = np.array([self.hash_of(b) for b in {p[:n] for p in names for n in range(1, len(p))}], np.uint64)
+        self.held[(begun >> self.shift).astype(np.int64)] |= 2
 
     @staticmethod
     def hash_of(piece: str) -> int:
@@ -142,68 +156,143 @@ class Units:
         return out
 
     def build(self, units: list[str]) -> tuple[np.ndarray, ...]:
-        """Lattices of units of one length: (edges into each node, cumulated probabilities, pieces).
+        """Lattices of units: (edges into each node, cumulated probabilities, pieces).
 
         Node e of a unit is its first e characters.  The edges into a node have the piece (-n for a character of n bytes that the
-        vocabulary lacks) and their probability given the node, cumulated."""
-        m, n = len(units), len(units[0])
-        span = min(self.longest, n)
-        chars = np.frombuffer("".join(units).encode("utf-32-le", "surrogatepass"), np.uint32).reshape(m, n).T.astype(np.uint64, order="C")
-        # the longest piece first: for the sums by (end, place, unit), units side by side; pieces in the order edges are laid out
-        weight, piece = np.zeros(n * span * m), np.zeros(m * n * span, self.kind)
-
-        def put(at, size, weights, pieces):
-            start, who = np.divmod(at, m)
-            end = start + (size - 1)
-            weight[(end * span + (span - size)) * m + who] = weights
-            piece[(who * n + end) * span + (span - size)] = pieces
-
+        vocabulary lacks) and their probability given the node, cumulated, the longest piece first."""
+        m = len(units)
+        lengths = np.fromiter(map(len, units), np.int64, m)
+        chars = np.frombuffer("".join(units).encode("utf-32-le", "surrogatepass"), np.uint32).astype(np.uint64)
+        begin, place = np.cumsum(lengths) - lengths, np.arange(len(chars))
+        unit = np.repeat(np.arange(m), lengths)
+        left = (begin + lengths)[unit] - place  # characters from each on
+        found = []
         with np.errstate(over="ignore"):
-            h = np.zeros((n, m), np.uint64)
-            for size in range(1, span + 1):
-                h = (h[: n - size + 1] if size > 1 else h) * _GOLD
-                h += chars[size - 1 :]
+            start, h = place, np.zeros(len(chars), np.uint64)
+            for size in range(1, self.longest + 1):
+                h = h * _GOLD
+                h += chars[start + (size - 1)] if size > 1 else chars
                 h += np.uint64(1)
-                x = (h * _M1).ravel()
-                near = np.flatnonzero(self.taken[(x >> self.shift).view(np.int64)])  # most strings share no slot with a piece
+                x = h * _M1
+                held = self.held[(x >> self.shift).view(np.int64)]
+                near = np.flatnonzero(held & 1)  # most strings share no slot with a piece
                 at = self.find(x[near])
-                near, at = near[at >= 0], at[at >= 0]
-                put(near, size, self.weights[at], self.ids[at])
-                if size == 1 and len(near) < n * m:
-                    lost = np.ones(n * m, bool)
-                    lost[near] = False
+                hit = np.flatnonzero(at >= 0)
+                at = at[hit]
+                found.append((start[near[hit]] + (size - 1), self.weights[at], self.ids[at]))
+                if size == 1 and len(hit) < len(chars):
+                    lost = np.ones(len(chars), bool)
+                    lost[near[hit]] = False
                     lost = np.flatnonzero(lost)
-                    c = chars.ravel()[lost]
+                    c = chars[lost]
                     size_of = 1 + (c > 0x7F).astype(np.int32) + (c > 0x7FF) + (c > 0xFFFF)
-                    put(lost, 1, self.lost ** size_of.astype(float), -size_of)
-        by_end = weight.reshape(n, span, m)
-        mass = np.zeros((n + 1, m))
-        mass[0] = 1.0
-        for end in range(1, n + 1):
-            k = min(span, end)
-            w = by_end[end - 1, span - k :]
-            w *= mass[end - k : end]
-            if m < 100:
-                np.cumsum(w, axis=0, out=w)
-            else:  # the same sums, quicker on many units
-                for j in range(1, k):
-                    w[j] += w[j - 1]
-            total = w[-1].copy()
-            w /= total
-            mass[end] = total
-            if total.min() < 1e-200:  # only ratios matter; other units stay as they are
-                small = np.flatnonzero(total < 1e-200)
-                mass[end - k : end + 1, small] /= total[small]
-        at = np.flatnonzero(piece)
-        into = at // span  # unit by unit and end by end
-        who, end = np.divmod(into, n)
-        j = at - into * span
-        counts = np.zeros((m, n + 1), np.int64)
-        counts[:, 1:] = np.bincount(into, minlength=m * n).reshape(m, n)
-        cum = weight[(end * span + j) * m + who]
-        ends = np.cumsum(counts.ravel())
-        cum[ends[counts.ravel() > 0] - 1] = 1.0
-        return counts.ravel(), cum, piece[at]
+                    found[0] = tuple(map(np.concatenate, zip(found[0], (lost, self.lost ** size_of.astype(float), (-size_of).astype(self.kind)), strict=True)))
+                on = np.flatnonzero(held & 2)  # only what may begin a longer piece is looked at again
+                on = on[left[start[on]] > size]
+                if not len(on):
+                    break
+                start, h = start[on], h[on]
+        # edges by (place in the unit, unit), so that each step of the sums below is one slice
+        many = np.bincount(found[0][0], minlength=len(chars))
+        for end, *_ in found[1:]:
+            many[end] += 1
+        depth = place - begin[unit]
+        longest = int(lengths.max())
+        order = np.argsort(depth.astype(np.int16) if longest < 1 << 15 else depth, kind="stable")
+        many_in = many[order]
+        stop = np.cumsum(many_in)
+        first = np.empty(len(chars), np.int64)
+        first[order] = stop - many_in
+        node = place + unit + 1
+        weight, piece, source = np.empty(stop[-1]), np.empty(stop[-1], self.kind), np.empty(stop[-1], np.int64)
+        free = first.copy()
+        for size in range(len(found), 0, -1):
+            end, weights, pieces = found[size - 1]
+            to = free[end]
+            free[end] += 1
+            weight[to], piece[to], source[to] = weights, pieces, node[end] - size
+        mass, total = np.ones(len(chars) + m), np.empty(len(chars))
+        nodes, begins = node[order], first[order]
+        a = low = 0
+        for e, count in enumerate(np.bincount(depth).tolist(), 1):
+            b = a + count
+            high = int(stop[b - 1])
+            w = weight[low:high]
+            w *= mass[source[low:high]]
+            sums = np.add.reduceat(w, begins[a:b] - low)
+            total[a:b] = mass[nodes[a:b]] = sums
+            small = np.flatnonzero(sums < 1e-200) if sums.min() < 1e-200 else ()
+            if len(small):  # only ratios matter; other units stay as they are
+                near = nodes[a:b][small, None] - np.arange(min(self.longest, e) + 1)
+                mass[near] /= sums[small, None]
+            a, low = b, high
+        weight /= np.repeat(total, many_in)
+        edge = _runs(first, many)
+        cum, piece = weight[edge], piece[edge]
+        last = np.cumsum(many)
+        begins, j = last - many, 1
+        while len(more := np.flatnonzero(many > j)):
+            at = begins[more] + j
+            cum[at] += cum[at - 1]
+            begins, many, j = begins[more], many[more], j + 1
+        cum[last - 1] = 1.0
+        counts = np.zeros(len(chars) + m, np.int64)
+        counts[node] = np.diff(last, prepend=0)
+        return counts, cum, piece
+
+    def merge(self, units: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """(number of pieces after all merges, whether they spell the unit) of units of 1 to ``SHORT`` characters.
+
+        Each round makes one merge in every unit that has one left: the pair of the lowest rank, the leftmost of equals."""
+        lengths = np.fromiter(map(len, units), np.int64, len(units))
+        chars = np.frombuffer("".join(units).encode("utf-32-le", "surrogatepass"), np.uint32)
+        begin, place, none = np.cumsum(lengths) - lengths, np.arange(len(chars)), np.iinfo(np.int64).max
+        unit = np.repeat(np.arange(len(units)), lengths)
+        start, stop = begin[unit], (begin + lengths)[unit]
+        h, size, after, before = chars.astype(np.uint64) + np.uint64(1), np.ones(len(chars), np.int64), place + 1, place - 1
+        pair = np.full(len(chars), none)  # rank of the pair that begins here, and its place
+
+        def rate(i: np.ndarray) -> None:
+            j = after[i]
+            with np.errstate(over="ignore"):
+                x = (h[i] * self.powers[size[j]] + h[j]) * _M1
+            near = np.flatnonzero(self.held[(x >> self.shift).view(np.int64)] & 1)
+            at = self.find(x[near])
+            near, at = near[at >= 0], at[at >= 0]
+            pair[i] = none
+            pair[i[near]] = (self.ranks[at] << 32) | i[near]
+
+        rate(np.flatnonzero(after < stop))
+        count = lengths.copy()
+        while True:
+            best = np.minimum.reduceat(pair, begin)
+            live = np.flatnonzero(best < none)
+            if not len(live):
+                break
+            count[live] -= 1
+            i = best[live] & 0xFFFFFFFF
+            j = after[i]
+            k = after[j]
+            with np.errstate(over="ignore"):
+                h[i] = h[i] * self.powers[size[j]] + h[j]
+            size[i] += size[j]
+            after[i], size[j], pair[i], pair[j] = k, 0, none, none
+            more = k < stop[i]
+            before[k[more]] = i[more]
+            left = before[i]
+            rate(np.concatenate([i[more], left[left >= start[i]]]))
+        stays = np.flatnonzero(size)
+        with np.errstate(over="ignore"):
+            at = self.find(h[stays] * _M1)
+        lost = stays[at < 0]  # characters that the vocabulary lacks: their bytes
+        c = chars[lost]
+        np.add.at(count, unit[lost], (c > 0x7F).astype(np.int64) + (c > 0x7FF) + (c > 0xFFFF))
+        fine = np.ones(len(units), bool)
+        fine[unit[lost[(c >> 11) == 0x1B]]] = False  # half a surrogate pair has no UTF-8
+        stays, at = stays[at >= 0], at[at >= 0]
+        where = _runs(stays, size[stays])
+        fine[unit[where[self.spelled[_runs(self.spells[at], size[stays])] != chars[where]]]] = False
+        return count, fine
 
 
 class Encoder:
@@ -275,19 +364,6 @@ def _runs(start: np.ndarray, length: np.ndarray) -> np.ndarray:
     return np.arange(ends[-1] if len(ends) else 0) + np.repeat(start - (ends - length), length)
 
 
-class _Numbers(dict):
-    """unit -> number; a unit not met before gets the next one and is listed in ``fresh``."""
-
-    def __init__(self, *given):
-        super().__init__(*given)
-        self.fresh: list[str] = []
-
-    def __missing__(self, unit: str) -> int:
-        n = self[unit] = len(self)
-        self.fresh.append(unit)
-        return n
-
-
 class Lattices:
     """The lattices of distinct units, nodes of units and edges of nodes laid end to end, and what the encoder says of them.
 
@@ -324,7 +400,7 @@ class Lattices:
             self._put("first", 1, np.cumsum(counts)), self._put("base", 1, np.cumsum(lengths))
             held["uses"] //= 2
             self.edges, self.nodes = len(edge), len(node)
-        self.types = _Numbers(zip(self.names, range(len(self.names)), strict=True))
+        self.types = dict(zip(self.names, range(len(self.names)), strict=True))
 
     def _put(self, name: str, at: int, values: np.ndarray) -> None:
         old = self.held[name]
@@ -334,36 +410,34 @@ class Lattices:
             self.held[name] = old = new
         old[at : at + len(values)] = values
 
-    def add(self, new: list[str]) -> np.ndarray:
-        """Builds ``new``, which ``types`` does not hold for good yet; their numbers."""
-        lengths = np.fromiter(map(len, new), np.int64, len(new))
-        order = np.argsort(lengths, kind="stable")
-        numbers = np.empty(len(new), np.int64)
-        numbers[order] = np.arange(len(self.names), len(self.names) + len(new))
-        us, lengths = [new[i] for i in order], lengths[order]
-        for start, stop in itertools.pairwise([*np.flatnonzero(np.diff(lengths, prepend=-1)).tolist(), len(us)]):
-            size = int(lengths[start])
-            some = max(1, 300_000 // (size * min(size, self.units.longest)))
-            for a in range(start, stop, some):
-                part = us[a : min(a + some, stop)]
-                counts, *made = self.units.build(part)
-                for (name, _), values in zip(self.fields, made, strict=True):
-                    self._put(name, self.edges, values)
-                if self.edges + len(made[0]) >= 1 << 31:
-                    self.held["first"] = self.held["first"].astype(np.int64)
-                self._put("first", self.nodes + 1, self.edges + np.cumsum(counts))
-                n = len(self.names)
-                self._put("base", n + 1, self.nodes + (size + 1) * np.arange(1, len(part) + 1))
-                self._put("uses", n, np.zeros(len(part), np.int32))
-                self.names += part
-                self.edges, self.nodes = self.edges + len(made[0]), self.nodes + len(counts)
+    def add(self, us: list[str]) -> None:
+        """Builds ``us``, which get the next numbers."""
+        lengths = np.fromiter(map(len, us), np.int64, len(us))
+        ends, old, a = np.cumsum(lengths), len(self.names), 0
+        while a < len(us):
+            b = max(a + 1, int(np.searchsorted(ends, (ends[a - 1] if a else 0) + BUILT_TOGETHER, side="right")))
+            counts, *made = self.units.build(us[a:b])
+            for (name, _), values in zip(self.fields, made, strict=True):
+                self._put(name, self.edges, values)
+            if self.edges + len(made[0]) >= 1 << 31:
+                self.held["first"] = self.held["first"].astype(np.int64)
+            self._put("first", self.nodes + 1, self.edges + np.cumsum(counts))
+            self._put("base", old + a + 1, self.nodes + np.cumsum(lengths[a:b] + 1))
+            self.edges, self.nodes, a = self.edges + len(made[0]), self.nodes + len(counts), b
+        self._put("uses", old, np.zeros(len(us), np.int32))
         if self.coder is not None and us:
-            count, fine = self.coder.measure(us)
-            self._put("count", len(self.names) - len(us), count), self._put("fine", len(self.names) - len(us), fine)
-        self.types |= zip(us, range(len(self.names) - len(us), len(self.names)), strict=True)
-        return numbers
-
-    def types_of(self, flat: list[str]) -> np.ndarray:
+            made, short = (np.zeros(len(us), np.int64), np.zeros(len(us), bool)), lengths <= SHORT
+            for kind, measure in ((short, self.units.merge), (~short, self.coder.measure)):
+                some = np.flatnonzero(kind)
+                if len(some):
+                    for out, values in zip(made, measure([us[i] for i in some.tolist()]), strict=True):
+                        out[some] = values
+            for name, values in zip(("count", "fine"), made, strict=True):
+                self._put(name, old, values)
+        self.names += us
+        self.types.update(zip(us, range(old, len(self.names)), strict=True))
+
+    def types_of(self, flat: Iterable[str]) -> np.ndarray:
         if self.edges > self.kept:
             uses = self.held["uses"]
             keep = np.flatnonzero(uses[: len(self.names)] > 1)
@@ -373,13 +447,16 @@ class Lattices:
                 order = np.argsort(-uses[keep], kind="stable")
                 keep = np.sort(keep[order[2 * np.cumsum(size[order]) <= self.kept]])
             self.forget(keep)
-        types, old = self.types, len(self.names)
-        found = np.fromiter(map(types.__getitem__, flat), np.int64, len(flat))
-        if types.fresh:
-            new, types.fresh = types.fresh, []
-            numbers = self.add(new)
-            late = np.flatnonzero(found >= old)
-            found[late] = numbers[found[late] - old]
+        old = len(self.names)  # a unit not met before gets its place behind all numbers at first
+        found = np.fromiter(map(self.types.setdefault, flat, count(old)), np.int64)
+        late = np.flatnonzero(found >= old)
+        if len(late):
+            place = found[late] - old
+            begins = place == late
+            number = np.empty(len(found), np.int64)
+            number[late[begins]] = np.arange(old, old + np.count_nonzero(begins))
+            found[late] = number[place]
+            self.add([*islice(reversed(self.types), np.count_nonzero(begins))][::-1])
         if len(found):
             used = np.bincount(found)
             self.held["uses"][: len(used)] += used
@@ -397,17 +474,27 @@ class Batch:
     def __init__(self, lattices: Lattices | Units, texts: list[str]):
         if isinstance(lattices, Units):
             lattices = Lattices(lattices)
-        split = [units_of(t) for t in texts]
-        self.flat = flat = list(chain.from_iterable(split))
-        sizes = np.array([len(us) for us in split], np.int64)
+        sizes = np.zeros(len(texts), np.int64)
+
+        def split():  # a text's strings are looked up and gone before the next text's are made
+            for i, text in enumerate(texts):
+                units = units_of(text)
+                sizes[i] = len(units)
+                yield units
+
+        self.type = lattices.types_of(chain.from_iterable(split()))
         self.row = np.repeat(np.arange(len(texts)), sizes)  # text of each unit
-        self.own = np.arange(len(flat)) - np.repeat(np.cumsum(sizes) - sizes, sizes)  # number of each unit in its text
-        self.type = lattices.types_of(flat)
-        held = lattices.held
+        self.own = np.arange(len(self.type)) - np.repeat(np.cumsum(sizes) - sizes, sizes)  # number of each unit in its text
+        held, self.names = lattices.held, lattices.names
         self.cum, self.piece, self.sizes = held["cum"], held["piece"], lattices.units.sizes
         self.base, self.first = held["base"], held["first"]  # first node of each type, first edge of each node
         self.count, self.fine = held["count"], held["fine"]
 
+    @property
+    def flat(self) -> list[str]:
+        """The units of all texts."""
+        return [self.names[t] for t in self.type]
+
     def prob(self, edge: np.ndarray, node: np.ndarray) -> np.ndarray:
         """Probability of edges given the nodes they lead into."""
         return self.cum[edge] - np.where(edge > self.first[node], self.cum[edge - 1], 0.0)
@@ -417,11 +504,11 @@ class Batch:
         given the node), in the order (unit, step)."""
         steps = []
         live, at, step = np.arange(len(unit)), node, 0
-        base, seeds, own = self.base[self.type[unit]], seed[self.row[unit]], self.own[unit]
+        base, seeds, own = self.base[self.type[unit]], seed[self.row[unit]], (self.own[unit] << 24) + salt
         counts = np.zeros(len(unit) + 1, np.int64)
         while len(live):
-            where = base[live] + at
-            u = uniforms(seeds[live], (own[live] << 24) + (step << 8) + salt)
+            where = base + at
+            u = uniforms(seeds, own + (step << 8))
             edge = self.first[where].astype(np.int64)
             prob = self.cum[edge]
             miss = later = np.flatnonzero(prob < u)
@@ -433,7 +520,7 @@ class Batch:
             counts[1:][live] += 1
             at = at - self.sizes[self.piece[edge]]
             go = np.flatnonzero(at > 0)
-            live, at, step = live[go], at[go], step + 1
+            live, at, base, seeds, own, step = live[go], at[go], base[go], seeds[go], own[go], step + 1
         offset = np.cumsum(counts)
         units, nodes, edges, probs = (np.empty(offset[-1], kind) for kind in (np.int64, np.int64, np.int64, np.float64))
         for number, (who, where, edge, prob) in enumerate(steps):
@@ -461,7 +548,7 @@ class Way:
             total = np.cumsum(log[a:b])
             self.logp[t], lead[a + 1 : b] = total[-1], total[:-1]
         self.lead, self.row = lead, row
-        self.side = np.full(len(row), -np.inf)
+        self.side, self.open = np.full(len(row), -np.inf), np.empty(0, np.int64)
         # a Gumbel number made from 52 bits is below 37: after NEAR no branch can beat one that reaches NEAR + 37
         near = np.flatnonzero(lead >= NEAR)
         self._branch(batch, near, bound, seed, salt, fixed)
@@ -482,17 +569,18 @@ class Way:
         with np.errstate(divide="ignore"):
             rest = np.log1p(-np.minimum(q, 1.0))
         self.side[at] = -np.logaddexp(-bound[row], np.log(e) - (self.lead[at] + rest))
+        self.open = np.sort(np.append(self.open, at))
 
     def best(self, texts: int) -> tuple[np.ndarray, np.ndarray]:
         """(value, step) of the best open branch of each text; -inf where there is none."""
         value, step = np.full(texts, -np.inf), np.zeros(texts, np.int64)
-        full = np.flatnonzero(self.begin[1:] > self.begin[:-1])
-        if len(full):
-            top = np.maximum.reduceat(self.side, self.begin[full])
-            hit = self.side == np.repeat(top, self.begin[full + 1] - self.begin[full])
-            at = np.flatnonzero(hit)
-            first = at[np.searchsorted(self.row[at], full)]
-            value[full], step[full] = top, first
+        if len(self.open):
+            side, row = self.side[self.open], self.row[self.open]
+            begin = np.flatnonzero(np.append(True, row[1:] != row[:-1]))
+            top, of = np.maximum.reduceat(side, begin), row[begin]
+            value[of] = top
+            at = np.flatnonzero(side == value[row])
+            step[of] = self.open[at[np.searchsorted(row[at], of)]]
         return value, step
 
 
@@ -594,15 +682,15 @@ def laid_out(batch: Batch, way: Way, byte: dict[int, int]) -> tuple[np.ndarray,
     ends = np.append(cut[1:], len(unit))
     turned = np.repeat(cut + ends - 1, ends - cut) - np.arange(len(unit))  # a unit's steps run from its end to its start
     piece = batch.piece[way.edge[turned]].astype(np.int32)
+    if not len(piece) or piece.min() >= 0:
+        return np.diff(way.begin), way.begin, piece
     sizes = np.where(piece < 0, -piece, 1).astype(np.int64)
     after = np.concatenate([[0], np.cumsum(sizes)])
-    ids = piece
-    if len(piece) and piece.min() < 0:
-        ids = np.repeat(piece, sizes)
-        for i in np.flatnonzero(piece < 0):  # characters that the vocabulary lacks
-            u, node = int(unit[turned[i]]), int(way.node[turned[i]])
-            c = batch.flat[u][node - int(batch.base[batch.type[u]]) - 1]
-            ids[after[i] : after[i + 1]] = [byte[b] for b in c.encode("utf-8")]
+    ids = np.repeat(piece, sizes)
+    for i in np.flatnonzero(piece < 0):  # characters that the vocabulary lacks
+        u, node = int(unit[turned[i]]), int(way.node[turned[i]])
+        c = batch.names[batch.type[u]][node - int(batch.base[batch.type[u]]) - 1]
+        ids[after[i] : after[i + 1]] = [byte[b] for b in c.encode("utf-8")]
     offsets = after[way.begin]
     return np.diff(offsets), offsets, ids
 

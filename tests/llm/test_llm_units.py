@@ -316,3 +316,24 @@ def test_words_without_marks_are_measured_together():
     units = ["The", "\n", "Éeuxch", "▁▁▁", "▁two", "▁", "x中\U0001f600y", "<0x0A>", "▁\U0001f600"]
     count, fine = coder.measure(units)
     assert count.tolist() == [len(ids) for ids in coder.encode(units)] and fine.all()
+
+
+def test_short_units_are_merged_as_the_library_does():
+    rnd, units, coder = random.Random(9), sampled_pieces.Units(MODEL, 1.0), sampled_pieces.Encoder(MODEL)
+    names = [p for p, *_ in vocabulary(MODEL).pieces if 1 < len(p) < 12 and "\n" not in p]
+    some = ["\n", "▁", "▁" * 9, "▁\U0001f600", "<0x0A>", "\0", "a" * sampled_pieces.SHORT, "▁" + "ab" * 15]
+    some += ["▁" + "".join(rnd.choice("aeinrstlß日🎉") for _ in range(rnd.randint(1, 30))) for _ in range(1500)]
+    some += ["".join(rnd.choice(names) for _ in range(rnd.randint(1, 4))).replace(SPACE, "")[:30] or "x" for _ in range(1500)]
+    count, fine = units.merge(some)
+    assert count.tolist() == [len(ids) for ids in coder.encode(some)] and fine.all()
+    assert count.tolist() == [len(coder._own(u)) for u in some]
+    assert units.merge(["a\ud800", "b"])[1].tolist() == [False, True]
+
+
+def test_lattices_do_not_depend_on_what_is_built_beside():
+    rnd, units = random.Random(10), sampled_pieces.Units(MODEL, 1.0)
+    some = ["".join(rnd.choice("abcdefin▁é日") for _ in range(rnd.choice((1, 2, 5, 9, 40)))) for _ in range(150)] + ["x" * 3000, "日" * 900, "re"]
+    counts, cum, piece = units.build(some)
+    alone = [units.build([u]) for u in some]
+    assert counts.tolist() == np.concatenate([a[0] for a in alone]).tolist() and piece.tolist() == np.concatenate([a[2] for a in alone]).tolist()
+    assert np.allclose(cum, np.concatenate([a[1] for a in alone]), rtol=1e-12, atol=0) and np.isfinite(cum).all() and cum.min() > 0
