@@ -39,7 +39,7 @@ ALPHA, SAMPLES = 1.0, 2
 #: Characters that one round of the search handles together, and edges of the lattices of known units that a worker keeps:
 #: both bound its memory, no result depends on them.
 TOGETHER, KEPT_EDGES = 400_000, 5_500_000
-#: Characters of units whose lattices are built together (a longer unit alone).
+#: Characters of units whose lattices are built, and which are merged, together (a longer unit alone): bounds memory.
 BUILT_TOGETHER = 30_000
 #: Units of at most so many characters are merged side by side, a merge of each in a round; the library encodes longer ones.
 SHORT = 32
@@ -414,6 +414,7 @@ class Lattices:
         """Builds ``us``, which get the next numbers."""
         lengths = np.fromiter(map(len, us), np.int64, len(us))
         ends, old, a = np.cumsum(lengths), len(self.names), 0
+        pieces, fine, short = np.zeros(len(us), np.int64), np.zeros(len(us), bool), lengths <= SHORT
         while a < len(us):
             b = max(a + 1, int(np.searchsorted(ends, (ends[a - 1] if a else 0) + BUILT_TOGETHER, side="right")))
             counts, *made = self.units.build(us[a:b])
@@ -423,17 +424,16 @@ class Lattices:
                 self.held["first"] = self.held["first"].astype(np.int64)
             self._put("first", self.nodes + 1, self.edges + np.cumsum(counts))
             self._put("base", old + a + 1, self.nodes + np.cumsum(lengths[a:b] + 1))
+            some = a + np.flatnonzero(short[a:b])
+            if self.coder is not None and len(some):
+                pieces[some], fine[some] = self.units.merge([us[i] for i in some.tolist()])
             self.edges, self.nodes, a = self.edges + len(made[0]), self.nodes + len(counts), b
         self._put("uses", old, np.zeros(len(us), np.int32))
-        if self.coder is not None and us:
-            made, short = (np.zeros(len(us), np.int64), np.zeros(len(us), bool)), lengths <= SHORT
-            for kind, measure in ((short, self.units.merge), (~short, self.coder.measure)):
-                some = np.flatnonzero(kind)
-                if len(some):
-                    for out, values in zip(made, measure([us[i] for i in some.tolist()]), strict=True):
-                        out[some] = values
-            for name, values in zip(("count", "fine"), made, strict=True):
-                self._put(name, old, values)
+        if self.coder is not None:
+            long = np.flatnonzero(~short)
+            if len(long):
+                pieces[long], fine[long] = self.coder.measure([us[i] for i in long.tolist()])
+            self._put("count", old, pieces), self._put("fine", old, fine)
         self.names += us
         self.types.update(zip(us, range(old, len(self.names)), strict=True))
 
