@@ -55,6 +55,12 @@ def kept_by_worker(key, make):
     return _kept[1]
 
 
+def nothing_kept() -> None:
+    """What this worker process keeps for another operator goes: asked for by tasks that keep nothing themselves, so that it does not
+    stand beside the memory of the stages that follow."""
+    _kept[:] = None, None
+
+
 def shared_dir(spark: SparkSession) -> str:
     """The folder all executors share: ``spark.checkpoint.dir``, or a temporary one where it is unset and all
     runs on this machine (tests)."""

@@ -90,7 +90,11 @@ def _leaks(d: DataFrame, bench: DataFrame, item_text: str = "text", item_key: st
 
 
 def decontaminated(docs: DataFrame, bench: DataFrame, text: str = "text", **how) -> DataFrame:
-    """``docs`` without the contaminated rows; all columns stay."""
-    numbered = Stages(docs.sparkSession, "leaks").put(docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("doc"), F.monotonically_increasing_id().alias("_r")))
-    bad = _leaks(numbered.select("_r", F.lit(0).alias("_d"), token_hashes(F.col("doc").getField(text)).alias("h")), bench, **how).select("_r").distinct()
-    return numbered.join(bad, "_r", "left_anti").select("doc.*")
+    """``docs`` without the contaminated rows; all columns stay.
+
+    Whether a row is contaminated depends on its text alone, so the SHA-256 of such texts are found in one pass over ``docs`` and taken
+    out in a second one: the rows are neither written once more nor dealt out, unless there are too many digests to broadcast."""
+    own = F.unhex(F.sha2(docs[f"`{text}`"].cast("binary"), 256))
+    d = docs.select(F.monotonically_increasing_id().alias("_r"), own.alias("_d"), token_hashes(docs[f"`{text}`"]).alias("h"))
+    bad, _ = bounded(Stages(docs.sparkSession, "leaks").put(_leaks(d, bench, **how).select("_d").distinct()))
+    return docs.join(bad, own == bad["_d"], "left_anti")

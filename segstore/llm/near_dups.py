@@ -34,7 +34,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Stages, arrow_rows, components, small_broadcasts, sorted_groups
+from .common import Stages, arrow_rows, components, nothing_kept, small_broadcasts, sorted_groups
 
 WORDS, MINIMA, CHUNK = 5, 64, 4
 PERCENT = 75
@@ -102,6 +102,7 @@ def sketch(docs: DataFrame, text: str = "text", key: str = "doc_id", words: int
     picked = docs.select(F.monotonically_increasing_id().alias("row"), F.col(f"`{key}`").cast("long").alias("id"), F.col(f"`{text}`").cast("binary").alias("t"))
 
     def run(batches):
+        nothing_kept()
         known = _Hashes()
         for batch in batches:
             n, sets, sigs = [], [], []

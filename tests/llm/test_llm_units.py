@@ -146,6 +146,16 @@ def test_a_worker_keeps_one_thing():
     assert isinstance(common.kept_by_worker(("b", 1), Large), Large) and len(made) == 2
 
 
+def test_what_a_worker_keeps_goes_when_told():
+    class Large:
+        pass
+
+    kept = weakref.ref(common.kept_by_worker(("c", 1), Large))
+    assert kept() is not None
+    common.nothing_kept()
+    assert kept() is None
+
+
 def test_language_of_code_switched_words():
     rnd = random.Random(5)
     sounds = {"aa": "ba ka la ma na".split(), "oo": "bo ko lo mo no".split()}
