@@ -10,10 +10,10 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from ..functions.settings import small_broadcasts  # noqa: F401
+
 #: A side is broadcast only after its rows were counted and found to be at most this many.
 BROADCAST_ROWS = 200_000
-#: Greatest size in bytes of a table that Spark may broadcast by its own estimate.
-BROADCAST_BYTES = 256 << 10
 #: Rows that one Arrow batch hands to Python: bounds the memory of batches of long texts.
 ARROW_ROWS = 2_000
 #: Bytes after which such a batch ends whatever its rows (a single longer text is a batch of its own).
@@ -30,18 +30,6 @@ def arrow_rows(spark: SparkSession, rows: int = ARROW_ROWS) -> None:
     spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(ARROW_BYTES))
 
 
-def small_broadcasts(spark: SparkSession, most: int = BROADCAST_BYTES) -> None:
-    """Lower the size up to which Spark broadcasts a table by itself; a runtime setting that changes no result.
-
-    It goes by the size of compressed files and by default sizes of arrays, while the driver builds each table unpacked and
-    several at once.  Lower limits, and broadcasts that are asked for, stay as they are."""
-    for name in ("spark.sql.autoBroadcastJoinThreshold", "spark.sql.adaptive.autoBroadcastJoinThreshold"):
-        # a limit that nobody set is Spark's own 10 MB, which get() with a default would hide; the adaptive one follows it unless set
-        now = spark.conf.get(name, None) if ".adaptive." in name else spark.conf.get(name)
-        if now is not None and not now.startswith("-") and spark._jvm.org.apache.spark.network.util.JavaUtils.byteStringAsBytes(now) > most:
-            spark.conf.set(name, str(most))
-
-
 _kept: list = [None, None]
 
 

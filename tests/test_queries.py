@@ -152,3 +152,19 @@ def test_moved_queries_read_a_given_table(name, check, spark, tmp_path):
     check(name, registry.QUERIES[name], registry.ORACLE[name])
     with pytest.raises(Exception, match="PATH_NOT_FOUND"):
         registry.QUERIES[name](spark, str(tmp_path)).collect()
+
+
+def test_averages_broadcast_no_tables_of_groups(spark, sf):
+    """Joins of a row for each group are not left to the driver's memory where the limit is Spark's own 10 MB; lower limits stay."""
+    limit = "spark.sql.autoBroadcastJoinThreshold"
+    before = spark.conf.get(limit)
+    query = Query(aggs=(("avg", "v"),), by=("user_id",), where=Cmp("v", ">", 50.0), style="EBS")
+    try:
+        spark.conf.unset(limit)
+        registry.workloads.dual(spark, sf, "user_value", query)
+        assert spark.conf.get(limit) == str(256 << 10)
+        spark.conf.set(limit, "-1")
+        registry.workloads.dual(spark, sf, "user_value", query)
+        assert spark.conf.get(limit) == "-1"
+    finally:
+        spark.conf.set(limit, before)
